@@ -6,9 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from incidence_engine.llm.licenses import licenses_of_documents
 from incidence_engine.llm.packing import pack_documents
 from incidence_engine.llm.secrets import secrets_of_documents
 from incidence_engine.llm.sharding import shard_documents
+from incidence_engine.llm.simhash import near_duplicate_documents
+from incidence_engine.llm.vectors import near_duplicate_vectors
+from incidence_engine.llm.warc import archived_pages
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -16,6 +20,10 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_packing": pack_documents,
         "op2_secrets": secrets_of_documents,
         "op3_sharding": shard_documents,
+        "op5_warc": archived_pages,
+        "op6_licenses": licenses_of_documents,
+        "op7_vectors": near_duplicate_vectors,
+        "op8_simhash": near_duplicate_documents,
     }
 
 
