@@ -132,3 +132,22 @@ def near_duplicate_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_groups(prints).select(
         "doc_id", F.lpad(F.lower(F.hex("fingerprint")), 16, "0").alias("fingerprint"), "component_id"
     )
+
+
+def keep_one_per_group(docs: DataFrame, key: str = "doc_id", text: str = "text", distance: int = 2) -> DataFrame:
+    """``docs`` with one row of each group of near fingerprints: the one with the smallest key; columns are unchanged.
+
+    A null key stands after all others; among rows with that key the smallest hash of the text stays, and of rows with
+    equal key and text one. Texts are hashed once and not shuffled: what moves is (key, hash, fingerprint).
+    """
+    own = F.xxhash64(text_or_empty(text))
+    marked = docs.select(F.struct(F.col(key).isNull().alias("none"), F.col(key).alias("key"), own.alias("hash")).alias("id"), text)
+    prints = written(fingerprints(marked, "id", text).withColumnRenamed("id", "doc"), "simhash")
+    groups = near_groups(prints, "doc", distance)
+    kept = groups.where(F.col("doc") == F.col("component_id")).groupBy("doc").agg(F.count(F.lit(1)).alias("__times"))
+    kept = written(kept.select(F.col("doc.key").alias("__key"), F.col("doc.hash").alias("__hash"), "__times"), "kept")
+    same = F.col(key).eqNullSafe(F.col("__key")) & (own == F.col("__hash"))
+    once = docs.join(kept.where("__times = 1"), same, "left_semi")
+    # rows repeated in key and text, usually none
+    again = docs.join(kept.where("__times > 1"), same, "left_semi").dropDuplicates([key, text])
+    return once.unionByName(again)
