@@ -62,3 +62,8 @@ def drop_written(df: DataFrame | None) -> None:
 
 def text_or_empty(column: str = "text"):
     return F.coalesce(F.col(column).cast(StringType()), F.lit(""))
+
+
+def small_side(rows: DataFrame, most: int = 2_000_000) -> DataFrame:
+    """A written table of a few numbers per row, to be broadcast if it has at most ``most`` rows; else as it is, for a shuffle."""
+    return F.broadcast(rows) if rows.count() <= most else rows

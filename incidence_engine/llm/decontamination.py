@@ -20,7 +20,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from incidence_engine.llm.common import table, text_or_empty, written
+from incidence_engine.llm.common import small_side, table, text_or_empty, written
 
 NUMBER, NAME, UNIT = "\ue000", "\ue001", "\ue002"  # private-use characters
 # Units that follow a number.
@@ -120,7 +120,7 @@ def leaks(docs: DataFrame, items: DataFrame, key: str = "doc_id", text: str = "t
     places = places.select(
         *doc, "item", (F.col("at") + F.col("s.o")).alias("slot"), (F.col("pos") + F.col("s.o")).alias("place"), F.col("s.v").alias("own")
     ).distinct()
-    wanted = places.select(*doc).distinct()
+    wanted = small_side(written(places.select(*doc).distinct(), "slotted"))
     same = F.col("a.__id").eqNullSafe(F.col("b.__id")) & (F.col("a.__key") == F.col("b.__key"))
     again = docs.select(F.col(key).alias("__id"), text_key(text).alias("__key"), body.alias("__text")).alias("a")
     again = again.join(wanted.alias("b"), same, "left_semi")
@@ -157,7 +157,7 @@ def decontaminate(docs: DataFrame, items: DataFrame, rules: Rules | None = None)
     """``docs`` (doc_id, text, ...) without the documents that leak an item; columns are unchanged."""
     found = leaks(docs, items, rules=rules).select(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key")).distinct()
     same = F.col("doc_id").eqNullSafe(F.col("__id")) & (text_key() == F.col("__key"))
-    return docs.join(written(found, "leaks"), same, "left_anti")
+    return docs.join(small_side(written(found, "leaks")), same, "left_anti")
 
 
 def leaked_documents(spark: SparkSession, sf_dir: str) -> DataFrame:

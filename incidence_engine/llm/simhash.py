@@ -21,7 +21,7 @@ from itertools import accumulate, combinations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from incidence_engine.llm.common import table, text_or_empty, written
+from incidence_engine.llm.common import small_side, table, text_or_empty, written
 from incidence_engine.llm.components import connected_components
 from incidence_engine.shipping import ship_package
 
@@ -84,14 +84,18 @@ def _layout(segments: int) -> list[tuple[int, int]]:
     return [(sum(widths[:i]), width) for i, width in enumerate(widths)]
 
 
+def _signed(bits: int) -> int:
+    return bits - (1 << BITS) if bits >> (BITS - 1) else bits
+
+
 def near_pairs(distinct: DataFrame, distance: int = 2, segments: int = 2) -> DataFrame:
     """(a, b): all pairs a < b of the distinct ``fingerprint`` values at most ``distance`` bits apart."""
     stored, probes = [], []
     for i, ((low, width), radius) in enumerate(zip(_layout(segments), radii(distance, segments))):
         if radius < 0:
             continue
-        part = F.shiftrightunsigned("fingerprint", low).bitwiseAND(F.lit((1 << width) - 1))
-        masks = [sum(1 << bit for bit in bits) for r in range(radius + 1) for bits in combinations(range(width), r)]
+        part = F.shiftrightunsigned("fingerprint", low).bitwiseAND(F.lit(_signed((1 << width) - 1)))
+        masks = [_signed(sum(1 << bit for bit in bits)) for r in range(radius + 1) for bits in combinations(range(width), r)]
         stored.append(F.struct(F.lit(i).alias("table"), part.alias("part"), F.lit(0).cast("long").alias("mask")))
         probes += [
             F.struct(F.lit(i).alias("table"), part.bitwiseXOR(F.lit(mask)).alias("part"), F.lit(mask).cast("long").alias("mask"))
@@ -144,10 +148,15 @@ def keep_one_per_group(docs: DataFrame, key: str = "doc_id", text: str = "text",
     marked = docs.select(F.struct(F.col(key).isNull().alias("none"), F.col(key).alias("key"), own.alias("hash")).alias("id"), text)
     prints = written(fingerprints(marked, "id", text).withColumnRenamed("id", "doc"), "simhash")
     groups = near_groups(prints, "doc", distance)
-    kept = groups.where(F.col("doc") == F.col("component_id")).groupBy("doc").agg(F.count(F.lit(1)).alias("__times"))
-    kept = written(kept.select(F.col("doc.key").alias("__key"), F.col("doc.hash").alias("__hash"), "__times"), "kept")
+    columns = [F.col("doc.key").alias("__key"), F.col("doc.hash").alias("__hash")]
+    gone = written(groups.where(F.col("doc") != F.col("component_id")).select(*columns).distinct(), "gone")
     same = F.col(key).eqNullSafe(F.col("__key")) & (own == F.col("__hash"))
-    once = docs.join(kept.where("__times = 1"), same, "left_semi")
+    rest = docs.join(small_side(gone), same, "left_anti")
     # rows repeated in key and text, usually none
-    again = docs.join(kept.where("__times > 1"), same, "left_semi").dropDuplicates([key, text])
-    return once.unionByName(again)
+    again = prints.groupBy("doc").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(*columns)
+    again = written(again, "repeated")
+    if again.isEmpty():
+        return rest
+    again = small_side(again)
+    once = rest.join(again, same, "left_anti")
+    return once.unionByName(rest.join(again, same, "left_semi").dropDuplicates([key, text]))
