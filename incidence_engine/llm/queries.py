@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from incidence_engine.llm.decontamination import leaked_documents
 from incidence_engine.llm.licenses import licenses_of_documents
+from incidence_engine.llm.oracles import secret_spans
 from incidence_engine.llm.packing import pack_documents
 from incidence_engine.llm.quality import quality_of_documents
 from incidence_engine.llm.scoring import score_documents
@@ -34,4 +35,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_secrets": secret_spans()}
