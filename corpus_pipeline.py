@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from incidence_engine.llm import decontamination, packing, quality, secrets, simhash
+from incidence_engine.llm import decontamination, nearcopies, packing, quality, secrets
 from incidence_engine.llm.common import drop_written, table, written
 
 
@@ -19,8 +19,8 @@ def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def without_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near fingerprints, the one with the smallest id."""
-    return simhash.keep_one_per_group(docs)
+    """One document of each group of near copies (five-word shingles, similarity 0.8), the one with the smallest id."""
+    return nearcopies.keep_one_per_group(docs)
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

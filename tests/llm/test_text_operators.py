@@ -9,7 +9,7 @@ from collections import defaultdict
 import pytest
 from pyspark.sql import functions as F
 
-from incidence_engine.llm import decontamination, licenses, packing, secrets, sharding, simhash
+from incidence_engine.llm import decontamination, licenses, nearcopies, packing, secrets, sharding, simhash
 from incidence_engine.llm.oracles import secret_spans
 
 ODD = [
@@ -299,6 +299,23 @@ def test_near_groups_and_keeping(spark):
     prints = simhash.fingerprints(docs)
     got = {(r["doc_id"], r["component_id"]) for r in simhash.near_groups(prints.cache()).collect()}
     assert got == {(5, 3), (3, 3), (None, 3), (9, 7), (7, 7), (8, 8)}
-    kept = simhash.keep_one_per_group(docs)
+    kept = nearcopies.keep_one_per_group(docs)
     assert sorted(r["doc_id"] for r in kept.collect()) == [3, 7, 8] and kept.columns == docs.columns
-    assert simhash.keep_one_per_group(docs.limit(0)).count() == 0
+    assert nearcopies.keep_one_per_group(docs.limit(0)).count() == 0
+
+
+def test_near_copies(spark):
+    draw = random.Random(6)
+    vocabulary = ["".join(draw.choices("abcdefghij", k=draw.randint(2, 8))) for _ in range(900)]
+    docs, groups = [], {}
+    for group in range(12):
+        words = draw.choices(vocabulary, k=400)
+        for copy in range(1 if group < 4 else 30):
+            own = list(words)
+            for at in draw.sample(range(400), 4 if copy else 0):  # about 20 of 400 shingles
+                own[at] = draw.choice(vocabulary)
+            groups[len(docs)] = group
+            docs.append((len(docs), " ".join(own)))
+    for block in (1000, 16):
+        got = {r["doc_id"]: r["group"] for r in nearcopies.near_copy_groups(clashing(spark, docs), block=block).collect()}
+        assert got == {d: min(x for x in groups if groups[x] == g) for d, g in groups.items()}
