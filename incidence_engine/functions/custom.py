@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
@@ -22,7 +23,7 @@ def h_index_udf():
     """Grouped aggregate: the largest h such that h of the values are at least h. For cross-checks of the window form."""
 
     @pandas_udf("long")
-    def h_index(values) -> int:
+    def h_index(values: pd.Series) -> int:
         ordered = sorted((int(x) for x in values.dropna()), reverse=True)
         return max([0, *(min(i + 1, x) for i, x in enumerate(ordered))])
 
