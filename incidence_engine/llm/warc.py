@@ -302,7 +302,9 @@ def read_archives(index: DataFrame, folder: str, with_payload: bool = False) ->
             yield batch_of(rows)
 
     wanted = index.select("file", "offset", "length", "part", "position", "urlkey")
-    return wanted.repartition("file").sortWithinPartitions("file", "offset").mapInArrow(run, schema)
+    # a fixed number: adaptive coalescing sees the small index rows, not the archives behind them
+    files = max(1, wanted.select("file").distinct().count())
+    return wanted.repartition(files, "file").sortWithinPartitions("file", "offset").mapInArrow(run, schema)
 
 
 def archive(pages: DataFrame, folder: str, least: int = LEAST_PAYLOAD) -> DataFrame:
