@@ -50,7 +50,7 @@ def assign_shards(
     return df.withColumn(name, rendezvous_shard([F.col(c) for c in key], weights, seed))
 
 
-def with_slots(df: DataFrame, shard: str = "shard", slot: str = "slot", buckets: int = 4096) -> DataFrame:
+def with_slots(df: DataFrame, shard: str = "shard", slot: str = "slot", buckets: int = 1024) -> DataFrame:
     """Number the rows of each shard 0, 1, 2, ... without a gap.
 
     Equal rows are interchangeable, so they are counted first and expanded last; a key that holds
