@@ -52,11 +52,11 @@ def peel_rest(frame):
     return pd.DataFrame(out, columns=["vertex_id", "coreness", "peel_round"])
 
 
-def coreness_bucketed(graph: Hypergraph, residual_rows: int = 20_000, batch: bool = False, stats: dict | None = None) -> DataFrame:
+def coreness_bucketed(graph: Hypergraph, residual_rows: int = 200_000, stats: dict | None = None) -> DataFrame:
     """(vertex_id, coreness, peel_round).
 
     When at most ``residual_rows`` memberships and vertices are left, one task finishes them: the long tail of small rounds would cost a
-    job each. ``batch`` peels everything up to the popped bucket. ``stats`` gets rounds and touched memberships.
+    job each. A pop takes everything at or below the current k at once. ``stats`` gets rounds and touched memberships.
     """
     spark = graph.vertices.sparkSession
     ship_package(spark)
@@ -64,11 +64,9 @@ def coreness_bucketed(graph: Hypergraph, residual_rows: int = 20_000, batch: boo
     live = materialise(graph.members, "live")
     done: list[DataFrame] = []
     k, round_, touched = 0, 0, 0
-    while True:
-        left = queue.rows.count()
-        if not left:
-            break
-        if left + live.count() <= residual_rows:
+    left, memberships = queue.rows.count(), live.count()
+    while left:
+        if left + memberships <= residual_rows:
             rest = queue.rows.select("vertex_id").join(live, "vertex_id", "left")
             rest = rest.select("hyperedge_id", "vertex_id", F.lit(k).alias("k"), F.lit(round_).alias("round"))
             one = rest.withColumn("__one", F.lit(0)).groupBy("__one").applyInPandas(peel_rest, "vertex_id long, coreness long, peel_round long")
@@ -76,12 +74,14 @@ def coreness_bucketed(graph: Hypergraph, residual_rows: int = 20_000, batch: boo
             round_ = done[-1].agg(F.max("peel_round")).first()[0]
             break
         k, front = queue.pop()
+        left -= front.count()
         round_ += 1
         done.append(front.select("vertex_id", F.lit(k).cast("long").alias("coreness"), F.lit(round_).cast("long").alias("peel_round")))
         dead = live.join(front, "vertex_id", "left_semi").select("hyperedge_id").distinct()
         lost = materialise(live.join(dead, "hyperedge_id", "left_semi"), "lost")
         n = lost.count()
         touched += n
+        memberships -= n
         if not n:
             continue
         counts = lost.groupBy("vertex_id").agg(F.count(F.lit(1)).alias("n")).join(queue.rows.select("vertex_id", "bucket"), "vertex_id")

@@ -42,10 +42,10 @@ class BucketQueue:
         bucket = self.next_bucket()
         if bucket is None:
             return None
+        # only what was popped is written; the rest is the same table with one more filter until the next move
         out = materialise(self.peek(bucket), "popped")
-        rest = materialise(self.rows.where(F.col("bucket") != bucket), "buckets")
-        discard(self.rows)
-        self.rows = rest
+        self.held = getattr(self, "held", self.rows)
+        self.rows = self.rows.where(F.col("bucket") != bucket)
         return bucket, out
 
     def move(self, pairs: DataFrame) -> None:
@@ -54,5 +54,5 @@ class BucketQueue:
         rows = self.rows.join(moved, "vertex_id", "left")
         rows = rows.select("vertex_id", F.when(F.col("__moved"), F.col("__new")).otherwise(F.col("bucket")).alias("bucket"))
         new = materialise(self._ranged(rows.where("bucket is not null")), "buckets")
-        discard(self.rows)
-        self.rows = new
+        discard(getattr(self, "held", self.rows))
+        self.held = self.rows = new

@@ -6,6 +6,9 @@
 * dense_push: every membership is read and tested for a flag on its source.
 * hybrid: dense when the frontier's rows plus its degrees exceed ``threshold`` of all memberships, else sparse.
 
+``salts`` above 1 balances by memberships where a hub on the source side would meet its frontier row in one task: memberships are dealt over so
+many salts and the frontier row is sent to each; partial sums meet in the aggregation.
+
 The result is the same in every mode; only work differs. ``trace`` collects one record per half-step.
 """
 
@@ -26,6 +29,7 @@ class Traversal:
     threshold: float = 1 / 20
     broadcast_rows: int = 1_000_000
     full_sweep: bool = False
+    salts: int = 1
     trace: list | None = field(default=None, compare=False)
 
     def __post_init__(self):
@@ -43,6 +47,16 @@ class Traversal:
 DEFAULT = Traversal()
 
 
+def _facts(edges: DataFrame, source: str) -> tuple[int, int]:
+    """Memberships and the largest degree of a source, counted once for a table."""
+    known = getattr(edges, "facts", None)
+    if known is None:
+        degrees = edges.groupBy(source).agg(F.count(F.lit(1)).alias("d"))
+        row = degrees.agg(F.sum("d").alias("n"), F.max("d").alias("m")).first()
+        known = edges.facts = (row["n"] or 0, row["m"] or 0)
+    return known
+
+
 def expand(
     edges: DataFrame,
     source: str,
@@ -61,27 +75,31 @@ def expand(
     """
     began = time.perf_counter()
     rows = degree = 0
-    mode = traversal.mode
-    if traversal.mode == "hybrid" or traversal.trace is not None or traversal.full_sweep:
+    mode = "dense_push" if traversal.full_sweep else traversal.mode
+    if mode in ("hybrid", "sparse") or traversal.trace is not None:
         rows = frontier.count()
-        if rows <= traversal.broadcast_rows:
-            degree = edges.join(F.broadcast(frontier.select(source)), source, "left_semi").count()
-        else:
-            degree = edges.join(frontier.select(source), source, "left_semi").count()
-        memberships = edges.count() if memberships is None else memberships
+    if mode == "hybrid" or traversal.trace is not None:
+        memberships, largest = _facts(edges, source) if memberships is None else (memberships, None)
+        bar = traversal.threshold * memberships
+        sure = rows > bar or (largest is not None and rows * (1 + largest) <= bar)
+        if traversal.trace is not None or not sure:
+            side = F.broadcast(frontier.select(source)) if rows <= traversal.broadcast_rows else frontier.select(source)
+            degree = edges.join(side, source, "left_semi").count()
         mode = traversal.choose(rows, degree, memberships)
-    elif mode == "sparse":
-        rows = frontier.count()
-    touched = degree
+    touched, on = degree, [source]
+    if traversal.salts > 1 and not (mode == "sparse" and rows <= traversal.broadcast_rows):
+        on = [source, "__salt"]
+        edges = edges.withColumn("__salt", F.pmod(F.xxhash64(target), F.lit(traversal.salts)).cast("int"))
+        frontier = frontier.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(traversal.salts - 1))))
     if mode == "sparse":
         side = F.broadcast(frontier) if rows <= traversal.broadcast_rows else frontier
-        met = edges.join(side, source)
+        met = edges.join(side, on)
     elif mode == "dense":
         open_ = edges if visited is None else edges.join(visited.select(target), target, "left_anti")
-        met = open_.join(frontier, source)
+        met = open_.join(frontier, on)
         touched = memberships
     else:
-        flagged = edges.join(frontier.withColumn("__on", F.lit(True)), source, "left")
+        flagged = edges.join(frontier.withColumn("__on", F.lit(True)), on, "left")
         met = flagged.where("__on")
         touched = memberships
     if visited is not None and mode != "dense":

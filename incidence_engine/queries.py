@@ -106,9 +106,9 @@ def _prefix_sum(spark, sf_dir):
     return prefix_sum(degree, ["vertex_id"], "degree", "before")
 
 
-def _levels(mode: str = "hybrid", full_sweep: bool = False) -> Query:
+def _levels(mode: str = "hybrid", full_sweep: bool = False, salts: int = 1) -> Query:
     def run(spark, sf_dir):
-        return search.hyper_levels(build.basket(spark, sf_dir).stored(), 0, Traversal(mode, full_sweep=full_sweep))
+        return search.hyper_levels(build.basket(spark, sf_dir).stored(), 0, Traversal(mode, full_sweep=full_sweep, salts=salts))
 
     return run
 
@@ -276,6 +276,10 @@ def _table() -> dict[str, tuple[Query, str | None]]:
         build.token_pairs,
         r"SELECT DISTINCT doc_id, token FROM (SELECT doc_id, unnest(regexp_split_to_array(lower(text), '[\x20\x09-\x0D]+')) AS token FROM documents) WHERE token <> ''",
     )
+    q["build_conversations"] = (
+        build.conversation_pairs,
+        r"SELECT DISTINCT conv_id, token FROM (SELECT conv_id, unnest(regexp_split_to_array(lower(text), '[\x20\x09-\x0D]+')) AS token FROM conversations) WHERE token <> ''",
+    )
     q["build_shared_lines"] = (lambda s, d: _pairs(build.shared_lines(s, d).incidence), f"SELECT e AS hyperedge_id, v AS vertex_id FROM ({SHARED})")
     q["build_links"] = (lambda s, d: _pairs(build.links(s, d).incidence), f"SELECT e AS hyperedge_id, v AS vertex_id FROM ({LINK})")
     q["build_event"] = (lambda s, d: _pairs(build.event_days(s, d).incidence), f"SELECT e AS hyperedge_id, v AS vertex_id FROM ({EVENT})")
@@ -327,7 +331,7 @@ def _table() -> dict[str, tuple[Query, str | None]]:
     )
     q["prefix_sum"] = (_prefix_sum, f"SELECT v AS vertex_id, d AS degree, (sum(d) OVER (ORDER BY v) - d)::BIGINT AS before FROM (SELECT v, count(*) AS d FROM ({BASKET}) GROUP BY v)")
     # searches
-    for suffix, query in {"": _levels(), "__sparse": _levels("sparse"), "__dense": _levels("dense"), "__dense_push": _levels("dense_push"), "__full_sweep": _levels(full_sweep=True)}.items():
+    for suffix, query in {"": _levels(), "__sparse": _levels("sparse"), "__dense": _levels("dense"), "__dense_push": _levels("dense_push"), "__full_sweep": _levels(full_sweep=True), "__salted": _levels("dense", salts=4)}.items():
         q["bfs_levels" + suffix] = (query, oracles.levels(BASKET, _LV, 5))
     q["hypertree_v"] = (_hypertree("v"), oracles.levels(EVENT, "SELECT v AS id, level, pred AS predecessor FROM {v}", 12))
     q["hypertree_e"] = (_hypertree("e"), oracles.levels(EVENT, "SELECT e AS id, level, pred AS predecessor FROM {e}", 12))

@@ -144,6 +144,18 @@ def links(spark: SparkSession, sf_dir: str) -> Hypergraph:
     return from_pairs(rows.join(dense_ids(rows, "href"), "href"), "id", "page_id")
 
 
+def conversation_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    turns = table(spark, sf_dir, "conversations")
+    token = F.explode(F.array_distinct(F.split(F.lower("text"), r"[\x20\x09-\x0D]+")))
+    return turns.select("conv_id", token.alias("token")).where("token <> ''").distinct()
+
+
+def conversations(spark: SparkSession, sf_dir: str) -> Hypergraph:
+    """Conversations and the words in them."""
+    rows = conversation_pairs(spark, sf_dir)
+    return from_pairs(rows.join(dense_ids(rows, "token"), "token"), "conv_id", "id")
+
+
 def labelled(spark: SparkSession, sf_dir: str) -> Hypergraph:
     """Embedding labels and the vectors that bear them."""
     return from_pairs(table(spark, sf_dir, "embeddings"), "label", "vec_id")

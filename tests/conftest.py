@@ -15,7 +15,7 @@ def spark(tmp_path_factory):
     os.environ.setdefault("PYTHONPATH", str(ROOT))
     session = (
         SparkSession.builder.master("local[4]")
-        .config("spark.sql.shuffle.partitions", "4")
+        .config("spark.sql.shuffle.partitions", "2")
         .config("spark.ui.enabled", "false")
         .config("spark.sql.session.timeZone", "UTC")
         .config("spark.driver.memory", "6g")

@@ -62,8 +62,8 @@ def test_against_brute_force(spark, seed):
         trace = []
         found = by_kind(search.hyper_levels(graph, 0, Traversal(mode, trace=trace)), "level")
         assert found == {"v": v, "e": e} and trace
-    found = by_kind(search.hyper_levels(graph, 0, Traversal(full_sweep=True)), "level")
-    assert found == {"v": v, "e": e}
+    for traversal in (Traversal(full_sweep=True), Traversal("dense", salts=3), Traversal("sparse", broadcast_rows=0, salts=3)):
+        assert by_kind(search.hyper_levels(graph, 0, traversal), "level") == {"v": v, "e": e}
     assert as_dict(betweenness.betweenness_exact(graph), "vertex_id", "score") == pytest.approx(g.betweenness(sides, vertices))
     assert as_dict(betweenness.betweenness_merged(graph), "vertex_id", "score") == pytest.approx(g.betweenness(sides, vertices))
     core = g.coreness(edges, vertices)
