@@ -5,12 +5,16 @@ frequent words of the whole corpus, then buckets by hash for all others, and one
 one learned vector per context place; the output is factored, first the class of the word, then the word in its class, so
 a prediction costs two short softmaxes. A document's score is the sum of the conditional log-probabilities of its words.
 
+The network tells the numbers of the vocabulary apart; a word in a bucket then has the bucket's probability times its share of the bucket's
+occurrences in the corpus, from the counts of all words, so every word of any corpus is predicted as itself. That share does not depend on the
+context. A word that was never counted gets the share of one more occurrence.
+
 Everything is learned from all documents and gathered by shuffle, so it grows with the corpus:
 
-1. word counts: counted per task with bounded memory, summed by word, and only the most frequent kept;
+1. word counts: counted per task with bounded memory and summed by word; all are kept as a table, the most frequent become the vocabulary;
 2. the network: each task trains on all texts of its partition, from the same start; parameters are averaged, weighted by
    tokens, in an aggregation over parameter numbers, so what reaches the driver is one model whatever the number of tasks;
-3. scoring: one more pass.
+3. scoring: one more pass; words in buckets are joined to their counts by shuffle and summed by document.
 
 Equal windows of a batch are evaluated once (in training: with their count as weight).
 """
@@ -24,7 +28,7 @@ from zlib import crc32
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from incidence_engine.llm.common import table, text_or_empty
+from incidence_engine.llm.common import table, text_or_empty, written
 from incidence_engine.shipping import ship_package
 
 SIDE = 2
@@ -228,12 +232,30 @@ class Trainer:
                 self.model[k] -= speed * (self.first[k] / a) / (np.sqrt(self.second[k] / b) + 1e-6)
 
 
-def _codes(batches: Iterator, column: int, known: dict[bytes, int], words: int = 200_000) -> Iterator:
-    """(texts as numbers, window codes) of about ``words`` words at a time, in the order of the rows."""
+def bucket_totals(counts: DataFrame, known: dict[bytes, int]) -> list[int]:
+    """How many occurrences of words outside the vocabulary each bucket has."""
+    bucket = F.pmod(F.crc32("word"), F.lit(BUCKETS)).cast("int")
+    rows = {r["bucket"]: r["n"] for r in counts.groupBy(bucket.alias("bucket")).agg(F.sum("n").alias("n")).collect()}
+    if known:
+        top = counts.sparkSession.createDataFrame([(bytearray(w),) for w in known], "word binary")
+        top = counts.join(F.broadcast(top), "word").groupBy(bucket.alias("bucket")).agg(F.sum("n").alias("n"))
+        for r in top.collect():
+            rows[r["bucket"]] -= r["n"]
+    return [rows.get(b, 0) for b in range(BUCKETS)]
+
+
+def _codes(batches: Iterator, column: int, known: dict[bytes, int], words: int = 200_000, others: list | None = None) -> Iterator:
+    """(texts as numbers, window codes) of about ``words`` words at a time, in the order of the rows.
+
+    ``others``, if given, gets the counts of each text's words outside the vocabulary.
+    """
     held, size = [], 0
     for batch in batches:
         for body in batch.column(column):
-            held.append(numbered(split_words(body.as_py()), known))
+            own = split_words(body.as_py())
+            held.append(numbered(own, known))
+            if others is not None:
+                others.append(Counter([w for w in own if w not in known]))
             size += len(held[-1])
             if size >= words:
                 yield held, windows(held)
@@ -242,12 +264,12 @@ def _codes(batches: Iterator, column: int, known: dict[bytes, int], words: int =
         yield held, windows(held)
 
 
-def fit(docs: DataFrame, text: str = "text", rounds: int = 1) -> tuple[dict, dict[bytes, int]]:
-    """(model, vocabulary) from all texts. Without any word the start model is returned."""
+def fit(docs: DataFrame, text: str = "text", rounds: int = 1, counts: DataFrame | None = None) -> tuple[dict, dict[bytes, int]]:
+    """(model, vocabulary) from all texts; ``counts``: their :func:`word_counts`, if at hand. Without any word the start model is returned."""
     import numpy as np
 
     ship_package(docs.sparkSession)
-    known = vocabulary(word_counts(docs, text))
+    known = vocabulary(word_counts(docs, text) if counts is None else counts)
     model = start(known)
     names = list(_SHAPES)
     length = sum(int(np.prod(_SHAPES[n])) for n in names)
@@ -285,26 +307,32 @@ def fit(docs: DataFrame, text: str = "text", rounds: int = 1) -> tuple[dict, dic
     return model, known
 
 
-def scored(docs: DataFrame, model: dict, known: dict[bytes, int], key: str = "doc_id", text: str = "text") -> DataFrame:
+def scored(
+    docs: DataFrame, model: dict, known: dict[bytes, int], key: str = "doc_id", text: str = "text", counts: DataFrame | None = None
+) -> DataFrame:
     """(key, n_tokens long, log_prob double, score double): sum and mean of the words' log-probabilities.
 
-    One row per row; null and empty texts have no words and get 0 for all three. Other columns are left out.
+    One row per row; null and empty texts have no words and get 0 for all three. Other columns are left out. With ``counts``
+    (:func:`word_counts`) every word is predicted as itself, without as its number in the vocabulary, a bucket for most words.
     """
     ship_package(docs.sparkSession)
     kind = docs.schema[key].dataType.simpleString()
+    each = counts is not None
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
         ids: list = []
+        others: list | None = [] if each else None
 
         def watched() -> Iterator:
             for batch in batches:
                 ids.append(batch.column(0))
                 yield batch
 
-        for texts, code in _codes(watched(), 1, known):
+        first = 0
+        for texts, code in _codes(watched(), 1, known, others=others):
             ends = np.cumsum([len(t) for t in texts])
             sums = np.concatenate([[0.0], np.cumsum(log_probabilities(model, code))])
             sizes = np.diff(ends, prepend=0)
@@ -312,17 +340,47 @@ def scored(docs: DataFrame, model: dict, known: dict[bytes, int], key: str = "do
             n = len(texts)
             keys = pa.chunked_array(ids, type=ids[0].type).combine_chunks()
             keys, ids[:] = keys.slice(0, n), [keys.slice(n)]
+            if not each:
+                yield pa.RecordBatch.from_arrays(
+                    [keys, pa.array(sizes.astype(np.int64)), pa.array(sums), pa.array(sums / np.maximum(sizes, 1))],
+                    names=[key, "n_tokens", "log_prob", "score"],
+                )
+                continue
+            at = np.arange(first, first + n)
+            first += n
+            # a text's own row has a place in the join that no word can have, as words hold no space
             yield pa.RecordBatch.from_arrays(
-                [keys, pa.array(sizes.astype(np.int64)), pa.array(sums), pa.array(sums / np.maximum(sizes, 1))],
-                names=[key, "n_tokens", "log_prob", "score"],
-            )
-
-    return docs.select(F.col(key), text_or_empty(text).alias("__text")).mapInArrow(
-        run, f"`{key}` {kind}, n_tokens long, log_prob double, score double"
+                [pa.array(at), keys, pa.array(sizes.astype(np.int64)), pa.array(sums), pa.array([b" %d" % a for a in at.tolist()], type=pa.binary()),
+                 pa.nulls(n, pa.int64())],
+                names=[*names],
+            )
+            told = [len(o) for o in others]
+            m = sum(told)
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(np.repeat(at, told)), pa.nulls(m, keys.type), pa.nulls(m, pa.int64()), pa.nulls(m, pa.float64()),
+                 pa.array([w for o in others for w in o], type=pa.binary()), pa.array([t for o in others for t in o.values()], type=pa.int64())],
+                names=[*names],
+            )
+            others.clear()
+
+    texts = docs.select(F.col(key), text_or_empty(text).alias("__text"))
+    if not each:
+        return texts.mapInArrow(run, f"`{key}` {kind}, n_tokens long, log_prob double, score double")
+    names = ("__row", "__id", "n_tokens", "log_prob", "word", "times")
+    rows = texts.mapInArrow(run, f"__row long, __id {kind}, n_tokens long, log_prob double, word binary, times long")
+    rows = rows.withColumn("__part", F.spark_partition_id())
+    totals = F.array(*[F.lit(t + 1.0) for t in bucket_totals(counts, known)])
+    share = F.coalesce(F.col("n"), F.lit(1)) / F.get(totals, F.pmod(F.crc32("word"), F.lit(BUCKETS)).cast("int"))
+    own = F.coalesce(F.col("log_prob"), F.col("times") * F.log(share))
+    rows = rows.join(counts.select("word", "n"), "word", "left").select("__part", "__row", "__id", "n_tokens", own.alias("own"))
+    told = rows.groupBy("__part", "__row").agg(
+        F.first("__id", ignorenulls=True).alias(key), F.max("n_tokens").alias("n_tokens"), F.sum("own").alias("log_prob")
     )
+    return told.select(key, "n_tokens", "log_prob", (F.col("log_prob") / F.greatest("n_tokens", F.lit(1))).alias("score"))
 
 
 def score_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Query op10: the pseudo-log-likelihood of every document under a network learned from all."""
+    """Query op10: the pseudo-log-likelihood of every document under a network and word counts learned from all."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return scored(docs, *fit(docs))
+    counts = written(word_counts(docs), "words")
+    return scored(docs, *fit(docs, counts=counts), counts=counts)

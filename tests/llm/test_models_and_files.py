@@ -232,6 +232,32 @@ def test_scoring_odd_input(spark):
     assert scoring.scored(odd.limit(0), *scoring.fit(odd.limit(0))).count() == 0
 
 
+def test_every_word_is_predicted_as_itself(spark):
+    draw = np.random.default_rng(4)
+    common = [f"w{i}" for i in range(470)]
+    rows = [(i, " ".join(draw.choice(common, 40))) for i in range(120)] + [(200 + i, "Twice once%d twice" % i) for i in range(3)]
+    rows += [(300, None), (None, ""), (200, "twice once0 twice")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("word", F.lit("x"))
+    counts = scoring.word_counts(docs)
+    n = {bytes(r["word"]): r["n"] for r in counts.collect()}
+    known = dict(list(scoring.vocabulary(counts).items())[:100])  # most words in buckets
+    model = scoring.start(known)
+    totals = [sum(m for w, m in n.items() if w not in known and zlib.crc32(w) % scoring.BUCKETS == b) for b in range(scoring.BUCKETS)]
+    assert scoring.bucket_totals(counts, known) == totals
+    odd = docs.unionByName(spark.createDataFrame([(400, "never seen", "x")], "doc_id long, text string, word string"))
+    by_number = scoring.scored(odd, model, known).collect()
+    texts = {r["doc_id"]: r["text"] for r in odd.collect()}
+    want = []
+    for r in by_number:
+        words = [w for w in scoring.split_words(texts[r["doc_id"]] or "") if w not in known]
+        more = sum(np.log(n.get(w, 1) / (totals[zlib.crc32(w) % scoring.BUCKETS] + 1)) for w in words)
+        want.append((str(r["doc_id"]), r["n_tokens"], round(r["log_prob"] + more, 6)))
+    got = scoring.scored(odd, model, known, counts=counts).collect()
+    assert sorted((str(r["doc_id"]), r["n_tokens"], round(r["log_prob"], 6)) for r in got) == sorted(want)
+    assert all(r["score"] == pytest.approx(r["log_prob"] / max(r["n_tokens"], 1)) for r in got)
+    assert scoring.scored(odd.limit(0), model, known, counts=counts).count() == 0
+
+
 # pipeline
 
 
