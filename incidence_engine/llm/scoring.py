@@ -37,6 +37,7 @@ WORDS = CLASSES * MEMBERS
 BUCKETS = 63
 OUTSIDE = WORDS - 1
 HIDDEN = 16
+BLOCK = 1_000_000
 PLACES = tuple(p for p in range(-SIDE, SIDE + 1) if p)
 _SHAPES = {
     "context": (len(PLACES), WORDS, HIDDEN),
@@ -93,26 +94,36 @@ def numbered(words: list[bytes], known: dict[bytes, int]) -> list[int]:
     return [base + crc32(w) % BUCKETS if (i := get(w)) is None else i for w in words]
 
 
+class Numbering(dict):
+    """Place of each word in ``number``, which has the numbers of the distinct words met so far."""
+
+    def __init__(self, known: dict[bytes, int]):
+        super().__init__()
+        self.known, self.number = known, []
+
+    def __missing__(self, word: bytes) -> int:
+        place = self[word] = len(self.number)
+        self.number += numbered([word], self.known)
+        return place
+
+
 def windows(texts: list[list[int]]):
     """One 64-bit code per word: its number and those of its context, ten bits each."""
     import numpy as np
 
-    flat = []
-    for ids in texts:
-        flat += [OUTSIDE] * SIDE
-        flat += ids
-    flat += [OUTSIDE] * SIDE
-    ids = np.array(flat, dtype=np.int64)
-    keep = np.ones(len(ids), dtype=bool)
-    at = 0
-    for own in texts:
-        keep[at : at + SIDE] = False
-        at += SIDE + len(own)
-    keep[at:] = False
-    where = np.flatnonzero(keep)
-    code = ids[where]
+    return laid_out(np.array([i for ids in texts for i in ids], dtype=np.int64), np.array([len(ids) for ids in texts], dtype=np.int64))
+
+
+def laid_out(ids, sizes):
+    """The codes of :func:`windows` from the numbers of all texts in a row and the texts' sizes."""
+    import numpy as np
+
+    where = np.arange(len(ids)) + SIDE * (1 + np.repeat(np.arange(len(sizes)), sizes))
+    flat = np.full(len(ids) + SIDE * (len(sizes) + 1), OUTSIDE, dtype=np.int64)
+    flat[where] = ids
+    code = flat[where]
     for place in PLACES:
-        code = code << 10 | ids[where + place]
+        code = code << 10 | flat[where + place]
     return code
 
 
@@ -244,24 +255,26 @@ def bucket_totals(counts: DataFrame, known: dict[bytes, int]) -> list[int]:
     return [rows.get(b, 0) for b in range(BUCKETS)]
 
 
-def _codes(batches: Iterator, column: int, known: dict[bytes, int], words: int = 200_000, others: list | None = None) -> Iterator:
-    """(texts as numbers, window codes) of about ``words`` words at a time, in the order of the rows.
+def _codes(batches: Iterator, column: int, known: dict[bytes, int], words: int = 200_000) -> Iterator:
+    """(sizes of texts, numbering, places of words, window codes) of about ``words`` words at a time, in the order of the rows."""
+    import numpy as np
 
-    ``others``, if given, gets the counts of each text's words outside the vocabulary.
-    """
-    held, size = [], 0
+    def laid() -> tuple:
+        where = np.array(places, dtype=np.int64)
+        lengths = np.array(sizes, dtype=np.int64)
+        return lengths, numbering, where, laid_out(np.array(numbering.number, dtype=np.int64)[where], lengths)
+
+    numbering, places, sizes = Numbering(known), [], []
     for batch in batches:
         for body in batch.column(column):
             own = split_words(body.as_py())
-            held.append(numbered(own, known))
-            if others is not None:
-                others.append(Counter([w for w in own if w not in known]))
-            size += len(held[-1])
-            if size >= words:
-                yield held, windows(held)
-                held, size = [], 0
-    if held:
-        yield held, windows(held)
+            places += map(numbering.__getitem__, own)
+            sizes.append(len(own))
+            if len(places) >= words:
+                yield laid()
+                numbering, places, sizes = Numbering(known), [], []
+    if sizes:
+        yield laid()
 
 
 def fit(docs: DataFrame, text: str = "text", rounds: int = 1, counts: DataFrame | None = None) -> tuple[dict, dict[bytes, int]]:
@@ -281,7 +294,7 @@ def fit(docs: DataFrame, text: str = "text", rounds: int = 1, counts: DataFrame
             import pyarrow as pa
 
             trainer, tokens = Trainer(begin), 0
-            for _, code in _codes(batches, 0, known):
+            for *_, code in _codes(batches, 0, known):
                 if len(code):
                     trainer.learn(code)
                     tokens += len(code)
@@ -324,7 +337,6 @@ def scored(
         import pyarrow as pa
 
         ids: list = []
-        others: list | None = [] if each else None
 
         def watched() -> Iterator:
             for batch in batches:
@@ -332,47 +344,56 @@ def scored(
                 yield batch
 
         first = 0
-        for texts, code in _codes(watched(), 1, known, others=others):
-            ends = np.cumsum([len(t) for t in texts])
+        for sizes, numbering, places, code in _codes(watched(), 1, known, BLOCK if each else 200_000):
+            ends = np.cumsum(sizes)
             sums = np.concatenate([[0.0], np.cumsum(log_probabilities(model, code))])
-            sizes = np.diff(ends, prepend=0)
             sums = sums[ends] - sums[ends - sizes]
-            n = len(texts)
+            n = len(sizes)
             keys = pa.chunked_array(ids, type=ids[0].type).combine_chunks()
             keys, ids[:] = keys.slice(0, n), [keys.slice(n)]
             if not each:
                 yield pa.RecordBatch.from_arrays(
-                    [keys, pa.array(sizes.astype(np.int64)), pa.array(sums), pa.array(sums / np.maximum(sizes, 1))],
-                    names=[key, "n_tokens", "log_prob", "score"],
+                    [keys, pa.array(sizes), pa.array(sums), pa.array(sums / np.maximum(sizes, 1))], names=[key, "n_tokens", "log_prob", "score"]
                 )
                 continue
-            at = np.arange(first, first + n)
-            first += n
             # a text's own row has a place in the join that no word can have, as words hold no space
+            at = np.arange(first, first + n)
+            own = pa.array([b" %d" % a for a in at.tolist()], type=pa.binary())
             yield pa.RecordBatch.from_arrays(
-                [pa.array(at), keys, pa.array(sizes.astype(np.int64)), pa.array(sums), pa.array([b" %d" % a for a in at.tolist()], type=pa.binary()),
-                 pa.nulls(n, pa.int64())],
-                names=[*names],
-            )
-            told = [len(o) for o in others]
-            m = sum(told)
+                [pa.array(at), keys, pa.array(sizes), pa.array(sums), own, pa.nulls(n, pa.list_(pa.int64()))], names=[*names]
+            )
+            # a word's row lists the texts of the block that hold it, with their times
+            other = np.array(numbering.number, dtype=np.int64)[places] >= WORDS - BUCKETS - 1
+            pairs, times = np.unique(places[other] * n + np.repeat(np.arange(n), sizes)[other], return_counts=True)
+            once, starts = np.unique(pairs // n, return_index=True)
+            listed = pa.ListArray.from_arrays(
+                pa.array(np.append(starts, len(pairs)).astype(np.int32)), pa.array(times.astype(np.int64) << 32 | pairs % n)
+            )
+            every, m = list(numbering), len(once)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(np.repeat(at, told)), pa.nulls(m, keys.type), pa.nulls(m, pa.int64()), pa.nulls(m, pa.float64()),
-                 pa.array([w for o in others for w in o], type=pa.binary()), pa.array([t for o in others for t in o.values()], type=pa.int64())],
+                [pa.array(np.full(m, first)), pa.nulls(m, keys.type), pa.nulls(m, pa.int64()), pa.nulls(m, pa.float64()),
+                 pa.array([every[p] for p in once.tolist()], type=pa.binary()), listed],
                 names=[*names],
             )
-            others.clear()
+            first += n
 
     texts = docs.select(F.col(key), text_or_empty(text).alias("__text"))
     if not each:
         return texts.mapInArrow(run, f"`{key}` {kind}, n_tokens long, log_prob double, score double")
-    names = ("__row", "__id", "n_tokens", "log_prob", "word", "times")
-    rows = texts.mapInArrow(run, f"__row long, __id {kind}, n_tokens long, log_prob double, word binary, times long")
+    names = ("__row", "__id", "n_tokens", "log_prob", "word", "listed")
+    rows = texts.mapInArrow(run, f"__row long, __id {kind}, n_tokens long, log_prob double, word binary, listed array<long>")
     rows = rows.withColumn("__part", F.spark_partition_id())
     totals = F.array(*[F.lit(t + 1.0) for t in bucket_totals(counts, known)])
     share = F.coalesce(F.col("n"), F.lit(1)) / F.get(totals, F.pmod(F.crc32("word"), F.lit(BUCKETS)).cast("int"))
-    own = F.coalesce(F.col("log_prob"), F.col("times") * F.log(share))
-    rows = rows.join(counts.select("word", "n"), "word", "left").select("__part", "__row", "__id", "n_tokens", own.alias("own"))
+    rows = rows.join(counts.select("word", "n"), "word", "left").withColumn("share", F.log(share))
+    rows = rows.select("__part", "__row", "__id", "n_tokens", "log_prob", "share", F.explode_outer("listed").alias("entry"))
+    rows = rows.select(
+        "__part",
+        (F.col("__row") + F.coalesce(F.col("entry").bitwiseAND(0xFFFFFFFF), F.lit(0))).alias("__row"),
+        "__id",
+        "n_tokens",
+        F.coalesce(F.col("log_prob"), F.shiftright("entry", 32) * F.col("share")).alias("own"),
+    )
     told = rows.groupBy("__part", "__row").agg(
         F.first("__id", ignorenulls=True).alias(key), F.max("n_tokens").alias("n_tokens"), F.sum("own").alias("log_prob")
     )
