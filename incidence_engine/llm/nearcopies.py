@@ -1,8 +1,9 @@
 """Near copies at a word-shingle similarity, by wide SimHash fingerprints and multi-index hashing.
 
 A 64-bit fingerprint tells near copies from others only at very small distances. Here a text gets ``WORDS`` 64-bit words from the hashes of its
-five-word shingles; the share of differing bits falls with the similarity (about 0.15 at a Jaccard similarity of 0.8, 0.25 at 0.5), so
-256 bits decide it within a few hundredths.
+distinct five-word shingles; the share of differing bits falls with the similarity (about 0.15 at a Jaccard similarity of 0.8, 0.25 at 0.5).
+Fingerprints name candidates only, with a margin of four standard deviations; what links two texts is the similarity of their
+sets of shingles, counted exactly.
 
 Multi-index hashing: the fingerprint's first bits are cut into segments, each with a table. A small Hamming ball around every segment is
 looked up: all subsets of the segment's ``WEAK`` bits whose votes were closest, because those are the bits that an edit flips. What meets in a table
@@ -10,6 +11,9 @@ is compared over all bits, table cell by table cell, as matrices; a cell with mo
 pairs by separate tasks. A comparison hands on one row per member (the root of its group), never the pairs, so a group of any number of
 near copies costs rows in proportion to it. Copies are one row from the start.
 
+Verification: the texts of a group of candidates meet, cut into chunks by rows and by shingles as above, and are linked within a chunk where
+they are similar enough; a text is compared only with candidates that no link joins to it yet.
+
 Segments get longer with the number of fingerprints, so that a cell's expected size stays the same, and more of them keep the recall.
 """
 
@@ -29,16 +33,18 @@ WORDS = 4
 WEAK = 3
 SHINGLE = 5
 SIMILARITY = 0.8
+DEVIATIONS = 4
+SHINGLES = 1_000_000  # in a chunk that is verified
 _SPREAD = 0x9E3779B97F4A7C15
 
 
 def farthest(similarity: float) -> int:
-    """Differing bits up to which two fingerprints count as at least ``similarity``: the expected number and one standard deviation."""
+    """Differing bits up to which two fingerprints are candidates for ``similarity``: the expected number and ``DEVIATIONS`` standard deviations."""
     from math import acos, pi, sqrt
 
     bits = 64 * WORDS
     share = acos(min(1.0, 2 * similarity / (1 + similarity))) / pi
-    return round(bits * share + sqrt(bits * share * (1 - share)))
+    return round(bits * share + DEVIATIONS * sqrt(bits * share * (1 - share)))
 
 
 def table_plan(fingerprints: int) -> tuple[int, int]:
@@ -47,8 +53,8 @@ def table_plan(fingerprints: int) -> tuple[int, int]:
     return min(64 * WORDS // bits, bits // 2), bits
 
 
-def wide_fingerprint(text: str, seed: int = 42):
-    """(WORDS unsigned 64-bit integers, closeness of the vote of each bit), or None for a text without words."""
+def shingle_hashes(text: str, seed: int = 42):
+    """Sorted 64-bit hashes of a text's distinct shingles, or None for a text without words."""
     import numpy as np
     from xxhash import xxh64_digest
 
@@ -62,7 +68,16 @@ def wide_fingerprint(text: str, seed: int = 42):
         after = list(accumulate(map(len, parts), lambda end, size: end + 1 + size))
         starts = [0, *(end + 1 for end in after)]
         digests = b"".join([xxh64_digest(body[s:e], seed) for s, e in zip(starts, after[SHINGLE - 1 :])])
-    first = np.frombuffer(digests, ">u8").astype(np.uint64)
+    return np.unique(np.frombuffer(digests, ">u8").astype(np.uint64))
+
+
+def wide_fingerprint(text: str, seed: int = 42):
+    """(WORDS unsigned 64-bit integers, closeness of the vote of each bit, shingles), or None for a text without words."""
+    import numpy as np
+
+    first = shingle_hashes(text, seed)
+    if first is None:
+        return None
     votes, n = np.empty(64 * WORDS, dtype=np.int64), len(first)
     kind = np.uint8 if n < 256 else np.uint16 if n < 65536 else np.int64
     for w in range(WORDS):
@@ -75,11 +90,11 @@ def wide_fingerprint(text: str, seed: int = 42):
         bits = np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
         votes[64 * w : 64 * w + 64] = bits.sum(axis=0, dtype=kind)
     margin = 2 * votes - n
-    return np.packbits(margin > 0, bitorder="little").view(np.uint64), np.abs(margin)
+    return np.packbits(margin > 0, bitorder="little").view(np.uint64), np.abs(margin), n
 
 
 def _fingerprints(docs: DataFrame, key: str, text: str) -> DataFrame:
-    """(key, w0.., closeness binary): closeness has a byte per bit of the fingerprint, its rank by how close its vote was."""
+    """(key, w0.., closeness binary, shingles long, text_key long): closeness has a byte per bit of the fingerprint, its rank by how close its vote was."""
     kind = docs.schema[key].dataType.simpleString()
     names = [f"w{i}" for i in range(WORDS)]
 
@@ -89,22 +104,23 @@ def _fingerprints(docs: DataFrame, key: str, text: str) -> DataFrame:
 
         for batch in batches:
             words = np.zeros((batch.num_rows, WORDS), dtype=np.uint64)
-            close = []
+            close, sizes = [], np.zeros(batch.num_rows, dtype=np.int64)
             for row, body in enumerate(batch.column(1)):
                 found = wide_fingerprint(body.as_py())
                 if found is None:
                     close.append(bytes(64 * WORDS))
                     continue
-                words[row] = found[0]
+                words[row], sizes[row] = found[0], found[2]
                 close.append(np.argsort(np.argsort(found[1], kind="stable"), kind="stable").astype(np.uint8).tobytes())
             signed = words.view(np.int64)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), *[pa.array(np.ascontiguousarray(signed[:, i])) for i in range(WORDS)], pa.array(close, type=pa.binary())],
-                names=[key, *names, "closeness"],
+                [batch.column(0), *[pa.array(np.ascontiguousarray(signed[:, i])) for i in range(WORDS)], pa.array(close, type=pa.binary()),
+                 pa.array(sizes), batch.column(2)],
+                names=[key, *names, "closeness", "shingles", "text_key"],
             )
 
-    schema = f"`{key}` {kind}, " + ", ".join(f"{n} long" for n in names) + ", closeness binary"
-    return docs.select(F.col(key), text_or_empty(text).alias("__text")).mapInArrow(run, schema)
+    schema = f"`{key}` {kind}, " + ", ".join(f"{n} long" for n in names) + ", closeness binary, shingles long, text_key long"
+    return docs.select(F.col(key), text_or_empty(text).alias("__text"), F.xxhash64(text_or_empty(text)).alias("__key")).mapInArrow(run, schema)
 
 
 def _entries(reps: DataFrame, tables: int, bits: int) -> DataFrame:
@@ -196,6 +212,67 @@ def _compared(dealt: DataFrame, distance: int) -> DataFrame:
     return dealt.mapInArrow(run, "node long, root long")
 
 
+def verified_roots(node, words, texts, distance: int, similarity: float):
+    """The smallest node of each row's group, rows being linked if their sets of shingles have at least ``similarity``."""
+    import numpy as np
+
+    sets = [shingle_hashes(t) for t in texts]
+    sizes = np.array([len(s) for s in sets])
+    starts = np.cumsum(sizes) - sizes
+    ids = np.unique(np.concatenate(sets), return_inverse=True)[1]
+    mark = np.zeros(ids.max() + 1, dtype=bool)
+    root = node.copy()
+    for i in range(len(node) - 1):
+        apart = np.bitwise_count(words[i + 1 :] ^ words[i]).sum(axis=1, dtype=np.int64)
+        open_ = i + 1 + np.flatnonzero((apart <= distance) & (root[i + 1 :] != root[i]))
+        if not len(open_):
+            continue
+        own = ids[starts[i] : starts[i] + sizes[i]]
+        mark[own] = True
+        length = sizes[open_]
+        ends = np.cumsum(length)
+        at = np.arange(ends[-1]) - np.repeat(ends - length, length) + np.repeat(starts[open_], length)
+        both = np.add.reduceat(mark[ids[at]].astype(np.int64), ends - length)
+        mark[own] = False
+        for label in np.unique(root[open_[both >= similarity * (length + sizes[i] - both) - 1e-9]]).tolist():
+            low, high = min(label, root[i]), max(label, root[i])
+            root[root == high] = low
+    return root
+
+
+def _verified(dealt: DataFrame, distance: int, similarity: float) -> DataFrame:
+    """(node, root) from candidates' texts sorted by (component, lo, hi, node); a group is handled as it is complete."""
+
+    def run(batches: Iterator) -> Iterator:
+        import numpy as np
+        import pyarrow as pa
+
+        current, node, words, texts = None, [], [], []
+
+        def finish() -> pa.RecordBatch:
+            own = np.array(node, dtype=np.int64)
+            root = verified_roots(own, np.array(words, dtype=np.int64).view(np.uint64), texts, distance, similarity)
+            moved = root != own
+            return pa.RecordBatch.from_arrays([pa.array(own[moved]), pa.array(root[moved])], names=["node", "root"])
+
+        for batch in batches:
+            columns = [batch.column(i).to_pylist() for i in range(4 + WORDS)]
+            for row, (*place, one) in enumerate(zip(*columns[:4])):
+                if place != current:
+                    if len(node) > 1:
+                        yield finish()
+                    current, node, words, texts = place, [], [], []
+                if node and node[-1] == one:  # rows repeated in key and text
+                    continue
+                node.append(one)
+                words.append([c[row] for c in columns[4:]])
+                texts.append(batch.column(4 + WORDS)[row].as_py())
+        if len(node) > 1:
+            yield finish()
+
+    return dealt.mapInArrow(run, "node long, root long")
+
+
 def near_copy_groups(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = SIMILARITY, block: int = 1000) -> DataFrame:
     """(key, group): the smallest key of the texts that links of at least ``similarity`` join, for every row of ``docs``.
 
@@ -204,21 +281,29 @@ def near_copy_groups(docs: DataFrame, key: str = "doc_id", text: str = "text", s
     ship_package(docs.sparkSession)
     words = [f"w{i}" for i in range(WORDS)]
     prints = written(_fingerprints(docs, key, text), "prints")
-    distinct = prints.groupBy(*words).agg(F.min(key).alias("least"), F.min("closeness").alias("closeness"))
+    first = F.min(F.struct(F.col(key).isNull().alias("none"), F.col(key).alias("key"), "text_key"))
+    distinct = prints.groupBy(*words).agg(first.alias("first"), F.min("closeness").alias("closeness"), F.max("shingles").alias("shingles"))
+    distinct = distinct.select(*words, F.col("first.key").alias("least"), F.col("first.text_key").alias("text_key"), "closeness", "shingles")
     reps = written(distinct.withColumn("node", F.monotonically_increasing_id()), "fingerprints")
-    tables, bits = table_plan(reps.count())
+    plan = table_plan(reps.count())
     # the fingerprint of texts without words is zero and meets nothing near it
-    entries = _entries(reps.where(" or ".join(f"{w} <> 0" for w in words)), tables, bits)
+    entries = _entries(reps.where(" or ".join(f"{w} <> 0" for w in words)), *plan)
     sizes = written(entries.groupBy("cell").agg(F.count(F.lit(1)).alias("n")).where(f"n > {block}"), "cells")
     cut = entries.join(small_side(sizes), "cell", "left")
     chunks = F.ceil(F.coalesce(F.col("n"), F.lit(1)) / block).cast("long")
-    cut = cut.withColumn("chunks", chunks).withColumn("chunk", F.pmod(F.xxhash64("node"), F.col("chunks")))
-    cut = cut.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
-    order = ["cell", "lo", "hi"]
-    dealt = cut.select("cell", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"), "node", *words)
-    dealt = dealt.repartition(*order).sortWithinPartitions(*order)
-    links = written(_compared(dealt, farthest(similarity)).distinct(), "links")
+    dealt = _in_chunks(cut.withColumn("chunks", chunks), "cell", words)
+    near = written(_compared(dealt, farthest(similarity)).distinct(), "candidates")
     drop_written(sizes)
+    loose = written(connected_components(near.select(F.col("node").alias("a"), F.col("root").alias("b"))), "loose")
+    members = reps.join(loose, "node").select("component", "node", *words, "least", "text_key", "shingles")
+    members = written(members, "members")
+    weight = F.greatest(F.count(F.lit(1)) / block, F.sum("shingles") / SHINGLES)
+    large = members.groupBy("component").agg(F.ceil(weight).cast("long").alias("chunks")).where("chunks > 1")
+    members = members.join(small_side(written(large, "large")), "component", "left").withColumn("chunks", F.coalesce("chunks", F.lit(1).cast("long")))
+    texts = docs.select(F.col(key).alias("__key"), text_or_empty(text).alias("__text"))
+    same = F.col("__key").eqNullSafe(F.col("least")) & (F.xxhash64("__text") == F.col("text_key"))
+    found = texts.join(small_side(written(members, "wanted")), same)
+    links = written(_verified(_in_chunks(found, "component", [*words, "__text"]), farthest(similarity), similarity).distinct(), "links")
     groups = connected_components(links.select(F.col("node").alias("a"), F.col("root").alias("b")))
     labelled = reps.select(*words, "least", "node").join(groups, "node", "left").withColumn("root", F.coalesce("component", "node"))
     labelled = written(labelled.select(*words, "least", "root"), "labelled")
@@ -227,6 +312,14 @@ def near_copy_groups(docs: DataFrame, key: str = "doc_id", text: str = "text", s
     return prints.join(labels, words).select(key, "group")
 
 
+def _in_chunks(rows: DataFrame, place: str, columns: list[str]) -> DataFrame:
+    """(place, lo, hi, node, columns): each row of a place of ``chunks`` chunks in all pairs of chunks that have its own, sorted."""
+    cut = rows.withColumn("chunk", F.pmod(F.xxhash64("node"), F.col("chunks")))
+    cut = cut.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
+    dealt = cut.select(place, F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"), "node", *columns)
+    return dealt.repartition(place, "lo", "hi").sortWithinPartitions(place, "lo", "hi", "node")
+
+
 def keep_one_per_group(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = SIMILARITY) -> DataFrame:
     """``docs`` with one row of each group of near copies: the one with the smallest key; columns are unchanged.
 

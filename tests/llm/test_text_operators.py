@@ -319,3 +319,26 @@ def test_near_copies(spark):
     for block in (1000, 16):
         got = {r["doc_id"]: r["group"] for r in nearcopies.near_copy_groups(clashing(spark, docs), block=block).collect()}
         assert got == {d: min(x for x in groups if groups[x] == g) for d, g in groups.items()}
+
+
+def jaccard(a, b):
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (a.lower().split(), b.lower().split())]
+    return len(sets[0] & sets[1]) / len(sets[0] | sets[1])
+
+
+def test_near_copies_are_verified(spark):
+    draw = random.Random(8)
+    docs, want = [], {}
+    for at in range(120):  # pairs around the similarity, apart from each other
+        words = ["".join(draw.choices("abcdefghij", k=6)) for _ in range(draw.randint(60, 200))]
+        other = list(words)
+        for place in range(draw.randint(1, 9)):
+            other[draw.randrange(len(words))] = f"new{place}"
+        pair = " ".join(words), " ".join(other)
+        docs += [(2 * at, pair[0]), (2 * at + 1, pair[1])]
+        want |= {2 * at: 2 * at, 2 * at + 1: 2 * at + (jaccard(*pair) < 0.8)}
+    assert 20 < sum(d != g for d, g in want.items()) < 110
+    for block in (1000, 1):
+        got = {r["doc_id"]: r["group"] for r in nearcopies.near_copy_groups(clashing(spark, docs), block=block).collect()}
+        assert got == want
+
