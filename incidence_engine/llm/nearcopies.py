@@ -6,7 +6,7 @@ Fingerprints name candidates only, with a margin of four standard deviations; wh
 sets of shingles, counted exactly.
 
 Multi-index hashing: the fingerprint's first bits are cut into segments, each with a table. A small Hamming ball around every segment is
-looked up: all subsets of the segment's ``WEAK`` bits whose votes were closest, because those are the bits that an edit flips. What meets in a table
+looked up: all subsets of a few of the segment's bits, those whose votes were closest, because those are the bits that an edit flips. What meets in a table
 is compared over all bits, table cell by table cell, as matrices; a cell with more than ``block`` rows is cut into chunks that are compared in
 pairs by separate tasks. A comparison hands on one row per member (the root of its group), never the pairs, so a group of any number of
 near copies costs rows in proportion to it. Copies are one row from the start.
@@ -14,12 +14,14 @@ near copies costs rows in proportion to it. Copies are one row from the start.
 Verification: the texts of a group of candidates meet, cut into chunks by rows and by shingles as above, and are linked within a chunk where
 they are similar enough; a text is compared only with candidates that no link joins to it yet.
 
-Segments get longer with the number of fingerprints, so that a cell's expected size stays the same, and more of them keep the recall.
+Segments get longer with the number of fingerprints, so that a cell's expected size stays near the same. The number of weak bits follows from
+the share of pairs at the similarity that have to meet, ``RECALL``, found by drawing votes for each plan.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import lru_cache
 from itertools import accumulate
 
 from pyspark.sql import DataFrame
@@ -30,10 +32,10 @@ from incidence_engine.llm.components import connected_components
 from incidence_engine.shipping import ship_package
 
 WORDS = 4
-WEAK = 3
 SHINGLE = 5
 SIMILARITY = 0.8
 DEVIATIONS = 4
+RECALL = 0.995
 SHINGLES = 1_000_000  # in a chunk that is verified
 _SPREAD = 0x9E3779B97F4A7C15
 
@@ -47,10 +49,32 @@ def farthest(similarity: float) -> int:
     return round(bits * share + DEVIATIONS * sqrt(bits * share * (1 - share)))
 
 
-def table_plan(fingerprints: int) -> tuple[int, int]:
-    """(tables, bits per table)."""
+def meeting_share(tables: int, bits: int, weak: int, similarity: float = SIMILARITY, shingles: int = 200, pairs: int = 1500) -> float:
+    """Share of pairs of texts at ``similarity`` that meet in a cell, by drawing the votes of random shingles."""
+    import numpy as np
+
+    draw = np.random.default_rng(1)
+    own = round(shingles * (1 - similarity) / (1 + similarity))
+    shape = (pairs, tables, bits)
+    shared = draw.binomial(shingles - own, 0.5, shape)
+    margins = [2 * (shared + draw.binomial(own, 0.5, shape)) - shingles for _ in range(2)]
+    apart = (margins[0] > 0) != (margins[1] > 0)
+    for margin in margins:
+        np.put_along_axis(apart, np.argsort(np.abs(margin), axis=2, kind="stable")[:, :, :weak], False, axis=2)
+    return float((~apart.any(axis=2)).any(axis=1).mean())
+
+
+@lru_cache(maxsize=None)
+def ball(tables: int, bits: int) -> int:
+    """The fewest weak bits with which ``RECALL`` of the pairs at ``SIMILARITY`` meet."""
+    return next(weak for weak in range(3, bits + 1) if meeting_share(tables, bits, weak) >= RECALL)
+
+
+def table_plan(fingerprints: int) -> tuple[int, int, int]:
+    """(tables, bits per table, weak bits per table)."""
     bits = min(24, max(16, (max(fingerprints, 1) - 1).bit_length() - 2))
-    return min(64 * WORDS // bits, bits // 2), bits
+    tables = min(64 * WORDS // bits, bits // 2)
+    return tables, bits, ball(tables, bits)
 
 
 def shingle_hashes(text: str, seed: int = 42):
@@ -123,7 +147,7 @@ def _fingerprints(docs: DataFrame, key: str, text: str) -> DataFrame:
     return docs.select(F.col(key), text_or_empty(text).alias("__text"), F.xxhash64(text_or_empty(text)).alias("__key")).mapInArrow(run, schema)
 
 
-def _entries(reps: DataFrame, tables: int, bits: int) -> DataFrame:
+def _entries(reps: DataFrame, tables: int, bits: int, most_weak: int) -> DataFrame:
     """(cell, node, w0..): each fingerprint in the cells of its segments' balls."""
     names = [f"w{i}" for i in range(WORDS)]
 
@@ -140,10 +164,10 @@ def _entries(reps: DataFrame, tables: int, bits: int) -> DataFrame:
             rank = np.frombuffer(b"".join(batch.column(1 + WORDS).to_pylist()), dtype=np.uint8).reshape(n, -1)[:, : tables * bits]
             flat, rank = flat.reshape(n, tables, bits), rank.reshape(n, tables, bits)
             value = (flat.astype(np.int64) << np.arange(bits)).sum(axis=2)
-            weak = np.int64(1) << np.argsort(rank, axis=2, kind="stable")[:, :, :WEAK]
-            masks = np.stack([sum(weak[:, :, b] * (m >> b & 1) for b in range(WEAK)) + 0 * value for m in range(1 << WEAK)], axis=2)
+            weak = np.int64(1) << np.argsort(rank, axis=2, kind="stable")[:, :, :most_weak]
+            masks = np.stack([sum(weak[:, :, b] * (m >> b & 1) for b in range(most_weak)) + 0 * value for m in range(1 << most_weak)], axis=2)
             cell = (value[:, :, None] ^ masks) + (np.arange(tables, dtype=np.int64) << 32)[None, :, None]
-            times = tables << WEAK
+            times = tables << most_weak
             where = np.repeat(np.arange(n), times)
             yield pa.RecordBatch.from_arrays(
                 [pa.array(cell.ravel()), pa.array(batch.column(0).to_numpy()[where]), *[pa.array(words[where, i]) for i in range(WORDS)]],

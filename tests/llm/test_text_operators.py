@@ -342,3 +342,7 @@ def test_near_copies_are_verified(spark):
         got = {r["doc_id"]: r["group"] for r in nearcopies.near_copy_groups(clashing(spark, docs), block=block).collect()}
         assert got == want
 
+
+def test_table_plans_keep_the_recall():
+    for fingerprints in (1, 10**6, 10**7, 3 * 10**7, 10**8, 10**9):
+        assert nearcopies.meeting_share(*nearcopies.table_plan(fingerprints), pairs=4000) >= 0.99
