@@ -4,7 +4,10 @@ Texts become templates: numbers, names (capitalised words inside a sentence) and
 typed placeholders, one token for one token, so that token i of the template is token i of the text. All
 windows of ``window`` template tokens are hashed and joined to the windows of the benchmark: a question whose numbers,
 names or units were changed still has the same windows. Slot consistency then separates a re-parameterised
-question from a mere look-alike: where the benchmark repeats a value, the document must repeat its own.
+question from a mere look-alike: where the benchmark repeats a value, the document must repeat its own. That is judged for each occurrence
+of an item in a document, because two copies with different values would contradict each other: for hits on one diagonal (place in
+the document minus place in the item), for neighbouring diagonals together (words were put in or left out) and for all hits
+together. One consistent occurrence is a leak.
 
 The scan emits one (position, hash) row for each token and nothing else; texts are read again only for the documents
 that a window hit. The benchmark's windows are broadcast when they are at most ``broadcast_rows`` rows, else joined
@@ -17,7 +20,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from incidence_engine.llm.common import small_side, table, text_or_empty, written
@@ -36,13 +39,14 @@ UNITS = (
 @dataclass(frozen=True)
 class Rules:
     """When a document counts as a leak of an item: at least ``least`` of its windows and the share ``coverage`` of them;
-    at most the share ``conflicts`` of the item's repeated slot values may map to several values."""
+    at most the share ``conflicts`` of the item's repeated slot values may map to several values. Diagonals up to ``shift`` apart are neighbours."""
 
     window: int = 6
     coverage: float = 0.3
     least: int = 2
     conflicts: float = 0.25
     broadcast_rows: int = 500_000
+    shift: int = 3
 
 
 _BREAK = r"[^\p{L}\p{N}\x{E000}-\x{E002}]+"
@@ -90,11 +94,30 @@ def benchmark_windows(items: DataFrame, window: int, item: str = "item_id", text
     ).distinct()
 
 
+def with_occurrences(hits: DataFrame, shift: int) -> DataFrame:
+    """The hits, once for each occurrence they may belong to: occurrence is (0, 0) for all of the document and item, (1, n) for
+    the n-th run of neighbouring diagonals, (2, d) for the diagonal d. Hits of a single diagonal are one occurrence."""
+    same = Window.partitionBy("__id", "__key", "item")
+    line = F.col("pos") - F.col("at")
+    hits = hits.withColumn("__line", line).withColumn("__one", F.min(line).over(same) == F.max(line).over(same))
+    step = F.col("__line") - F.lag("__line").over(same.orderBy("__line"))
+    hits = hits.withColumn("__step", (F.coalesce(step, F.lit(0)) > shift).cast("int"))
+    hits = hits.withColumn("__run", F.sum("__step").over(same.orderBy("__line").rowsBetween(Window.unboundedPreceding, 0)))
+
+    def named(level: int, number: Column) -> Column:
+        return F.struct(F.lit(level).alias("level"), number.cast("long").alias("number"))
+
+    every = named(0, F.lit(0))
+    some = F.when(F.col("__one"), F.array(every)).otherwise(F.array(every, named(1, F.col("__run")), named(2, F.col("__line"))))
+    return hits.withColumn("occurrence", F.explode(some)).drop("__line", "__one", "__step", "__run")
+
+
 def leaks(docs: DataFrame, items: DataFrame, key: str = "doc_id", text: str = "text", item: str = "item_id",
           item_text: str = "text", rules: Rules | None = None) -> DataFrame:
     """(key, text_key, item, windows, item_windows, coverage, slots, changed, conflicts), one row for each leak.
 
-    windows: distinct windows of the item that the document holds. slots: placeholders in them; changed: those whose value differs;
+    windows: distinct windows of the item that the document holds, of its fullest consistent occurrence if all together contradict
+    each other; the other counts are of the same occurrence. slots: placeholders in them; changed: those whose value differs;
     conflicts: values of the item that map to several values. Other columns of either table are ignored.
     """
     rules = rules or Rules()
@@ -109,16 +132,17 @@ def leaks(docs: DataFrame, items: DataFrame, key: str = "doc_id", text: str = "t
     hits = rows.join(F.broadcast(known) if small else known, "hash")
     # identical rows of the same document would count twice: distinct places only
     hits = written(hits.select("__id", "__key", "pos", "item", "at", "windows", "slots"), "hits")
+    hits = written(with_occurrences(hits, rules.shift), "occurrences")
     doc = ["__id", "__key"]
-    voted = hits.groupBy(*doc, "item", "at").agg(F.first("windows").alias("item_windows"))
-    voted = voted.groupBy(*doc, "item").agg(F.count(F.lit(1)).alias("windows"), F.max("item_windows").alias("item_windows"))
+    voted = hits.groupBy(*doc, "item", "occurrence", "at").agg(F.first("windows").alias("item_windows"))
+    voted = voted.groupBy(*doc, "item", "occurrence").agg(F.count(F.lit(1)).alias("windows"), F.max("item_windows").alias("item_windows"))
     voted = voted.withColumn("coverage", F.col("windows") / F.col("item_windows"))
     enough = F.least(F.lit(rules.least), F.col("item_windows"))
     voted = voted.where((F.col("windows") >= enough) & (F.col("coverage") >= rules.coverage))
 
-    places = hits.where(F.size("slots") > 0).select(*doc, "item", "pos", "at", F.explode("slots").alias("s"))
+    places = hits.where(F.size("slots") > 0).select(*doc, "item", "occurrence", "pos", "at", F.explode("slots").alias("s"))
     places = places.select(
-        *doc, "item", (F.col("at") + F.col("s.o")).alias("slot"), (F.col("pos") + F.col("s.o")).alias("place"), F.col("s.v").alias("own")
+        *doc, "item", "occurrence", (F.col("at") + F.col("s.o")).alias("slot"), (F.col("pos") + F.col("s.o")).alias("place"), F.col("s.v").alias("own")
     ).distinct()
     wanted = small_side(written(places.select(*doc).distinct(), "slotted"))
     same = F.col("a.__id").eqNullSafe(F.col("b.__id")) & (F.col("a.__key") == F.col("b.__key"))
@@ -126,31 +150,42 @@ def leaks(docs: DataFrame, items: DataFrame, key: str = "doc_id", text: str = "t
     again = again.join(wanted.alias("b"), same, "left_semi")
     told = again.select("__id", "__key", F.posexplode_outer(values(F.col("__text"))).alias("place", "value")).distinct()
     same = same & (F.col("a.place") == F.col("b.place"))
-    paired = places.alias("a").join(told.alias("b"), same).select("a.__id", "a.__key", "item", "slot", "own", "value")
-    mapped = paired.groupBy(*doc, "item", "own").agg(
+    paired = places.alias("a").join(told.alias("b"), same).select("a.__id", "a.__key", "item", "occurrence", "slot", "own", "value")
+    mapped = paired.groupBy(*doc, "item", "occurrence", "own").agg(
         F.count_distinct("slot").alias("slots"),
         F.count_distinct(F.when(F.col("own") != F.col("value"), F.col("slot"))).alias("changed"),
         F.count_distinct("value").alias("images"),
     )
-    judged = mapped.groupBy(*doc, "item").agg(
+    judged = mapped.groupBy(*doc, "item", "occurrence").agg(
         F.sum("slots").alias("slots"),
         F.sum("changed").alias("changed"),
         F.count_if(F.col("images") > 1).alias("conflicts"),
         F.count(F.lit(1)).alias("__values"),
     )
     same = F.col("a.__id").eqNullSafe(F.col("b.__id")) & (F.col("a.__key") == F.col("b.__key"))
-    both = voted.alias("a").join(judged.alias("b"), same & F.col("a.item").eqNullSafe(F.col("b.item")), "left")
+    same = same & F.col("a.item").eqNullSafe(F.col("b.item")) & (F.col("a.occurrence") == F.col("b.occurrence"))
+    both = voted.alias("a").join(judged.alias("b"), same, "left")
     zero = F.lit(0).cast("long")
     consistent = F.coalesce(F.col("conflicts") <= rules.conflicts * F.col("__values"), F.lit(True))
-    return both.where(consistent).select(
-        F.col("a.__id").alias(key),
-        F.col("a.__key").alias("text_key"),
-        F.col("a.item").alias(item),
+    told = both.where(consistent).select(
+        "a.__id",
+        "a.__key",
+        "a.item",
+        # all together first, then the fullest
+        (F.col("a.occurrence.level") > 0).alias("__part"),
+        (-F.col("windows")).alias("__less"),
+        "a.occurrence",
         "windows",
         F.col("item_windows").cast("long").alias("item_windows"),
         "coverage",
         *[F.coalesce(c, zero).alias(c) for c in ("slots", "changed", "conflicts")],
     )
+    shown = ["windows", "item_windows", "coverage", "slots", "changed", "conflicts"]
+    order = ["__part", "__less", "conflicts", "changed", "occurrence"]
+    best = told.groupBy("__id", "__key", "item").agg(F.min(F.struct(*order, *[c for c in shown if c not in order])).alias("best"))
+    return best.select(
+        F.col("__id").alias(key), F.col("__key").alias("text_key"), F.col("item").alias(item), *[F.col(f"best.{c}").alias(c) for c in shown]
+    )
 
 
 def decontaminate(docs: DataFrame, items: DataFrame, rules: Rules | None = None) -> DataFrame:

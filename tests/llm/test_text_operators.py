@@ -227,6 +227,22 @@ def test_decontamination_brute_force(spark, sf):
     assert got == want and want
 
 
+def test_decontamination_judges_each_occurrence(spark):
+    own = "a train leaves with 12 cars and 34 people and arrives with 56 cars at noon"
+    one, two = own.replace("12", "7").replace("34", "8").replace("56", "9"), own.replace("12", "70").replace("34", "80").replace("56", "90")
+    sums = "Add 1 plus 2 is what and then add 3 plus 4 is what and then add 5 plus 6 is what and then stop here"
+    looks = "the sum of 5 and 5 and 5 is three times 5 and no more than 5"
+    docs = [
+        (1, own), (2, f"{own} {one}"), (3, f"{one}. Then {two}"), (4, f"{own} {own}"), (5, sums), (None, f"{two} and {own} and {one}"),
+        (6, looks.replace("5 and 5 and 5", "1 and 2 and 3")), (7, "nothing of the kind at all in here"),
+    ]
+    items = spark.createDataFrame([(0, own), (1, sums), (2, looks)], "item_id long, text string")
+    rows = {(r["doc_id"], r["item_id"]): r for r in decontamination.leaks(clashing(spark, docs), items).collect()}
+    assert set(rows) == {(1, 0), (2, 0), (3, 0), (4, 0), (5, 1), (None, 0)}
+    assert [rows[d, 0]["changed"] for d in (1, 2, 3, 4, None)] == [0, 0, 3, 0, 0]
+    assert all(r["coverage"] == 1 and r["conflicts"] == 0 for r in rows.values())
+
+
 # licenses
 
 
