@@ -1,407 +1,636 @@
 """Masked pseudo-likelihood of documents by a bidirectional window network in numpy.
 
-Every word is predicted from the two words on each side, itself hidden. The vocabulary has ``WORDS`` entries: the most
-frequent words of the whole corpus, then buckets by hash for all others, and one mark for places outside a text. A hidden layer sums
-one learned vector per context place; the output is factored, first the class of the word, then the word in its class, so
-a prediction costs two short softmaxes. A document's score is the sum of the conditional log-probabilities of its words.
+Every word is predicted from the two words on each side, itself hidden: a hidden layer adds one learned vector per context word, scaled by its
+place, and an output tree gives the word's probability. A document's score is the sum of the conditional log-probabilities of its words.
 
-The network tells the numbers of the vocabulary apart; a word in a bucket then has the bucket's probability times its share of the bucket's
-occurrences in the corpus, from the counts of all words, so every word of any corpus is predicted as itself. That share does not depend on the
-context. A word that was never counted gets the share of one more occurrence.
+No two words share a probability:
 
-Everything is learned from all documents and gathered by shuffle, so it grows with the corpus:
+* two softmax layers (``CLASSES`` by ``MEMBERS``) choose a leaf; the most frequent words have a leaf of their own;
+* the next words, in alphabetical order, are dealt over the other leaves, and a binary tree under each tells its words apart;
+* the last leaf is for words outside the vocabulary, which are then spelled: each byte, and the end, has its share of the occurrences that follow
+  the three bytes before it in such words (their hash picks one of ``SLOTS`` rows), so every word of any corpus has a probability.
+
+The vocabulary holds the words that occur at least twice, at most ``VOCABULARY`` of them, and the more frequent ones if there are more: that is the
+bound of the model. The tree's biases start from the counts, so training starts at the unigram model.
 
-1. word counts: counted per task with bounded memory and summed by word; all are kept as a table, the most frequent become the vocabulary;
-2. the network: each task trains on all texts of its partition, from the same start; parameters are averaged, weighted by
-   tokens, in an aggregation over parameter numbers, so what reaches the driver is one model whatever the number of tasks;
-3. scoring: one more pass; words in buckets are joined to their counts by shuffle and summed by document.
+Everything is learned from all documents and gathered by shuffle, so it grows with the corpus:
 
-Equal windows of a batch are evaluated once (in training: with their count as weight).
+1. all words are counted; what is brought to the driver is the vocabulary and the spelling table;
+2. texts become numbers, written once;
+3. trainers, as many as the corpus has words for (``SHARE`` words each, ``TRAINERS`` at least), learn from texts dealt to them by hash, in ``ROUNDS`` rounds of which
+   each takes its own part of the texts; after a round, each row of the parameters is the mean of the trainers' changes, weighted by how often they
+   met it. Dealing and order follow from keys and texts, not from how the table is cut into partitions, so the scores do as well;
+4. one pass over the numbers scores the documents.
 """
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
-from zlib import crc32
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from incidence_engine.llm.common import table, text_or_empty, written
+from incidence_engine.llm.common import drop_written, table, text_or_empty, written
 from incidence_engine.shipping import ship_package
 
 SIDE = 2
-CLASSES, MEMBERS = 16, 32
-WORDS = CLASSES * MEMBERS
-BUCKETS = 63
-OUTSIDE = WORDS - 1
-HIDDEN = 16
-BLOCK = 1_000_000
 PLACES = tuple(p for p in range(-SIDE, SIDE + 1) if p)
-_SHAPES = {
-    "context": (len(PLACES), WORDS, HIDDEN),
-    "hidden": (HIDDEN,),
-    "classes": (HIDDEN, CLASSES),
-    "class_bias": (CLASSES,),
-    "members": (CLASSES, HIDDEN, MEMBERS),
-    "member_bias": (CLASSES, MEMBERS),
-}
+CLASSES = MEMBERS = 32
+LEAVES = CLASSES * MEMBERS
+DIRECT = 517  # words with a leaf of their own
+BUCKETS = LEAVES - 1 - DIRECT
+DEPTH = 7  # of the tree under a bucket, at most
+VOCABULARY = DIRECT + (BUCKETS << DEPTH)  # numbers fit 16 bits
+HIDDEN = 32
+SLOTS = 4096
+END = 256
+SHARE, TRAINERS, ROUNDS = 4_000_000, 8, 2
+DENSE = ("place", "hidden", "classes", "class_bias", "members", "member_bias")
+SPARSE = ("embed", "nodes")
+CHUNK = 2048  # rows of a sparse parameter in one piece of an exchange
+
+
+# words
+
+
+def _blocks(batches: Iterator, column: int, most: int = 16 << 20) -> Iterator:
+    """(table of rows, their texts) of about ``most`` bytes of text at a time, in the order of the rows; a longer text stands alone."""
+    import numpy as np
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    held, size = [], 0
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        ends = np.cumsum(pc.binary_length(batch.column(column)).to_numpy(zero_copy_only=False).astype(np.int64))
+        start = 0
+        while start < batch.num_rows:
+            base = ends[start - 1] if start else 0
+            end = max(int(np.searchsorted(ends, base + most - size, "right")), start if held else start + 1)
+            if end > start:
+                held.append(batch.slice(start, end - start))
+                size += int(ends[end - 1] - base)
+            if end < batch.num_rows or size >= most:
+                yield pa.Table.from_batches(held).combine_chunks()
+                held, size = [], 0
+            start = end
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks()
+
+
+def split_words(texts):
+    """(words of all texts in a row, words of each text): what stands between ASCII white space, A-Z lower-cased; an Arrow array of strings."""
+    import numpy as np
+    import pyarrow.compute as pc
+
+    lists = pc.ascii_split_whitespace(pc.ascii_lower(texts))
+    flat = lists.flatten()
+    real = pc.binary_length(flat).to_numpy(zero_copy_only=False) > 0
+    sizes = pc.list_value_length(lists).to_numpy(zero_copy_only=False)
+    sizes = np.bincount(np.repeat(np.arange(len(texts)), sizes)[real], minlength=len(texts))
+    return (flat if real.all() else flat.filter(real)), sizes
 
 
-def split_words(text: str) -> list[bytes]:
-    """Words between ASCII white space, A-Z lower-cased."""
-    return text.encode("utf-8", "surrogatepass").lower().split()
+def _one(column):
+    """A chunked column as one array."""
+    import pyarrow as pa
 
+    return column.combine_chunks() if isinstance(column, pa.ChunkedArray) and column.num_chunks != 1 else column.chunk(0)
 
-def word_counts(docs: DataFrame, text: str = "text", flush: int = 200_000) -> DataFrame:
-    """(word binary, n): how often each word stands in all texts."""
+
+def word_counts(docs: DataFrame, text: str = "text", most: int = 16 << 20) -> DataFrame:
+    """(word, n): how often each word stands in all texts."""
     ship_package(docs.sparkSession)
 
     def run(batches: Iterator) -> Iterator:
         import pyarrow as pa
 
-        counts: Counter = Counter()
+        for block in _blocks(batches, 0, most):
+            found = split_words(_one(block.column(0)))[0].value_counts()
+            yield pa.RecordBatch.from_arrays([found.field(0), found.field(1)], names=["word", "n"])
 
-        def out() -> pa.RecordBatch:
-            rows = pa.RecordBatch.from_arrays(
-                [pa.array(list(counts), type=pa.binary()), pa.array(list(counts.values()), type=pa.int64())], names=["word", "n"]
-            )
-            counts.clear()
-            return rows
+    parts = docs.select(text_or_empty(text).alias("t")).mapInArrow(run, "word string, n long")
+    return parts.groupBy("word").agg(F.sum("n").alias("n"))
 
-        for batch in batches:
-            for body in batch.column(0):
-                counts.update(split_words(body.as_py()))
-                if len(counts) > flush:
-                    yield out()
-        if counts:
-            yield out()
 
-    parts = docs.select(text_or_empty(text).alias("t")).mapInArrow(run, "word binary, n long")
-    return parts.groupBy("word").agg(F.sum("n").alias("n"))
+def spelling(words):
+    """(row of the spelling table, next byte, word) for every byte and every end of an Arrow array of words."""
+    import numpy as np
 
+    offsets = np.frombuffer(words.buffers()[1], dtype=np.int32, count=len(words) + words.offset + 1)[words.offset :].astype(np.int64)
+    data = np.frombuffer(words.buffers()[2], dtype=np.uint8)[offsets[0] : offsets[-1]] if offsets[-1] > offsets[0] else np.zeros(0, np.uint8)
+    sizes = np.diff(offsets)
+    owner = np.repeat(np.arange(len(sizes)), sizes + 1)
+    at = np.arange(len(owner)) - np.repeat(np.cumsum(sizes + 1) - sizes - 1, sizes + 1)
+    full = np.zeros(len(owner), dtype=np.int64)
+    last = np.zeros(len(owner), dtype=bool)
+    last[np.cumsum(sizes + 1) - 1] = True
+    full[~last] = data
+    context = np.zeros(len(owner), dtype=np.int64)
+    for back in (3, 2, 1):
+        before = np.zeros(len(owner), dtype=np.int64)
+        before[back:] = full[:-back]
+        context = context << 8 | np.where(at >= back, before, 0)
+    slot = (context * 0x9E3779B1 & 0xFFFFFFFF) >> 20
+    return slot, np.where(last, END, full), owner
+
+
+def spelling_counts(rare: DataFrame) -> DataFrame:
+    """(slot_next long, n double) from (word, n)."""
+    ship_package(rare.sparkSession)
 
-def vocabulary(counts: DataFrame) -> dict[bytes, int]:
-    """Word to number, most frequent first (ties: the smaller word); all other words share hash buckets."""
-    top = counts.orderBy(F.desc("n"), "word").limit(WORDS - BUCKETS - 1).collect()
-    return {bytes(row["word"]): i for i, row in enumerate(top)}
+    def run(batches: Iterator) -> Iterator:
+        import numpy as np
+        import pyarrow as pa
 
+        total = np.zeros(SLOTS * (END + 1))
+        for batch in batches:
+            if batch.num_rows:
+                slot, following, owner = spelling(batch.column(0))
+                times = batch.column(1).to_numpy()[owner]
+                total += np.bincount(slot * (END + 1) + following, times, len(total))
+        at = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], names=["slot_next", "n"])
 
-def numbered(words: list[bytes], known: dict[bytes, int]) -> list[int]:
-    base = WORDS - BUCKETS - 1
-    get = known.get
-    return [base + crc32(w) % BUCKETS if (i := get(w)) is None else i for w in words]
+    parts = rare.select("word", "n").mapInArrow(run, "slot_next long, n double")
+    return parts.groupBy("slot_next").agg(F.sum("n").alias("n"))
 
 
-class Numbering(dict):
-    """Place of each word in ``number``, which has the numbers of the distinct words met so far."""
+@dataclass
+class Words:
+    """A vocabulary: ``words`` by number, their counts, the tree's depth, the counted occurrences of all words, and the spelling table."""
 
-    def __init__(self, known: dict[bytes, int]):
-        super().__init__()
-        self.known, self.number = known, []
+    words: object
+    n: object
+    depth: int
+    total: int
+    spell: object
 
-    def __missing__(self, word: bytes) -> int:
-        place = self[word] = len(self.number)
-        self.number += numbered([word], self.known)
-        return place
+    @property
+    def rare(self) -> int:
+        return len(self.words)
 
+    @property
+    def outside(self) -> int:
+        return len(self.words) + 1
 
-def windows(texts: list[list[int]]):
-    """One 64-bit code per word: its number and those of its context, ten bits each."""
+    def numbers(self, flat):
+        """(number of each word, log-probability of its spelling or 0) of an Arrow array of words."""
+        import numpy as np
+        import pyarrow.compute as pc
+
+        found = pc.index_in(flat, value_set=self.words)
+        missing = pc.is_null(found).to_numpy(zero_copy_only=False)
+        number = found.fill_null(self.rare).to_numpy(zero_copy_only=False).astype(np.uint16)
+        spelled = np.zeros(len(flat))
+        if missing.any():
+            coded = flat.filter(missing).dictionary_encode()
+            slot, following, owner = spelling(coded.dictionary)
+            each = np.bincount(owner, self.spell[slot, following], len(coded.dictionary))
+            spelled[missing] = each[coded.indices.to_numpy()]
+        return number, spelled
+
+
+def vocabulary(counts: DataFrame, most: int = VOCABULARY) -> Words:
+    """The vocabulary of (word, n): at most ``most`` words that occur twice or more, by levels of their counts (64 to a doubling)."""
+    import numpy as np
+    import pyarrow as pa
+
+    level = F.floor(F.log2("n") * 64).cast("int")
+    levels = counts.groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("words"), F.sum("n").alias("n")).collect()
+    bar, room = None, most
+    for row in sorted(levels, key=lambda r: -r["level"]):
+        room -= row["words"]
+        if room < 0 or row["level"] < 64:
+            break
+        bar = row["level"]
+    known = counts.where(level >= bar) if bar is not None else counts.limit(0)
+    rows = known.select("word", "n").toArrow()
+    words, n = np.array(rows.column("word").to_pylist(), dtype=object), rows.column("n").to_numpy().astype(np.float64)
+    ranked = np.array(sorted(range(len(words)), key=lambda i: (-n[i], words[i])), dtype=np.int64)
+    rest = np.array(sorted(ranked[DIRECT:].tolist(), key=lambda i: words[i]), dtype=np.int64)
+    order = np.concatenate([ranked[:DIRECT], rest])
+    depth = max(0, int(np.ceil(np.log2(max(len(rest), 1) / BUCKETS))))
+    spelled = spelling_counts(counts.where(level < bar) if bar is not None else counts).toArrow()
+    seen = np.full(SLOTS * (END + 1), 0.05)
+    seen[spelled.column("slot_next").to_numpy()] += spelled.column("n").to_numpy()
+    seen = seen.reshape(SLOTS, END + 1)
+    spell = np.log(seen / seen.sum(axis=1, keepdims=True)).astype(np.float32)
+    return Words(pa.array(words[order].tolist(), type=pa.string()), n[order], depth, sum(r["n"] for r in levels), spell)
+
+
+# the network
+
+
+def start(words: Words, seed: int = 5) -> dict:
+    """Small random vectors, and biases that give every word its share of the corpus."""
     import numpy as np
 
-    return laid_out(np.array([i for ids in texts for i in ids], dtype=np.int64), np.array([len(ids) for ids in texts], dtype=np.int64))
+    draw = np.random.default_rng(seed)
+    random = lambda scale, *shape: (draw.standard_normal(shape) * scale).astype(np.float32)
+    leaf, position = places_in_tree(words.rare, words.depth)
+    mass = np.full(LEAVES, 0.05)
+    np.add.at(mass, leaf[:-1], words.n)
+    mass[LEAVES - 1] += words.total - words.n.sum()
+    mass = mass.reshape(CLASSES, MEMBERS)
+    width = 1 << words.depth
+    heap = np.zeros((BUCKETS, 2 * width))
+    inside = position[:-1] >= 0
+    heap[:, width:] = 0.05
+    heap[leaf[:-1][inside] - DIRECT, width + position[:-1][inside]] += words.n[inside]
+    for node in range(width - 1, 0, -1):
+        heap[:, node] = heap[:, 2 * node] + heap[:, 2 * node + 1]
+    bias = np.zeros((BUCKETS, width))
+    for node in range(1, width):
+        bias[:, node] = np.log(heap[:, 2 * node + 1] / heap[:, 2 * node])
+    return {
+        # the last column of a node's row is its bias
+        "nodes": np.concatenate([np.zeros((BUCKETS * width, HIDDEN), np.float32), bias.reshape(-1, 1).astype(np.float32)], axis=1),
+        "embed": random(0.3, words.rare + 2, HIDDEN),
+        "place": np.ones((len(PLACES), HIDDEN), np.float32) + random(0.1, len(PLACES), HIDDEN),
+        "hidden": np.zeros(HIDDEN, np.float32),
+        "classes": random(0.05, HIDDEN, CLASSES),
+        "class_bias": np.log(mass.sum(axis=1)).astype(np.float32),
+        "members": random(0.05, CLASSES, HIDDEN, MEMBERS),
+        "member_bias": np.log(mass).astype(np.float32),
+    }
 
 
-def laid_out(ids, sizes):
-    """The codes of :func:`windows` from the numbers of all texts in a row and the texts' sizes."""
+def places_in_tree(words: int, depth: int):
+    """(leaf, place in its bucket or -1) by word number; the last one is for words outside the vocabulary."""
     import numpy as np
 
-    where = np.arange(len(ids)) + SIDE * (1 + np.repeat(np.arange(len(sizes)), sizes))
-    flat = np.full(len(ids) + SIDE * (len(sizes) + 1), OUTSIDE, dtype=np.int64)
-    flat[where] = ids
-    code = flat[where]
-    for place in PLACES:
-        code = code << 10 | flat[where + place]
-    return code
+    number = np.arange(words + 1)
+    leaf = np.where(number < DIRECT, number, DIRECT + ((number - DIRECT) >> depth))
+    position = np.where(number < DIRECT, -1, (number - DIRECT) & ((1 << depth) - 1))
+    leaf[words], position[words] = LEAVES - 1, -1
+    return leaf, position
 
 
-def unpack(code):
-    """(target, context numbers by place) of window codes."""
+def _soft(logits, target, share: bool):
+    """(log-probability of each column's target, probabilities or None); ``logits`` has a column per case and is overwritten."""
     import numpy as np
 
-    n = len(PLACES)
-    context = np.stack([code >> (10 * (n - 1 - k)) & 1023 for k in range(n)], axis=1)
-    return code >> (10 * n), context
+    columns = np.arange(logits.shape[1])
+    logits -= logits.max(axis=0)
+    own = logits[target, columns]
+    np.exp(logits, out=logits)
+    total = logits.sum(axis=0)
+    own -= np.log(total)
+    if not share:
+        return own, None
+    logits /= total
+    logits[target, columns] -= 1
+    return own, logits
 
 
-def start(known: dict[bytes, int], seed: int = 5) -> dict:
-    import numpy as np
+class Network:
+    """Forward and backward passes of a model for the words of a vocabulary."""
 
-    draw = np.random.default_rng(seed)
-    scale = {"context": 0.3, "classes": 0.2, "members": 0.2}
-    return {
-        name: (draw.standard_normal(shape) * scale.get(name, 0.0)).astype(np.float32) for name, shape in _SHAPES.items()
-    }
+    def __init__(self, model: dict, depth: int):
+        import numpy as np
 
+        self.model, self.depth, self.words = model, depth, len(model["embed"]) - 2
+        leaf, position = places_in_tree(self.words, depth)
+        self.group, self.member = (leaf // MEMBERS).astype(np.uint8), (leaf % MEMBERS).astype(np.uint8)
+        self.position, self.bucket = position, (leaf - DIRECT).astype(np.int64) << depth
+
+    def run(self, target, context, learn: bool = False):
+        """Log-probability of each target; with ``learn`` gradients of the sum of their negatives too.
+
+        ``context``: a row of numbers per place. Gradients of ``embed`` and ``nodes`` are (rows, gradients by row, times met).
+        """
+        import numpy as np
 
-def _soft(logits):
+        m = self.model
+        order = np.argsort(self.group[target], kind="stable")
+        target, context = target[order], context[:, order]
+        group, member = self.group[target], self.member[target]
+        vectors = [m["embed"].take(c, axis=0) for c in context]
+        h, one = vectors[0] * m["place"][0], np.empty_like(vectors[0])
+        for v, s in zip(vectors[1:], m["place"][1:]):
+            h += np.multiply(v, s, out=one)
+        h += m["hidden"]
+        np.tanh(h, out=h)
+        log_p, error = _soft(m["classes"].T @ h.T + m["class_bias"][:, None], group, learn)
+        log_p = log_p.astype(np.float64)
+        edges = np.searchsorted(group, np.arange(CLASSES + 1)).tolist()
+        grads, back = {}, None
+        if learn:
+            grads = {"classes": (error @ h).T, "class_bias": error.sum(axis=1)}
+            grads |= {k: np.zeros_like(m[k]) for k in ("members", "member_bias")}
+            back = error.T @ m["classes"].T
+        for c in range(CLASSES):
+            a, b = edges[c], edges[c + 1]
+            if a == b:
+                continue
+            own, error = _soft(m["members"][c].T @ h[a:b].T + m["member_bias"][c][:, None], member[a:b], learn)
+            log_p[a:b] += own
+            if learn:
+                grads["members"][c] = (error @ h[a:b]).T
+                grads["member_bias"][c] = error.sum(axis=1)
+                back[a:b] += error.T @ m["members"][c].T
+        inside = np.flatnonzero(self.position[target] >= 0) if self.depth else target[:0]
+        if len(inside):
+            place = self.position[target[inside]] + (1 << self.depth)
+            down = np.arange(self.depth, 0, -1)
+            node = self.bucket[target[inside]][:, None] + (place[:, None] >> down)
+            right = (place[:, None] >> (down - 1) & 1).astype(np.float32)
+            own = m["nodes"].take(node.ravel(), axis=0).reshape(*node.shape, HIDDEN + 1)
+            hidden = h[inside]
+            logit = np.einsum("nlh,nh->nl", own[:, :, :HIDDEN], hidden) + own[:, :, HIDDEN]
+            away = np.exp(np.clip((1 - 2 * right) * logit, -60, 60))
+            log_p[inside] -= np.log1p(away).sum(axis=1)
+            if learn:
+                slope = (1 - 2 * right) * (away / (1 + away))
+                back[inside] += np.einsum("nl,nlh->nh", slope, own[:, :, :HIDDEN])
+                change = np.empty((HIDDEN + 1, *slope.shape), np.float32)
+                np.multiply(hidden.T[:, :, None], slope[None], out=change[:HIDDEN])
+                change[HIDDEN] = slope
+                grads["nodes"] = _by_row(node.ravel(), change.reshape(HIDDEN + 1, -1), len(m["nodes"]))
+        out = np.empty(len(target))
+        out[order] = log_p
+        if not learn:
+            return out, None
+        back *= 1 - h * h
+        grads["hidden"] = back.sum(axis=0)
+        grads["place"] = np.stack([np.einsum("nh,nh->h", back, v) for v in vectors])
+        change = back.T[:, None, :] * m["place"].T[:, :, None]
+        grads["embed"] = _by_row(context.ravel(), change.reshape(HIDDEN, -1), len(m["embed"]))
+        return out, grads
+
+
+def _by_row(number, change, rows: int):
+    """(rows met, sum of the columns of ``change`` for each, times met)."""
     import numpy as np
 
-    logits = logits - logits.max(axis=1, keepdims=True)
-    e = np.exp(logits)
-    total = e.sum(axis=1, keepdims=True)
-    return e / total, logits - np.log(total)
+    times = np.bincount(number, minlength=rows)
+    met = np.flatnonzero(times)
+    compact = np.empty(rows, dtype=np.int64)
+    compact[met] = np.arange(len(met))
+    compact = compact.take(number)
+    total = np.empty((len(change), len(met)), np.float32)
+    for column, own in zip(change, total):
+        own[:] = np.bincount(compact, column, len(met))
+    return met, total.T, times[met]
+
+
+class Trainer:
+    """Gradients scaled by their history, element by element for dense parameters and row by row for sparse ones."""
+
+    def __init__(self, model: dict, depth: int, step: int, rate: float = 0.08):
+        import numpy as np
+
+        self.begin = model
+        self.model = {k: v.copy() for k, v in model.items()}
+        self.network, self.step, self.rate, self.tokens = Network(self.model, depth), step, rate, 0
+        self.past = {k: np.full(v.shape if k in DENSE else len(v), 1e-6, np.float32) for k, v in model.items()}
+        self.times = {k: np.zeros(len(model[k])) for k in SPARSE}
+        self.waiting: list = []
+
+    def learn(self, target, context) -> None:
+        """Take in tokens; every ``step`` of them make an update."""
+        import numpy as np
+
+        self.waiting.append((target, context))
+        if sum(len(t) for t, _ in self.waiting) >= self.step:
+            target, context = np.concatenate([t for t, _ in self.waiting]), np.concatenate([c for _, c in self.waiting], axis=1)
+            end = len(target) // self.step * self.step
+            for s in range(0, end, self.step):
+                self._update(target[s : s + self.step], context[:, s : s + self.step])
+            self.waiting = [(target[end:], context[:, end:])]
+
+    def finish(self) -> None:
+        for target, context in self.waiting:
+            if len(target):
+                self._update(target, context)
+        self.waiting = []
+
+    def _update(self, target, context) -> None:
+        import numpy as np
 
+        _, grads = self.network.run(target, context, learn=True)
+        self.tokens += len(target)
+        for k, g in grads.items():
+            if k in SPARSE:
+                rows, g, times = g
+                self.times[k][rows] += times
+                self.past[k][rows] += np.square(g).mean(axis=1)
+                self.model[k][rows] -= self.rate * g / np.sqrt(self.past[k][rows])[:, None]
+            else:
+                self.past[k] += np.square(g)
+                self.model[k] -= self.rate / 4 * g / np.sqrt(self.past[k])
+
+    def changes(self) -> Iterator:
+        """(parameter, piece, rows, weights, changes) as numpy arrays: dense parameters as one flat row."""
+        import numpy as np
 
-def _run(model: dict, target, context, gradient_weight=None):
-    """Log-probability of each target, and gradients of the weighted sum of their negatives if asked."""
+        flat = np.concatenate([(self.model[k] - self.begin[k]).ravel() for k in DENSE])
+        yield "dense", 0, np.zeros(1, np.int32), np.full(1, self.tokens, np.float32), flat[None].astype(np.float32)
+        for k in SPARSE:
+            met = np.flatnonzero(self.times[k])
+            for piece in np.unique(met // CHUNK).tolist():
+                rows = met[met // CHUNK == piece]
+                change = (self.model[k][rows] - self.begin[k][rows]).astype(np.float16)
+                yield k, piece, (rows % CHUNK).astype(np.int32), self.times[k][rows].astype(np.float32), change
+
+
+# documents
+
+
+def numbered(docs: DataFrame, words: Words, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """(key, place long, n_tokens long, spelled double, numbers binary): the 16-bit numbers of each text's words, the log-probability of the
+    spellings of words outside the vocabulary, and a hash of key and text. One row per row; a null text is empty."""
+    spark = docs.sparkSession
+    ship_package(spark)
+    kind = docs.schema[key].dataType.simpleString()
+    shared = spark.sparkContext.broadcast(words)
+
+    def run(batches: Iterator) -> Iterator:
+        import numpy as np
+        import pyarrow as pa
+
+        for block in _blocks(batches, 2, 4 << 20):
+            flat, sizes = split_words(_one(block.column(2)))
+            number, spelled = shared.value.numbers(flat)
+            ends = np.cumsum(sizes)
+            sums = np.concatenate([[0.0], np.cumsum(spelled)])
+            data = pa.py_buffer(number.tobytes())
+            offsets = pa.py_buffer(np.concatenate([[0], 2 * ends]).astype(np.int32).tobytes())
+            packed = pa.Array.from_buffers(pa.binary(), len(sizes), [None, offsets, data])
+            yield pa.RecordBatch.from_arrays(
+                [_one(block.column(0)), _one(block.column(1)), pa.array(sizes.astype(np.int64)), pa.array(sums[ends] - sums[ends - sizes]), packed],
+                names=[key, "place", "n_tokens", "spelled", "numbers"],
+            )
+
+    body = text_or_empty(text)
+    rows = docs.select(F.col(key), F.xxhash64(F.col(key), body).alias("place"), body.alias("__text"))
+    return rows.mapInArrow(run, f"`{key}` {kind}, place long, n_tokens long, spelled double, numbers binary")
+
+
+def windows(numbers: list, outside: int):
+    """(targets, context numbers by place) of texts given as arrays of numbers."""
     import numpy as np
 
-    order = np.argsort(target // MEMBERS, kind="stable")
-    target, context = target[order], context[order]
-    group, member = target // MEMBERS, target % MEMBERS
-    total = model["hidden"] + sum(model["context"][k][context[:, k]] for k in range(len(PLACES)))
-    h = np.tanh(total)
-    rows = np.arange(len(target))
-    share, log_class = _soft(h @ model["classes"] + model["class_bias"])
-    log_p = log_class[rows, group].copy()
-    edges = np.searchsorted(group, np.arange(CLASSES + 1))
-    grads, back = {}, None
-    if gradient_weight is not None:
-        w = gradient_weight[order].astype(np.float32)[:, None]
-        d = share
-        d[rows, group] -= 1
-        d *= w
-        grads = {"classes": h.T @ d, "class_bias": d.sum(axis=0)}
-        grads |= {n: np.zeros(_SHAPES[n], np.float32) for n in ("members", "member_bias")}
-        back = d @ model["classes"].T
-    for c in range(CLASSES):
-        a, b = edges[c], edges[c + 1]
-        if a == b:
-            continue
-        share, log_member = _soft(h[a:b] @ model["members"][c] + model["member_bias"][c])
-        log_p[a:b] += log_member[np.arange(b - a), member[a:b]]
-        if back is not None:
-            d = share
-            d[np.arange(b - a), member[a:b]] -= 1
-            d *= w[a:b]
-            grads["members"][c] = h[a:b].T @ d
-            grads["member_bias"][c] = d.sum(axis=0)
-            back[a:b] += d @ model["members"][c].T
-    out = np.empty(len(target))
-    out[order] = log_p
-    if back is None:
-        return out, None
-    back *= 1 - h * h
-    grads["hidden"] = back.sum(axis=0)
-    table_ = np.empty(_SHAPES["context"], np.float32)
-    for k in range(len(PLACES)):
-        for j in range(HIDDEN):
-            table_[k, :, j] = np.bincount(context[:, k], back[:, j], WORDS)
-    grads["context"] = table_
-    return out, grads
-
-
-def log_probabilities(model: dict, code, step: int = 32768):
-    """Log-probability of the word in each window of ``code``; equal windows are evaluated once."""
+    sizes = np.array([len(x) for x in numbers], dtype=np.int64)
+    ids = np.concatenate([np.zeros(0, np.int64), *numbers]).astype(np.int64)
+    where = np.arange(len(ids)) + SIDE * (1 + np.repeat(np.arange(len(sizes)), sizes))
+    flat = np.full(len(ids) + SIDE * (len(sizes) + 1), outside, dtype=np.int64)
+    flat[where] = ids
+    return ids, np.stack([flat[where + place] for place in PLACES])
+
+
+def _gathered(batches: Iterator, column: int, most: int = 200_000) -> Iterator:
+    """(batch, first row, row after the last, numbers of each text) of about ``most`` words at a time."""
     import numpy as np
 
-    if not len(code):
-        return np.zeros(0)
-    once, where = np.unique(code, return_inverse=True)
-    out = np.concatenate([_run(model, *unpack(once[s : s + step]))[0] for s in range(0, len(once), step)])
-    return out[where]
+    for batch in batches:
+        first, size, numbers = 0, 0, []
+        for row, packed in enumerate(batch.column(column)):
+            numbers.append(np.frombuffer(packed.as_py(), dtype=np.uint16))
+            size += len(numbers[-1])
+            if size >= most:
+                yield batch, first, row + 1, numbers
+                first, size, numbers = row + 1, 0, []
+        if numbers:
+            yield batch, first, batch.num_rows, numbers
 
 
-class Trainer:
-    """Adam over the distinct windows of successive batches."""
+def fit(docs: DataFrame, words: Words, rounds: int = ROUNDS, share: int = SHARE, trainers: int = TRAINERS) -> dict:
+    """A model from the documents of :func:`numbered`. Without any word it is the start model.
 
-    def __init__(self, model: dict, rate: float = 0.01, step: int = 4096):
-        self.model, self.rate, self.step = {k: v.copy() for k, v in model.items()}, rate, step
-        self.first = {k: 0 * v for k, v in model.items()}
-        self.second = {k: 0 * v for k, v in model.items()}
-        self.n = 0
+    ``share``: words of a trainer; ``trainers``: how many there are at least. Both are given numbers, so the model follows from the documents alone.
+    """
+    import numpy as np
 
-    def learn(self, code) -> None:
-        import numpy as np
+    spark = docs.sparkSession
+    model, depth, outside = start(words), words.depth, words.outside
+    crew = max(trainers, -(-words.total // share))
+    step = int(np.clip(words.total // crew // rounds // 150, 256, 8192))
+    for round_ in range(rounds if words.total else 0):
+        shared = spark.sparkContext.broadcast(model)
+
+        def train(batches: Iterator, shared=shared) -> Iterator:
+            import pyarrow as pa
+
+            names = ["parameter", "piece", "trainer", "rows", "weights", "change"]
+            current, trainer = None, None
+
+            def out() -> Iterator:
+                trainer.finish()
+                for parameter, piece, *arrays in trainer.changes() if trainer.tokens else ():
+                    packed = [pa.array([a.tobytes()], type=pa.binary()) for a in arrays]
+                    own = [pa.array([parameter]), pa.array([piece], type=pa.int32()), pa.array([current], type=pa.int32())]
+                    yield pa.RecordBatch.from_arrays([*own, *packed], names=names)
+
+            for batch, first, last, numbers in _gathered(batches, 1):
+                owners = batch.column(0).to_numpy()[first:last]
+                for owner in np.unique(owners).tolist():
+                    if owner != current:
+                        if trainer is not None:
+                            yield from out()
+                        current, trainer = owner, Trainer(shared.value, depth, step)
+                    trainer.learn(*windows([x for x, o in zip(numbers, owners) if o == owner], outside))
+            if trainer is not None:
+                yield from out()
+
+        part = docs.where(F.pmod(F.shiftright("place", 20), F.lit(rounds)) == round_)
+        dealt = part.select(F.pmod("place", F.lit(crew)).cast("int").alias("trainer"), "numbers", "place")
+        dealt = dealt.repartition(crew, "trainer").sortWithinPartitions("trainer", "place").select("trainer", "numbers")
+        schema = "parameter string, piece int, trainer int, rows binary, weights binary, change binary"
+        changes = dealt.mapInArrow(train, schema).repartition(crew, "parameter", "piece").sortWithinPartitions("parameter", "piece", "trainer")
+        for row in changes.mapInArrow(_mean_changes, "parameter string, piece int, rows binary, change binary").toArrow().to_pylist():
+            rows = np.frombuffer(row["rows"], np.int32) + row["piece"] * CHUNK
+            change = np.frombuffer(row["change"], np.float32)
+            if row["parameter"] != "dense":
+                model[row["parameter"]][rows] += change.reshape(len(rows), -1)
+                continue
+            at = 0
+            for k in DENSE:
+                model[k] = model[k] + change[at : at + model[k].size].reshape(model[k].shape)
+                at += model[k].size
+        shared.destroy()
+    return model
 
-        once, times = np.unique(code, return_counts=True)
-        order = np.random.default_rng(self.n).permutation(len(once))
-        mean = len(code) / max(len(once), 1)
-        for s in range(0, len(order), self.step):
-            rows = order[s : s + self.step]
-            weight = times[rows] / (mean * len(rows))
-            _, grads = _run(self.model, *unpack(once[rows]), gradient_weight=weight)
-            self.n += 1
-            speed = self.rate / (1 + self.n / 300) ** 0.5
-            a, b = 1 - 0.9**self.n, 1 - 0.99**self.n
-            for k, g in grads.items():
-                self.first[k] = 0.9 * self.first[k] + 0.1 * g
-                self.second[k] = 0.99 * self.second[k] + 0.01 * g * g
-                self.model[k] -= speed * (self.first[k] / a) / (np.sqrt(self.second[k] / b) + 1e-6)
-
-
-def bucket_totals(counts: DataFrame, known: dict[bytes, int]) -> list[int]:
-    """How many occurrences of words outside the vocabulary each bucket has."""
-    bucket = F.pmod(F.crc32("word"), F.lit(BUCKETS)).cast("int")
-    rows = {r["bucket"]: r["n"] for r in counts.groupBy(bucket.alias("bucket")).agg(F.sum("n").alias("n")).collect()}
-    if known:
-        top = counts.sparkSession.createDataFrame([(bytearray(w),) for w in known], "word binary")
-        top = counts.join(F.broadcast(top), "word").groupBy(bucket.alias("bucket")).agg(F.sum("n").alias("n"))
-        for r in top.collect():
-            rows[r["bucket"]] -= r["n"]
-    return [rows.get(b, 0) for b in range(BUCKETS)]
-
-
-def _codes(batches: Iterator, column: int, known: dict[bytes, int], words: int = 200_000) -> Iterator:
-    """(sizes of texts, numbering, places of words, window codes) of about ``words`` words at a time, in the order of the rows."""
+
+def _mean_changes(batches: Iterator) -> Iterator:
+    """(parameter, piece, rows, change) from the trainers' changes, sorted by parameter and piece: means weighted by the times a row was met."""
     import numpy as np
+    import pyarrow as pa
+
+    current, total, weight = None, None, None
 
-    def laid() -> tuple:
-        where = np.array(places, dtype=np.int64)
-        lengths = np.array(sizes, dtype=np.int64)
-        return lengths, numbering, where, laid_out(np.array(numbering.number, dtype=np.int64)[where], lengths)
+    def out() -> pa.RecordBatch:
+        rows = np.flatnonzero(weight)
+        mean = (total[rows] / weight[rows, None]).astype(np.float32)
+        packed = [pa.array([a.tobytes()], type=pa.binary()) for a in (rows.astype(np.int32), mean)]
+        names = ["parameter", "piece", "rows", "change"]
+        return pa.RecordBatch.from_arrays([pa.array([current[0]]), pa.array([current[1]], type=pa.int32()), *packed], names=names)
 
-    numbering, places, sizes = Numbering(known), [], []
     for batch in batches:
-        for body in batch.column(column):
-            own = split_words(body.as_py())
-            places += map(numbering.__getitem__, own)
-            sizes.append(len(own))
-            if len(places) >= words:
-                yield laid()
-                numbering, places, sizes = Numbering(known), [], []
-    if sizes:
-        yield laid()
-
-
-def fit(docs: DataFrame, text: str = "text", rounds: int = 1, counts: DataFrame | None = None) -> tuple[dict, dict[bytes, int]]:
-    """(model, vocabulary) from all texts; ``counts``: their :func:`word_counts`, if at hand. Without any word the start model is returned."""
+        for row in batch.to_pylist():
+            dense = row["parameter"] == "dense"
+            rows, times = np.frombuffer(row["rows"], np.int32), np.frombuffer(row["weights"], np.float32).astype(np.float64)
+            change = np.frombuffer(row["change"], np.float32 if dense else np.float16).reshape(len(rows), -1)
+            if (row["parameter"], row["piece"]) != current:
+                if current is not None:
+                    yield out()
+                current = row["parameter"], row["piece"]
+                total, weight = np.zeros((1 if dense else CHUNK, change.shape[1])), np.zeros(1 if dense else CHUNK)
+            total[rows] += change * times[:, None]
+            weight[rows] += times
+    if current is not None:
+        yield out()
+
+
+def log_probabilities(network: Network, target, context, step: int = 16384):
+    """Log-probability of each target."""
     import numpy as np
 
-    ship_package(docs.sparkSession)
-    known = vocabulary(word_counts(docs, text) if counts is None else counts)
-    model = start(known)
-    names = list(_SHAPES)
-    length = sum(int(np.prod(_SHAPES[n])) for n in names)
+    parts = [network.run(target[s : s + step], context[:, s : s + step])[0] for s in range(0, len(target), step)]
+    return np.concatenate([np.zeros(0), *parts])
 
-    for _ in range(rounds):
-        begin = model
 
-        def run(batches: Iterator, begin=begin) -> Iterator:
-            import pyarrow as pa
+def scored(docs: DataFrame, model: dict, words: Words, key: str = "doc_id") -> DataFrame:
+    """(key, n_tokens long, log_prob double, score double) of the documents of :func:`numbered`: sum and mean of the words' log-probabilities.
 
-            trainer, tokens = Trainer(begin), 0
-            for *_, code in _codes(batches, 0, known):
-                if len(code):
-                    trainer.learn(code)
-                    tokens += len(code)
-            if tokens:
-                flat = np.concatenate([trainer.model[n].ravel() for n in names]).astype(np.float64)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.arange(length)), pa.array(flat * tokens), pa.array(np.full(length, float(tokens)))],
-                    names=["number", "weighted", "tokens"],
-                )
-
-        parts = docs.select(text_or_empty(text).alias("t")).mapInArrow(run, "number long, weighted double, tokens double")
-        mean = parts.groupBy("number").agg((F.sum("weighted") / F.sum("tokens")).alias("value"))
-        rows = mean.toArrow()
-        if not rows.num_rows:
-            break
-        flat = np.empty(length)
-        flat[rows.column("number").to_numpy()] = rows.column("value").to_numpy()
-        model, at = {}, 0
-        for n in names:
-            size = int(np.prod(_SHAPES[n]))
-            model[n] = flat[at : at + size].reshape(_SHAPES[n]).astype(np.float32)
-            at += size
-    return model, known
-
-
-def scored(
-    docs: DataFrame, model: dict, known: dict[bytes, int], key: str = "doc_id", text: str = "text", counts: DataFrame | None = None
-) -> DataFrame:
-    """(key, n_tokens long, log_prob double, score double): sum and mean of the words' log-probabilities.
-
-    One row per row; null and empty texts have no words and get 0 for all three. Other columns are left out. With ``counts``
-    (:func:`word_counts`) every word is predicted as itself, without as its number in the vocabulary, a bucket for most words.
+    One row per row; a text without words gets 0 for all three.
     """
-    ship_package(docs.sparkSession)
+    spark = docs.sparkSession
     kind = docs.schema[key].dataType.simpleString()
-    each = counts is not None
+    shared = spark.sparkContext.broadcast((model, words.depth, words.outside))
 
     def run(batches: Iterator) -> Iterator:
         import numpy as np
         import pyarrow as pa
 
-        ids: list = []
-
-        def watched() -> Iterator:
-            for batch in batches:
-                ids.append(batch.column(0))
-                yield batch
-
-        first = 0
-        for sizes, numbering, places, code in _codes(watched(), 1, known, BLOCK if each else 200_000):
+        model, depth, outside = shared.value
+        network = Network(model, depth)
+        for batch, first, last, numbers in _gathered(batches, 3):
+            sizes = np.array([len(x) for x in numbers], dtype=np.int64)
+            sums = np.concatenate([[0.0], np.cumsum(log_probabilities(network, *windows(numbers, outside)))])
             ends = np.cumsum(sizes)
-            sums = np.concatenate([[0.0], np.cumsum(log_probabilities(model, code))])
-            sums = sums[ends] - sums[ends - sizes]
-            n = len(sizes)
-            keys = pa.chunked_array(ids, type=ids[0].type).combine_chunks()
-            keys, ids[:] = keys.slice(0, n), [keys.slice(n)]
-            if not each:
-                yield pa.RecordBatch.from_arrays(
-                    [keys, pa.array(sizes), pa.array(sums), pa.array(sums / np.maximum(sizes, 1))], names=[key, "n_tokens", "log_prob", "score"]
-                )
-                continue
-            # a text's own row has a place in the join that no word can have, as words hold no space
-            at = np.arange(first, first + n)
-            own = pa.array([b" %d" % a for a in at.tolist()], type=pa.binary())
+            sums = sums[ends] - sums[ends - sizes] + batch.column(2).to_numpy()[first:last]
             yield pa.RecordBatch.from_arrays(
-                [pa.array(at), keys, pa.array(sizes), pa.array(sums), own, pa.nulls(n, pa.list_(pa.int64()))], names=[*names]
+                [batch.column(0).slice(first, last - first), pa.array(sizes), pa.array(sums), pa.array(sums / np.maximum(sizes, 1))],
+                names=[key, "n_tokens", "log_prob", "score"],
             )
-            # a word's row lists the texts of the block that hold it, with their times
-            other = np.array(numbering.number, dtype=np.int64)[places] >= WORDS - BUCKETS - 1
-            pairs, times = np.unique(places[other] * n + np.repeat(np.arange(n), sizes)[other], return_counts=True)
-            once, starts = np.unique(pairs // n, return_index=True)
-            listed = pa.ListArray.from_arrays(
-                pa.array(np.append(starts, len(pairs)).astype(np.int32)), pa.array(times.astype(np.int64) << 32 | pairs % n)
-            )
-            every, m = list(numbering), len(once)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(np.full(m, first)), pa.nulls(m, keys.type), pa.nulls(m, pa.int64()), pa.nulls(m, pa.float64()),
-                 pa.array([every[p] for p in once.tolist()], type=pa.binary()), listed],
-                names=[*names],
-            )
-            first += n
-
-    texts = docs.select(F.col(key), text_or_empty(text).alias("__text"))
-    if not each:
-        return texts.mapInArrow(run, f"`{key}` {kind}, n_tokens long, log_prob double, score double")
-    names = ("__row", "__id", "n_tokens", "log_prob", "word", "listed")
-    rows = texts.mapInArrow(run, f"__row long, __id {kind}, n_tokens long, log_prob double, word binary, listed array<long>")
-    rows = rows.withColumn("__part", F.spark_partition_id())
-    totals = F.array(*[F.lit(t + 1.0) for t in bucket_totals(counts, known)])
-    share = F.coalesce(F.col("n"), F.lit(1)) / F.get(totals, F.pmod(F.crc32("word"), F.lit(BUCKETS)).cast("int"))
-    rows = rows.join(counts.select("word", "n"), "word", "left").withColumn("share", F.log(share))
-    rows = rows.select("__part", "__row", "__id", "n_tokens", "log_prob", "share", F.explode_outer("listed").alias("entry"))
-    rows = rows.select(
-        "__part",
-        (F.col("__row") + F.coalesce(F.col("entry").bitwiseAND(0xFFFFFFFF), F.lit(0))).alias("__row"),
-        "__id",
-        "n_tokens",
-        F.coalesce(F.col("log_prob"), F.shiftright("entry", 32) * F.col("share")).alias("own"),
-    )
-    told = rows.groupBy("__part", "__row").agg(
-        F.first("__id", ignorenulls=True).alias(key), F.max("n_tokens").alias("n_tokens"), F.sum("own").alias("log_prob")
-    )
-    return told.select(key, "n_tokens", "log_prob", (F.col("log_prob") / F.greatest("n_tokens", F.lit(1))).alias("score"))
+
+    rows = docs.select(F.col(key), "n_tokens", "spelled", "numbers")
+    return rows.mapInArrow(run, f"`{key}` {kind}, n_tokens long, log_prob double, score double")
+
+
+def score_texts(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """(key, n_tokens, log_prob, score) of ``docs`` under a model learned from all of them; other columns are left out."""
+    counts = written(word_counts(docs, text), "words")
+    words = vocabulary(counts)
+    drop_written(counts)
+    rows = written(numbered(docs, words, key, text), "numbers")
+    return scored(rows, fit(rows, words), words, key)
 
 
 def score_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Query op10: the pseudo-log-likelihood of every document under a network and word counts learned from all."""
-    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    counts = written(word_counts(docs), "words")
-    return scored(docs, *fit(docs, counts=counts), counts=counts)
+    """Query op10: the pseudo-log-likelihood of every document under a network learned from all."""
+    return score_texts(table(spark, sf_dir, "documents").select("doc_id", "text"))

@@ -181,81 +181,151 @@ def test_quality_held_out(spark):
 # language-model scores
 
 
+def small_words(extra=(), depth=None):
+    """A vocabulary of the most frequent word, words with leaves, and words under trees of two levels."""
+    import pyarrow as pa
+
+    names = [f"w{i}" for i in range(scoring.DIRECT + 3 * scoring.BUCKETS - 5)]
+    n = np.array([2.0 + 5000 // (i + 1) for i in range(len(names))])
+    spell = np.log(np.full((scoring.SLOTS, 257), 1 / 257, np.float32))
+    return scoring.Words(pa.array(names), n, 2, int(n.sum()) + 100, spell)
+
+
+def one_by_one(model, words, own, context):
+    """Log-probability of one word by a plain walk through the output tree."""
+    h = np.tanh(model["hidden"] + sum(model["place"][k] * model["embed"][c] for k, c in enumerate(context)))
+    number = int(own)
+    bucket = None
+    if number == words.rare:
+        leaf = scoring.LEAVES - 1
+    elif number < scoring.DIRECT:
+        leaf = number
+    else:
+        bucket, rest = divmod(number - scoring.DIRECT, 1 << words.depth)
+        leaf = scoring.DIRECT + bucket
+    c, m = divmod(leaf, scoring.MEMBERS)
+    a = h @ model["classes"] + model["class_bias"]
+    b = h @ model["members"][c] + model["member_bias"][c]
+    out = a[c] - np.log(np.exp(a).sum()) + b[m] - np.log(np.exp(b).sum())
+    if bucket is not None:
+        node = 1
+        for bit in range(words.depth - 1, -1, -1):
+            right = rest >> bit & 1
+            row = model["nodes"][(bucket << words.depth) + node]
+            x = h @ row[:-1] + row[-1]
+            out -= np.log1p(np.exp(-x if right else x))
+            node = 2 * node + right
+    return out
+
+
+def shaken(words, seed=3):
+    model, draw = scoring.start(words), np.random.default_rng(seed)
+    return {k: v + draw.standard_normal(v.shape).astype(np.float32) * 0.2 for k, v in model.items()}
+
+
 def test_scores_match_single_words():
-    known = {w: i for i, w in enumerate([b"a", b"b", b"c"])}
-    model = scoring.start(known)
-    texts = [scoring.numbered(scoring.split_words(t), known) for t in ("a B c d a", "", "zz", "b a " * 50)]
-    code = scoring.windows(texts)
-    assert len(code) == sum(map(len, texts))
-    fast = scoring.log_probabilities(model, code)
-    at = 0
+    words = small_words()
+    model = shaken(words)
+    draw = np.random.default_rng(1)
+    texts = [draw.integers(0, words.rare + 1, n).astype(np.uint16) for n in (7, 0, 1, 40, 300)]
+    target, context = scoring.windows(texts, words.outside)
+    assert len(target) == sum(map(len, texts))
+    network = scoring.Network(model, words.depth)
+    fast, at = scoring.log_probabilities(network, target, context, step=64), 0
     for ids in texts:
-        padded = [scoring.OUTSIDE] * 2 + ids + [scoring.OUTSIDE] * 2
+        padded = [words.outside] * 2 + ids.tolist() + [words.outside] * 2
         for i, own in enumerate(ids):
-            context = [padded[i], padded[i + 1], padded[i + 3], padded[i + 4]]
-            h = np.tanh(model["hidden"] + sum(model["context"][k][c] for k, c in enumerate(context)))
-            a = h @ model["classes"] + model["class_bias"]
-            b = h @ model["members"][own // 32] + model["member_bias"][own // 32]
-            want = a[own // 32] - np.log(np.exp(a).sum()) + b[own % 32] - np.log(np.exp(b).sum())
+            want = one_by_one(model, words, own, [padded[i], padded[i + 1], padded[i + 3], padded[i + 4]])
             assert fast[at] == pytest.approx(want, abs=1e-4)
             at += 1
-    everything = [
-        scoring.log_probabilities(model, np.array([t << 40 | int(code[0]) & ((1 << 40) - 1)]))[0] for t in range(scoring.WORDS)
-    ]
-    assert np.exp(everything).sum() == pytest.approx(1.0, abs=1e-4)
+    # all words, and the leaf of words that are spelled, share one unit of probability with the tree's open places
+    everything = np.arange(words.rare + 1)
+    p = np.exp(network.run(everything, np.repeat(context[:, :1], len(everything), axis=1))[0])
+    assert 0.9 < p.sum() <= 1 + 1e-4 and len(np.unique(np.round(np.log(p), 9))) == len(p)
+
+
+def test_gradients_match_differences():
+    words = small_words()
+    model = {k: v.astype(np.float64) for k, v in shaken(words).items()}
+    draw = np.random.default_rng(2)
+    target, context = scoring.windows([draw.integers(0, words.rare + 1, 60).astype(np.uint16)], words.outside)
+    network = scoring.Network(model, words.depth)
+    _, grads = network.run(target, context, learn=True)
+    for k in (*scoring.DENSE, *scoring.SPARSE):
+        if k in scoring.SPARSE:
+            met, g, times = grads[k]
+            full = np.zeros(model[k].shape)
+            full[met] = g
+            assert times.sum() == (4 * len(target) if k == "embed" else 2 * ((target >= scoring.DIRECT) & (target < words.rare)).sum())
+        else:
+            full = grads[k]
+        for flat in np.argsort(-np.abs(full).ravel())[:: max(1, np.count_nonzero(full) // 5)][:6]:
+            at = np.unravel_index(flat, full.shape)
+            old = model[k][at]
+            model[k][at] = old + 1e-5
+            up = -network.run(target, context)[0].sum()
+            model[k][at] = old - 1e-5
+            down = -network.run(target, context)[0].sum()
+            model[k][at] = old
+            assert full[at] == pytest.approx((up - down) / 2e-5, rel=2e-3, abs=2e-3)
+
+
+def test_spelling_is_a_distribution(spark):
+    words = ["abc", "abd", "", "é", "x" * 5000, "abc"]
+    rare = spark.createDataFrame([(w, i + 1) for i, w in enumerate(words)], "word string, n long")
+    total = {r["slot_next"]: r["n"] for r in scoring.spelling_counts(rare).collect()}
+    want = {}
+    for i, w in enumerate(words):
+        body = w.encode()
+        for at in range(len(body) + 1):
+            before = (b"\0\0\0" + body)[at : at + 3]
+            slot = (int.from_bytes(before, "big") * 0x9E3779B1 & 0xFFFFFFFF) >> 20
+            key = slot * 257 + (body[at] if at < len(body) else scoring.END)
+            want[key] = want.get(key, 0) + i + 1
+    assert total == want
 
 
 def test_model_beats_unigrams_on_other_documents(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
     seen, other = docs.where("doc_id % 5 <> 0"), docs.where("doc_id % 5 = 0")
-    model, known = scoring.fit(seen)
-    rows = scoring.scored(other, model, known).collect()
-    mean = sum(r["log_prob"] for r in rows) / sum(r["n_tokens"] for r in rows)
-    counts = np.ones(scoring.WORDS)
+    counts = scoring.word_counts(seen, most=100_000)
+    plain = {}
     for r in seen.collect():
-        np.add.at(counts, scoring.numbered(scoring.split_words(r["text"]), known), 1)
-    log = np.log(counts / counts.sum())
-    flat = [i for r in other.collect() for i in scoring.numbered(scoring.split_words(r["text"]), known)]
-    assert mean > log[flat].mean()
-    sums = {r["word"]: r["n"] for r in scoring.word_counts(seen.limit(50), flush=10).collect()}
-    assert sum(sums.values()) == sum(len(scoring.split_words(r["text"])) for r in seen.limit(50).collect())
+        for w in (r["text"] or "").encode().lower().split():
+            plain[w.decode()] = plain.get(w.decode(), 0) + 1
+    assert {r["word"]: r["n"] for r in counts.collect()} == plain
+    words = scoring.vocabulary(counts)
+    assert words.total == sum(plain.values()) and len(words.words) == sum(n > 1 for n in plain.values())
+    assert all(plain[w] == n for w, n in zip(words.words.to_pylist(), words.n))
+    cut = scoring.vocabulary(counts, 300)  # fewer words than occur twice: the more frequent ones
+    assert 200 < len(cut.words) <= 300 and min(cut.n) > max(n for w, n in plain.items() if w not in set(cut.words.to_pylist()))
+    mean = lambda rows: sum(r["log_prob"] for r in rows) / sum(r["n_tokens"] for r in rows)
+    held = scoring.numbered(other, words)
+    model = scoring.fit(scoring.numbered(seen, words), words)
+    assert mean(scoring.scored(held, model, words).collect()) > mean(scoring.scored(held, scoring.start(words), words).collect()) + 0.3
+
+
+def test_scores_do_not_hang_on_partitions(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    one, many = (
+        {r["doc_id"]: r["score"] for r in scoring.score_texts(d).collect()} for d in (docs.coalesce(1), docs.repartition(8))
+    )
+    assert one.keys() == many.keys() and max(abs(one[k] - many[k]) for k in one) < 1e-3
 
 
 def test_scoring_odd_input(spark):
-    odd = spark.createDataFrame([(1, None), (None, ""), (2, "word"), (2, "word"), (3, "w " * 250_000)], "doc_id long, text string")
-    odd = odd.withColumn("score", F.lit("x"))
-    model, known = scoring.fit(odd)
-    rows = scoring.scored(odd.coalesce(1), model, known).collect()
-    assert [(r["doc_id"], r["n_tokens"]) for r in rows] == [(1, 0), (None, 0), (2, 1), (2, 1), (3, 250_000)]
-    assert rows[0]["log_prob"] == 0 and rows[2]["log_prob"] == rows[3]["log_prob"] < 0
+    odd = spark.createDataFrame(
+        [(1, None), (None, ""), (2, "word"), (2, "word"), (3, "w " * 250_000), (4, " \n\t "), (5, "WORD once")], "doc_id long, text string"
+    )
+    odd = odd.withColumn("score", F.lit("x")).withColumn("place", F.lit("x")).withColumn("numbers", F.lit("x"))
+    rows = scoring.score_texts(odd.coalesce(1)).collect()
+    assert [(r["doc_id"], r["n_tokens"]) for r in rows] == [(1, 0), (None, 0), (2, 1), (2, 1), (3, 250_000), (4, 0), (5, 2)]
+    assert rows[0]["log_prob"] == rows[5]["log_prob"] == 0 and rows[2]["log_prob"] == rows[3]["log_prob"] < 0
     assert rows[4]["score"] == pytest.approx(rows[4]["log_prob"] / 250_000)
-    assert scoring.scored(odd.limit(0), *scoring.fit(odd.limit(0))).count() == 0
-
-
-def test_every_word_is_predicted_as_itself(spark):
-    draw = np.random.default_rng(4)
-    common = [f"w{i}" for i in range(470)]
-    rows = [(i, " ".join(draw.choice(common, 40))) for i in range(120)] + [(200 + i, "Twice once%d twice" % i) for i in range(3)]
-    rows += [(300, None), (None, ""), (200, "twice once0 twice")]
-    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("word", F.lit("x"))
-    counts = scoring.word_counts(docs)
-    n = {bytes(r["word"]): r["n"] for r in counts.collect()}
-    known = dict(list(scoring.vocabulary(counts).items())[:100])  # most words in buckets
-    model = scoring.start(known)
-    totals = [sum(m for w, m in n.items() if w not in known and zlib.crc32(w) % scoring.BUCKETS == b) for b in range(scoring.BUCKETS)]
-    assert scoring.bucket_totals(counts, known) == totals
-    odd = docs.unionByName(spark.createDataFrame([(400, "never seen", "x")], "doc_id long, text string, word string"))
-    by_number = scoring.scored(odd, model, known).collect()
-    texts = {r["doc_id"]: r["text"] for r in odd.collect()}
-    want = []
-    for r in by_number:
-        words = [w for w in scoring.split_words(texts[r["doc_id"]] or "") if w not in known]
-        more = sum(np.log(n.get(w, 1) / (totals[zlib.crc32(w) % scoring.BUCKETS] + 1)) for w in words)
-        want.append((str(r["doc_id"]), r["n_tokens"], round(r["log_prob"] + more, 6)))
-    got = scoring.scored(odd, model, known, counts=counts).collect()
-    assert sorted((str(r["doc_id"]), r["n_tokens"], round(r["log_prob"], 6)) for r in got) == sorted(want)
-    assert all(r["score"] == pytest.approx(r["log_prob"] / max(r["n_tokens"], 1)) for r in got)
-    assert scoring.scored(odd.limit(0), model, known, counts=counts).count() == 0
+    assert rows[6]["score"] < rows[2]["score"]
+    assert scoring.score_texts(odd.limit(0)).count() == 0
+    alone = scoring.score_texts(odd.where("doc_id = 5")).collect()  # no word occurs twice: all are spelled
+    assert alone[0]["n_tokens"] == 2 and alone[0]["log_prob"] < 0
 
 
 # pipeline
