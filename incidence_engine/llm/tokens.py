@@ -14,15 +14,26 @@ def vocabulary(name: str = "byte_bpe_50k.tiktoken") -> str:
     return _tokenizer_assets.path(name)
 
 
+def _special_strings(path: str) -> list[str]:
+    """Strings of the added tokens of a ``.json`` vocabulary."""
+    import json
+
+    with open(path, encoding="utf-8") as lines:
+        return [token["content"] for token in json.load(lines).get("added_tokens", [])]
+
+
 @lru_cache(maxsize=4)
-def encoder(path: str):
+def encoder(path: str, specials_as_text: bool = False):
     """A function from text to a list of ids, loaded once in each Python worker.
 
-    ``.json``: the tokenizers library. ``.tiktoken``: the tiktoken library over the same vocabulary
-    as ranks, which gives the same ids about four times as fast. Strings of special tokens in a
-    text are ordinary text.
+    ``.json``: the tokenizers library, called with ``add_special_tokens=False``: where a text holds the string of a special token it gets
+    that token's id, unless ``specials_as_text``. ``.tiktoken``: the tiktoken library over the same vocabulary as ranks,
+    which gives the same ids about four times as fast; a text that holds a special string of the ``.json`` file beside it goes
+    through the tokenizers library. Without such a file there are no special strings.
     """
     if path.endswith(".tiktoken"):
+        import os
+
         from incidence_engine import _tokenizer_assets
         import tiktoken
 
@@ -31,12 +42,22 @@ def encoder(path: str):
         own = tiktoken.Encoding(
             "own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}
         )
-        return own.encode_ordinary
+        beside = path.removesuffix(".tiktoken") + ".json"
+        if specials_as_text or not os.path.exists(beside):
+            return own.encode_ordinary
+        specials, plain = _special_strings(beside), own.encode_ordinary
+
+        def encode(text: str) -> list[int]:
+            if any(s in text for s in specials):
+                return encoder(beside)(text)
+            return plain(text)
+
+        return encode
     if path.endswith(".json"):
         from tokenizers import Tokenizer
 
         loaded = Tokenizer.from_file(path)
-        loaded.encode_special_tokens = True
+        loaded.encode_special_tokens = specials_as_text
         return lambda text: loaded.encode(text, add_special_tokens=False).ids
     if path.endswith(".model"):
         import sentencepiece

@@ -28,11 +28,18 @@ def clashing(spark, rows):
 # packing
 
 
-def check_pieces(docs, rows):
-    from incidence_engine.llm.tokens import encoder, vocabulary
+def reference_ids(text):
+    """A document's ids by the library's own call."""
+    from incidence_engine import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    if not hasattr(reference_ids, "loaded"):
+        reference_ids.loaded = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    return [*reference_ids.loaded.encode(text or "", add_special_tokens=False).ids, 1]
 
-    encode = encoder(vocabulary("byte_bpe_50k.json"))
-    want = sorted((tuple([*encode(t or ""), 1]) for _, t in docs), key=len)
+
+def check_pieces(docs, rows):
+    want = sorted((tuple(reference_ids(t)) for _, t in docs), key=len)
     sequences, lengths = defaultdict(list), 0
     for r in rows:
         sequences[r["sequence_id"]].append(r)
@@ -65,6 +72,26 @@ def test_packing_round_trip(spark):
     assert packing.pack(docs.limit(0)).count() == 0
 
 
+def test_packed_documents_hold_the_ids_of_the_library(spark, tmp_path):
+    own = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    odd = [(100_000 + i, t) for i, t in enumerate([None, "", "<|endoftext|>", "a<|endoftext|><|endoftext|> b", "<|endoftext|", " \u00a0\u2028x\t\r\n  y" * 50, "'s'S 12345 ÅÅ\u0301", "\ue000" * 9])]
+    own.unionByName(spark.createDataFrame(odd, SCHEMA)).write.parquet(str(tmp_path / "documents.parquet"))
+    texts = {r["doc_id"]: r["text"] for r in own.collect()} | dict(odd)
+    want = {k: reference_ids(t) for k, t in texts.items()}
+    covered = defaultdict(list)
+    for r in packing.pack_documents(spark, str(tmp_path)).collect():
+        ids = want[r["doc_id"]]
+        piece = ids[r["start"] : r["start"] + r["length"]]
+        assert zlib.crc32(b"".join(i.to_bytes(4, "little") for i in piece)) == r["ids_crc32"] and r["doc_tokens"] == len(ids)
+        covered[r["doc_id"]].append((r["start"], r["length"]))
+    for k, ids in want.items():
+        at = 0
+        for start, length in sorted(covered[k]):
+            assert start == at
+            at += length
+        assert at == len(ids)
+
+
 def test_packing_dynamic_program():
     draw = random.Random(3)
     for _ in range(30):
