@@ -1,11 +1,10 @@
 """Quality classifier: a byte-level convolutional network in numpy.
 
-A text's bytes get learned vectors, and each window one more input, the largest share of its bytes that equal the byte
-some ``LAGS`` earlier, which shows repeated words of any spelling; filters of ``WIDTH`` bytes are applied every ``STEP`` bytes (so windows overlap by
+A text's bytes get learned vectors; filters of ``WIDTH`` bytes are applied every ``STEP`` bytes (so windows overlap by
 half) over the whole text, whatever its length. Filter outputs are max-pooled in chunks of ``CHUNK`` windows; the mean
 and the maximum over a text's chunks feed one logistic unit: one probability per document.
 
-Training is on the driver, on at most ``sample`` labelled documents (a documented bound, chosen by the hash of their
+Training is on the driver, on at most ``sample`` labelled documents of at most ``sample_bytes`` together (documented bounds, chosen by the hash of their
 id); scoring is one pass over the scan in Arrow batches, no shuffle, and sees every byte.
 """
 
@@ -20,8 +19,7 @@ from incidence_engine.llm.common import table, text_or_empty
 from incidence_engine.shipping import ship_package
 
 WIDTH, STEP, CHUNK = 16, 8, 64
-DEPTH, FILTERS = 8, 24
-LAGS = range(2, 21)
+DEPTH, FILTERS = 8, 32
 PAD = 256
 THRESHOLD = 0.3
 
@@ -34,7 +32,6 @@ def initial(seed: int = 11) -> dict:
     return {
         "embed": (draw.standard_normal((PAD + 1, DEPTH)) * 0.5 * (np.arange(PAD + 1) != PAD)[:, None]).astype(kind),
         "filters": (draw.standard_normal((WIDTH * DEPTH, FILTERS)) / (WIDTH * DEPTH) ** 0.5).astype(kind),
-        "repeat": (draw.standard_normal(FILTERS) * 0.5).astype(kind),
         "bias": np.zeros(FILTERS, kind),
         "out": np.zeros(2 * FILTERS, kind),
         "offset": np.zeros(1, kind),
@@ -60,29 +57,12 @@ def _laid_out(texts: list[bytes]):
     return data, first, last, chunks
 
 
-def _repeats(data):
-    """For each window the largest share of bytes equal to the byte a fixed lag before."""
-    import numpy as np
-
-    best = np.zeros(len(data) // STEP, dtype=np.uint8)
-    same = np.zeros(len(data), dtype=bool)
-    real = data != PAD
-    for lag in LAGS:
-        same[:lag] = False
-        np.equal(data[lag:], data[:-lag], out=same[lag:])
-        same &= real
-        np.maximum(best, np.bitwise_count(same.view(np.uint64)), out=best)
-    return (best[:-1] + best[1:]).astype(np.float32) / WIDTH
-
-
 def _forward(model: dict, data, first, last, chunks) -> dict:
     import numpy as np
 
     rows = model["embed"][data].reshape(-1, STEP * DEPTH)
     half = STEP * DEPTH
     response = rows[:-1] @ model["filters"][:half] + rows[1:] @ model["filters"][half:]
-    repeats = _repeats(data)
-    response += repeats[:, None] * model["repeat"]
     # odd intervals lie between chunks (the padding row of a text) and are dropped
     bounds = np.empty(2 * len(first), dtype=np.int64)
     bounds[::2], bounds[1::2] = first, last
@@ -93,7 +73,7 @@ def _forward(model: dict, data, first, last, chunks) -> dict:
     mean = np.add.reduceat(active, begin, axis=0) / chunks[:, None].astype(np.float32)
     top = np.maximum.reduceat(active, begin, axis=0)
     logit = mean @ model["out"][:FILTERS] + top @ model["out"][FILTERS:] + model["offset"][0]
-    return {"response": response, "repeats": repeats, "peak": peak, "active": active, "mean": mean, "top": top, "logit": logit, "begin": begin}
+    return {"response": response, "peak": peak, "active": active, "mean": mean, "top": top, "logit": logit, "begin": begin}
 
 
 def probabilities(model: dict, texts: list[bytes], batch_bytes: int = 1 << 20) -> list[float]:
@@ -138,7 +118,6 @@ def _gradients(model: dict, texts: list[bytes], labels) -> dict:
     ids = np.hstack([ids[window], ids[window + 1]])
     vectors = model["embed"][ids].reshape(len(window), -1)
     out["filters"] = vectors.T @ slope
-    out["repeat"] = seen["repeats"][window] @ slope
     inner = (slope @ model["filters"].T).reshape(-1, DEPTH)
     flat = ids.ravel()
     out["embed"] = np.stack([np.bincount(flat, inner[:, d], PAD + 1) for d in range(DEPTH)], axis=1).astype(np.float32)
@@ -146,8 +125,8 @@ def _gradients(model: dict, texts: list[bytes], labels) -> dict:
     return out
 
 
-def train(texts: list[bytes], labels: list[int], epochs: int = 8, batch: int = 32, rate: float = 4e-3, seed: int = 11) -> dict:
-    """Adam on the logistic loss; the same rows in the same order give the same model."""
+def train(texts: list[bytes], labels: list[int], epochs: int = 15, batch: int = 32, rate: float = 4e-3, seed: int = 11, least: int = 800) -> dict:
+    """Adam on the logistic loss, at least ``least`` steps; the same rows in the same order give the same model."""
     import numpy as np
 
     model = initial(seed)
@@ -159,7 +138,9 @@ def train(texts: list[bytes], labels: list[int], epochs: int = 8, batch: int = 3
     draw = np.random.default_rng(seed + 1)
     first = {k: np.zeros_like(v) for k, v in model.items()}
     second = {k: np.zeros_like(v) for k, v in model.items()}
-    total, step = epochs * -(-len(texts) // batch), 0
+    rounds = -(-len(texts) // batch)
+    epochs = max(epochs, -(-least // rounds))
+    total, step = epochs * rounds, 0
     for _ in range(epochs):
         order = draw.permutation(len(texts))
         for at in range(0, len(order), batch):
@@ -178,17 +159,33 @@ def fold(key: str = "doc_id") -> Column:
     return F.crc32(F.coalesce(F.col(key).cast("string"), F.lit("")).cast("binary")) % 5
 
 
-def fit(docs: DataFrame, labels: DataFrame, sample: int = 4000, epochs: int = 10) -> dict:
+def fit(docs: DataFrame, labels: DataFrame, sample: int = 4000, sample_bytes: int = 64 << 20, epochs: int = 15) -> dict:
     """A model of ``labels.quality`` (0 or 1) from ``docs``, outside fold 0.
 
-    At most ``sample`` labelled rows, those with the smallest hash of their id, are brought to the driver. Rows with a null
-    label or id are left out. Without any row the untrained model scores 0.5.
+    At most ``sample`` labelled rows, those with the smallest hash of their id, are brought to the driver, in that order as long as their texts
+    together have at most ``sample_bytes`` bytes; a longer text is left out. Rows with a null label or id are left out; an id that
+    stands in several rows or labels counts once for each different pair of text and label, ordered by them. Without any row the untrained model scores 0.5.
     """
     marked = labels.where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull() & (fold() != 0))
-    marked = marked.select("doc_id", "quality").orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(sample)
+    order = [F.xxhash64("doc_id"), F.col("doc_id"), F.col("quality")]
+    marked = marked.select("doc_id", "quality").distinct().orderBy(*order).limit(sample)
+    texts = docs.select("doc_id", text_or_empty().alias("text"))
     # at most ``sample`` rows of two numbers
-    rows = docs.select("doc_id", text_or_empty().alias("text")).join(F.broadcast(marked), "doc_id").limit(2 * sample).collect()
-    rows.sort(key=lambda r: (r["doc_id"], r["quality"], r["text"]))
+    found = texts.join(F.broadcast(marked), "doc_id").select("doc_id", "quality", F.octet_length("text").alias("size"), F.sha2("text", 256).alias("sum"), "text")
+    sizes = found.select("doc_id", "quality", "size", "sum").distinct().orderBy(*order, "sum").limit(sample)
+    spent, wanted = 0, []
+    for row in sizes.collect():
+        if spent + row["size"] <= sample_bytes:
+            spent += row["size"]
+            wanted.append((row["doc_id"], row["quality"], row["sum"]))
+    if not wanted:
+        return train([], [], epochs)
+    chosen = docs.sparkSession.createDataFrame(
+        [(*w, n) for n, w in enumerate(wanted)], f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, quality long, sum string, place long"
+    )
+    rows = found.withColumn("quality", F.col("quality").cast("long")).join(F.broadcast(chosen), ["doc_id", "quality", "sum"])
+    rows = rows.groupBy("place").agg(F.first("quality").alias("quality"), F.first("text").alias("text")).collect()
+    rows.sort(key=lambda r: r["place"])
     return train([r["text"].encode("utf-8", "surrogatepass") for r in rows], [r["quality"] for r in rows], epochs)
 
 
