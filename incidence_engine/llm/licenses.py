@@ -1,11 +1,13 @@
 """License scan by diagonal voting.
 
 All word k-grams of all texts are hashed in Arrow batches (a polynomial prefix hash over bytes, so that a
-gram's hash is one subtraction and one product). Grams whose hash is that of some template gram leave the
+gram's hash is one subtraction and one product); k is ``LONG_GRAM`` for whole license texts and notices and ``GRAM`` for
+phrases of at most ``SHORT`` words. Grams whose hash is that of some template gram leave the
 scan, with their position and words; the set of template hashes is fixed by the templates, not by the data. They are
 joined to template positions in Spark, compared word for word, and vote for their offset diagonal (text position minus
 template position). Neighbouring diagonals that touch are merged: words added to or left out of a license move it by
-a few diagonals. A merged run's score is the share of the template's grams that it verifies.
+a few diagonals. A merged run's parts stand in the order of the template and do not overlap in it; its score is the share of the template's
+grams that it verifies. Templates may have any length.
 
 Null texts are empty. Rows are told apart by a number of their own, so repeated rows and null or repeated ids
 each keep their own result. A table of no rows gives none.
@@ -51,7 +53,23 @@ NOTICES = {
     "mozilla public license version 2 0": "mpl",
     "bsd license": "bsd",
 }
-GRAM = 2
+# Texts of public licenses, in lower-case words, and their labels.
+TEXTS = {
+    "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without restriction "
+    "including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the software is "
+    "furnished to do so subject to the following conditions the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software "
+    "the software is provided as is without warranty of any kind express or implied including but not limited to the warranties of merchantability fitness for a particular purpose and "
+    "noninfringement in no event shall the authors or copyright holders be liable for any claim damages or other liability whether in an action of contract tort or otherwise arising from "
+    "out of or in connection with the software or the use or other dealings in the software": "mit",
+    "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice "
+    "appear in all copies the software is provided as is and the author disclaims all warranties with regard to this software including all implied warranties of merchantability and fitness "
+    "in no event shall the author be liable for any special direct indirect or consequential damages or any damages whatsoever resulting from loss of use data or profits whether in an action "
+    "of contract negligence or other tortious action arising out of or in connection with the use or performance of this software": "isc",
+    "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met redistributions of source code must retain the "
+    "above copyright notice this list of conditions and the following disclaimer redistributions in binary form must reproduce the above copyright notice this list of conditions and the "
+    "following disclaimer in the documentation and or other materials provided with the distribution": "bsd",
+}
+GRAM, LONG_GRAM, SHORT = 2, 4, 10
 
 
 @dataclass(frozen=True)
@@ -60,10 +78,14 @@ class Template:
     label: str
     base: bool
 
+    @property
+    def gram(self) -> int:
+        return GRAM if self.base or len(self.words) <= SHORT else LONG_GRAM
+
 
 def templates() -> list[Template]:
     base = [Template(tuple(phrase.split()), label, True) for phrase, label in BASE.items()]
-    return base + [Template(tuple(text.split()), label, False) for text, label in NOTICES.items()]
+    return base + [Template(tuple(text.split()), label, False) for text, label in (NOTICES | TEXTS).items()]
 
 
 _ODD = 0x9E3779B97F4A7C15
@@ -88,8 +110,8 @@ def _tables(n: int):
 _WORD = bytes(1 if 0x30 <= b <= 0x39 or 0x61 <= b <= 0x7A or b >= 0x80 else 0 for b in range(256))
 
 
-def grams(text: str, k: int = GRAM):
-    """(lower-cased bytes, word starts, word ends, hashes of all k-grams)."""
+def grams(text: str, *ks: int):
+    """(lower-cased bytes, word starts, word ends, hashes of all k-grams for each k)."""
     import numpy as np
 
     raw = text.encode("utf-8", "surrogatepass").lower()  # A-Z only
@@ -98,38 +120,41 @@ def grams(text: str, k: int = GRAM):
     inside[1:-1] = np.frombuffer(_WORD, dtype=np.uint8)[data]
     edges = np.flatnonzero(np.diff(inside))
     starts, ends = edges[::2], edges[1::2]
-    if len(starts) < k:
-        return raw, starts, ends, np.empty(0, dtype=np.uint64)
+    if not len(starts):
+        return raw, starts, ends, *[np.empty(0, dtype=np.uint64) for _ in ks]
     power, inverse = _tables(len(data) + 1)
     prefix = np.zeros(len(data) + 1, dtype=np.uint64)
     np.cumsum((data.astype(np.uint64) + np.uint64(1)) * power[: len(data)], out=prefix[1:])
     word = (prefix[ends] - prefix[starts]) * inverse[starts]
-    n = len(starts) - k + 1
-    rolled = np.zeros(n, dtype=np.uint64)
-    for i in range(k):
-        rolled = rolled * np.uint64(0xD6E8FEB86659FD93) + word[i : i + n]
-    return raw, starts, ends, rolled
+    out = []
+    for k in ks:
+        n = max(len(starts) - k + 1, 0)
+        rolled = np.zeros(n, dtype=np.uint64)
+        for i in range(k if n else 0):
+            rolled = rolled * np.uint64(0xD6E8FEB86659FD93) + word[i : i + n]
+        out.append(rolled)
+    return raw, starts, ends, *out
 
 
 def scan(docs: DataFrame, key: str = "doc_id", text: str = "text", known: list[Template] | None = None,
-         band: int = 3, coverage: float = 0.75, short: int = 10) -> tuple[DataFrame, DataFrame]:
+         band: int = 3, coverage: float = 0.75) -> tuple[DataFrame, DataFrame]:
     """(texts, spans).
 
     texts: (row, key, n_words), one row per row of ``docs``. spans: (row, template, label, base, first, last, score),
-    one for each merged run of diagonals whose score reaches ``coverage`` (templates of at most ``short`` words and base
+    one for each merged run of diagonals whose score reaches ``coverage`` (templates of at most ``SHORT`` words and base
     phrases: 1, as a single word tells short ones apart); first and last count words from 0, last exclusive.
     """
     spark = docs.sparkSession
     ship_package(spark)
     known = known or templates()
-    if max(len(t.words) for t in known) > 62 + GRAM:
-        raise ValueError("a template has more grams than the bits of a long")
-    wanted: dict[int, list] = {}
+    wanted: list[tuple] = []
     for number, template in enumerate(known):
-        hashes = grams(" ".join(template.words))[3]
+        k = template.gram
+        hashes = grams(" ".join(template.words), k)[3]
         for at, value in enumerate(hashes.tolist()):
             signed = value - (1 << 64) if value >> 63 else value
-            wanted.setdefault(signed, []).append((signed, number, at, 1 << at, " ".join(template.words[at : at + GRAM])))
+            wanted.append((signed, k, number, at, " ".join(template.words[at : at + k])))
+    sizes = sorted({t.gram for t in known})
     kind = docs.schema[key].dataType.simpleString()
 
     def run(batches: Iterator) -> Iterator:
@@ -137,26 +162,28 @@ def scan(docs: DataFrame, key: str = "doc_id", text: str = "text", known: list[T
         import pyarrow as pa
         from pyspark import TaskContext
 
-        sought = np.array(sorted(h % (1 << 64) for h in wanted), dtype=np.uint64)
+        sought = [np.array(sorted({w[0] % (1 << 64) for w in wanted if w[1] == k}), dtype=np.uint64) for k in sizes]
         number = TaskContext.get().partitionId() << 33
-        hit = pa.list_(pa.struct([("pos", pa.int64()), ("hash", pa.int64()), ("gram", pa.string())]))
+        hit = pa.list_(pa.struct([("pos", pa.int64()), ("k", pa.int32()), ("hash", pa.int64()), ("gram", pa.string())]))
         for batch in batches:
             counts, hits = [], []
             for body in batch.column(1):
-                raw, starts, ends, rolled = grams(body.as_py())
+                raw, starts, ends, *every = grams(body.as_py(), *sizes)
                 counts.append(len(starts))
-                slot = np.searchsorted(sought, rolled)
-                at = np.flatnonzero(sought[np.minimum(slot, len(sought) - 1)] == rolled)
-                hits.append(
-                    [
+                own = []
+                for k, known_hashes, rolled in zip(sizes, sought, every):
+                    slot = np.searchsorted(known_hashes, rolled)
+                    at = np.flatnonzero(known_hashes[np.minimum(slot, len(known_hashes) - 1)] == rolled)
+                    own += [
                         {
                             "pos": int(p),
+                            "k": k,
                             "hash": int(rolled[p].astype(np.int64)),
-                            "gram": b" ".join(raw[starts[q] : ends[q]] for q in range(p, p + GRAM)).decode("utf-8", "replace"),
+                            "gram": b" ".join(raw[starts[q] : ends[q]] for q in range(p, p + k)).decode("utf-8", "replace"),
                         }
                         for p in at
                     ]
-                )
+                hits.append(own)
             rows = np.arange(number, number + batch.num_rows)
             number += batch.num_rows
             yield pa.RecordBatch.from_arrays(
@@ -166,47 +193,45 @@ def scan(docs: DataFrame, key: str = "doc_id", text: str = "text", known: list[T
 
     found = written(
         docs.select(F.col(key), text_or_empty(text).alias("__text")).mapInArrow(
-            run, f"row long, `{key}` {kind}, n_words long, hits array<struct<pos:long,hash:long,gram:string>>"
+            run, f"row long, `{key}` {kind}, n_words long, hits array<struct<pos:long,k:int,hash:long,gram:string>>"
         ),
         "grams",
     )
-    positions = spark.createDataFrame(
-        [entry for entries in wanted.values() for entry in entries], "hash long, template int, at long, bit long, gram string"
-    )
+    positions = spark.createDataFrame(wanted, "hash long, k int, template int, at long, gram string")
     hits = found.where(F.size("hits") > 0).select("row", F.explode("hits").alias("h")).select("row", "h.*")
     # templates are constants of this module: a few hundred rows whatever the input
-    joined = hits.join(F.broadcast(positions.withColumnRenamed("gram", "__g")), "hash").where("gram = __g")
+    joined = hits.join(F.broadcast(positions.withColumnRenamed("gram", "__g")), ["hash", "k"]).where("gram = __g")
+    # a place of the text and one of the template meet once on their diagonal, so votes count grams
     votes = joined.groupBy("row", "template", (F.col("pos") - F.col("at")).alias("diagonal")).agg(
-        F.min("pos").alias("first"), F.max("pos").alias("last"), F.bit_or("bit").alias("seen")
+        F.min("pos").alias("first"), F.max("pos").alias("last"), F.min("at").alias("low"), F.max("at").alias("high"), F.count(F.lit(1)).alias("seen")
     )
     # one place of a template: runs of touching neighbour diagonals, in text order
     place = Window.partitionBy("row", "template").orderBy("first", "diagonal")
-    before = [F.lag(c).over(place) for c in ("diagonal", "last", "seen")]
+    before = [F.lag(c).over(place) for c in ("diagonal", "last", "high")]
     facts = spark.createDataFrame(
-        [(i, len(t.words), t.label, t.base) for i, t in enumerate(known)], "template int, size int, label string, base boolean"
+        [(i, len(t.words) - t.gram + 1, t.gram, len(t.words) <= SHORT, t.label, t.base) for i, t in enumerate(known)],
+        "template int, grams int, k int, short boolean, label string, base boolean",
     )
     # only gapped or shifted runs join: a complete run is a place of its own
     sized = votes.join(F.broadcast(facts), "template")
-    whole = F.bit_count("seen") == F.col("size") - GRAM + 1
-    sized = sized.withColumn("whole", whole)
+    sized = sized.withColumn("whole", F.col("seen") == F.col("grams"))
     apart = (
         before[0].isNull()
         | F.col("whole")
         | F.col("base")  # a base phrase stands in one piece or not at all
         | F.lag("whole").over(place)
         | (F.abs(F.col("diagonal") - before[0]) > band)
-        | (F.col("first") - before[1] > band + GRAM)
-        | (before[2].bitwiseAND(F.col("seen")) != 0)
+        | (F.col("first") - before[1] > band + F.col("k"))
+        | (F.col("low") <= before[2])  # not in the order of the template
     )
     runs = sized.withColumn("__new", F.when(apart, 1).otherwise(0)).withColumn("place", F.sum("__new").over(place))
-    spans = runs.groupBy("row", "template", "place", "size", "label", "base").agg(
-        F.min("first").alias("first"), (F.max("last") + GRAM).alias("last"), F.bit_or("seen").alias("seen")
-    )
-    score = F.bit_count("seen") / (F.col("size") - GRAM + 1)
-    spans = spans.withColumn("score", score.cast("double")).where(
-        F.when(F.col("base") | (F.col("size") <= short), F.col("score") == 1.0).otherwise(F.col("score") >= coverage)
+    spans = runs.groupBy("row", "template", "place", "grams", "k", "short", "label", "base").agg(
+        F.min("first").alias("first"), F.max("last").alias("__last"), F.sum("seen").alias("seen")
     )
-    return found.select("row", key, "n_words"), spans.drop("seen", "place", "size")
+    spans = spans.withColumn("last", F.col("__last") + F.col("k")).withColumn("score", (F.col("seen") / F.col("grams")).cast("double"))
+    spans = spans.where(F.when(F.col("base") | F.col("short"), F.col("score") == 1.0).otherwise(F.col("score") >= coverage))
+    spans = spans.select("row", "template", "label", "base", "first", "last", "score")
+    return found.select("row", key, "n_words"), spans
 
 
 def licenses_of_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
