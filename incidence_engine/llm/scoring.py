@@ -48,7 +48,7 @@ END = 256
 SHARE, TRAINERS, ROUNDS = 4_000_000, 8, 2
 DENSE = ("place", "hidden", "classes", "class_bias", "members", "member_bias")
 SPARSE = ("embed", "nodes")
-CHUNK = 2048  # rows of a sparse parameter in one piece of an exchange
+CHUNK = 512  # rows of a sparse parameter in one piece of an exchange
 
 
 # words
@@ -100,7 +100,7 @@ def _one(column):
     return column.combine_chunks() if isinstance(column, pa.ChunkedArray) and column.num_chunks != 1 else column.chunk(0)
 
 
-def word_counts(docs: DataFrame, text: str = "text", most: int = 16 << 20) -> DataFrame:
+def word_counts(docs: DataFrame, text: str = "text", most: int = 32 << 20) -> DataFrame:
     """(word, n): how often each word stands in all texts."""
     ship_package(docs.sparkSession)
 
@@ -181,16 +181,16 @@ class Words:
         import numpy as np
         import pyarrow.compute as pc
 
-        found = pc.index_in(flat, value_set=self.words)
+        coded = flat.dictionary_encode()
+        every, indices = coded.dictionary, coded.indices.to_numpy()
+        found = pc.index_in(every, value_set=self.words)
         missing = pc.is_null(found).to_numpy(zero_copy_only=False)
         number = found.fill_null(self.rare).to_numpy(zero_copy_only=False).astype(np.uint16)
-        spelled = np.zeros(len(flat))
+        spelled = np.zeros(len(every))
         if missing.any():
-            coded = flat.filter(missing).dictionary_encode()
-            slot, following, owner = spelling(coded.dictionary)
-            each = np.bincount(owner, self.spell[slot, following], len(coded.dictionary))
-            spelled[missing] = each[coded.indices.to_numpy()]
-        return number, spelled
+            slot, following, owner = spelling(every.filter(missing))
+            spelled[missing] = np.bincount(owner, self.spell[slot, following], int(missing.sum()))
+        return number.take(indices), spelled.take(indices)
 
 
 def vocabulary(counts: DataFrame, most: int = VOCABULARY) -> Words:
@@ -374,7 +374,7 @@ def _by_row(number, change, rows: int):
     total = np.empty((len(change), len(met)), np.float32)
     for column, own in zip(change, total):
         own[:] = np.bincount(compact, column, len(met))
-    return met, total.T, times[met]
+    return met, np.ascontiguousarray(total.T), times[met]
 
 
 class Trainer:
@@ -417,8 +417,11 @@ class Trainer:
             if k in SPARSE:
                 rows, g, times = g
                 self.times[k][rows] += times
-                self.past[k][rows] += np.square(g).mean(axis=1)
-                self.model[k][rows] -= self.rate * g / np.sqrt(self.past[k][rows])[:, None]
+                past = self.past[k].take(rows) + np.einsum("rh,rh->r", g, g) / g.shape[1]
+                self.past[k][rows] = past
+                g *= (-self.rate / np.sqrt(past))[:, None]
+                g += self.model[k].take(rows, axis=0)
+                self.model[k][rows] = g
             else:
                 self.past[k] += np.square(g)
                 self.model[k] -= self.rate / 4 * g / np.sqrt(self.past[k])
@@ -452,7 +455,7 @@ def numbered(docs: DataFrame, words: Words, key: str = "doc_id", text: str = "te
         import numpy as np
         import pyarrow as pa
 
-        for block in _blocks(batches, 2, 4 << 20):
+        for block in _blocks(batches, 2, 8 << 20):
             flat, sizes = split_words(_one(block.column(2)))
             number, spelled = shared.value.numbers(flat)
             ends = np.cumsum(sizes)
@@ -538,7 +541,7 @@ def fit(docs: DataFrame, words: Words, rounds: int = ROUNDS, share: int = SHARE,
 
         part = docs.where(F.pmod(F.shiftright("place", 20), F.lit(rounds)) == round_)
         dealt = part.select(F.pmod("place", F.lit(crew)).cast("int").alias("trainer"), "numbers", "place")
-        dealt = dealt.repartition(crew, "trainer").sortWithinPartitions("trainer", "place").select("trainer", "numbers")
+        dealt = dealt.repartition(4 * crew, "trainer").sortWithinPartitions("trainer", "place").select("trainer", "numbers")
         schema = "parameter string, piece int, trainer int, rows binary, weights binary, change binary"
         changes = dealt.mapInArrow(train, schema).repartition(crew, "parameter", "piece").sortWithinPartitions("parameter", "piece", "trainer")
         for row in changes.mapInArrow(_mean_changes, "parameter string, piece int, rows binary, change binary").toArrow().to_pylist():
