@@ -2,62 +2,19 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
 
+from incidence_engine.scratch import discard, materialise, new_folder, shared_dir
 
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``.
-
-    Where the session names none (tests on one machine), a temporary folder is set as the
-    checkpoint folder, once.
-    """
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    context = spark.sparkContext
-    if not context.getCheckpointDir():
-        context.setCheckpointDir(tempfile.mkdtemp(prefix="shared_"))
-    return context.getCheckpointDir().rstrip("/")
-
+__all__ = ["drop_written", "new_folder", "shared_dir", "small_side", "table", "text_or_empty", "written"]
 
-def _hadoop(spark: SparkSession, path: str):
-    where = spark._jvm.org.apache.hadoop.fs.Path(path)
-    return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), where
+written, drop_written = materialise, discard
 
 
-def new_folder(spark: SparkSession, tag: str) -> str:
-    """A fresh path in the shared folder, removed when the session's JVM ends."""
-    path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    fs, where = _hadoop(spark, path)
-    fs.deleteOnExit(where)
-    return path
-
-
-def written(df: DataFrame, tag: str) -> DataFrame:
-    """``df`` as a table in the shared folder, read back: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = new_folder(spark, tag)
-    df.write.parquet(path)
-    out = spark.read.schema(df.schema).parquet(path)
-    out.scratch_path = path
-    return out
-
-
-def drop_written(df: DataFrame | None) -> None:
-    """Delete the files behind a table from :func:`written` that no plan needs any more."""
-    path = getattr(df, "scratch_path", None)
-    if path:
-        fs, where = _hadoop(df.sparkSession, path)
-        fs.delete(where, True)
+def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def text_or_empty(column: str = "text"):

@@ -160,7 +160,10 @@ def near_vectors(
     spark = vectors.sparkSession
     ship_package(spark)
     kind = vectors.schema[key].dataType.simpleString()
-    source = vectors.select(F.col(key), F.col(vector).cast("array<float>").alias("__v"))
+    # components keep their precision: single ones travel as such, all others as doubles
+    single = vectors.schema[vector].dataType.simpleString() == "array<float>"
+    code = "<f4" if single else "<f8"
+    source = vectors.select(F.col(key), F.col(vector).cast("array<float>" if single else "array<double>").alias("__v"))
     sound = F.forall("__v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) != F.lit(float("inf"))))
     usable = F.coalesce(F.col(key).isNotNull() & sound & F.exists("__v", lambda x: x != 0), F.lit(False))
     distinct = source.where(usable).groupBy("__v").agg(F.min(key).alias("least"), F.count(F.lit(1)).alias("copies"))
@@ -183,7 +186,7 @@ def near_vectors(
                     found = decode(_unit(raw), size, threshold, least, seed)
                     times = [len(x) for x in found]
                     flat = np.repeat(rows, times)
-                    bodies = [row.tobytes() for row in raw.astype("<f4")]
+                    bodies = [row.tobytes() for row in raw.astype(code)]
                     own = [x.astype(np.int64).tobytes() for x in found]
                     yield pa.RecordBatch.from_arrays(
                         [
@@ -223,7 +226,7 @@ def near_vectors(
             part = {
                 "node": np.array([r[4] for r in got], dtype=np.int64),
                 "copies": np.array([r[5] for r in got], dtype=np.int64),
-                "vec": _unit(np.array([np.frombuffer(r[6], dtype="<f4") for r in got], dtype=np.float64)),
+                "vec": _unit(np.array([np.frombuffer(r[6], dtype=code) for r in got], dtype=np.float64)),
                 "filters": [np.frombuffer(r[7], dtype=np.int64) for r in got],
                 "chunk": np.array([r[8] for r in got]),
             }

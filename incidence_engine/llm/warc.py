@@ -231,8 +231,12 @@ def write_archives(pages: DataFrame, folder: str, run_size: int = 100_000) -> Da
     )
 
 
-def merge_index(index: DataFrame) -> DataFrame:
-    """The runs of ``index`` merged: rows in global order, with ``part`` and ``position`` stating it."""
+def merge_index(index: DataFrame, most: int = 250_000) -> DataFrame:
+    """The runs of ``index`` merged: rows in global order, with ``part`` and ``position`` stating it.
+
+    Each task merges a range of keys of about ``most`` rows, whatever the input's size, so a task's memory is bounded; as the time and the page
+    number are part of the range's key, a URL with any number of captures is dealt over as many ranges as it needs.
+    """
     ship_package(index.sparkSession)
     schema = "part int, position long, urlkey string, seconds long, page_id long, file string, offset long, length long"
 
@@ -257,7 +261,9 @@ def merge_index(index: DataFrame) -> DataFrame:
         out = out.add_column(0, "part", pa.array([part] * len(order), type=pa.int32()))
         yield from out.combine_chunks().to_batches(max_chunksize=10_000)
 
-    ranged = index.repartitionByRange("urlkey", "seconds", F.col("page_id").asc_nulls_first())
+    rows = index.count()
+    ranges = max(int(index.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-rows // most))
+    ranged = index.repartitionByRange(ranges, "urlkey", "seconds", F.col("page_id").asc_nulls_first())
     return ranged.sortWithinPartitions("run", "seq").mapInArrow(run, schema)
 
 

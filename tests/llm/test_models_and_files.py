@@ -151,7 +151,7 @@ def test_gradients():
         return float(np.mean(np.logaddexp(0, z) - labels * z))
 
     grads = quality._gradients(model, texts, labels)
-    for name, at in (("filters", (5, 3)), ("bias", (2,)), ("out", (1,)), ("out", (30,)), ("embed", (ord("t"), 1)), ("repeat", (4,)), ("offset", (0,))):
+    for name, at in (("filters", (5, 3)), ("bias", (2,)), ("out", (1,)), ("out", (30,)), ("embed", (ord("t"), 1)), ("offset", (0,))):
         old, step = model[name][at], 1e-5
         model[name][at] = old + step
         up = loss()
@@ -164,7 +164,7 @@ def test_gradients():
 def test_quality_held_out(spark):
     folder = "/root/testdata/sf0.01"
     docs, labels = (spark.read.parquet(f"{folder}/{n}.parquet") for n in ("documents", "labels"))
-    model = quality.fit(docs, labels, epochs=12)
+    model = quality.fit(docs, labels)
     got = {r["doc_id"]: r["score"] for r in quality.scored(docs.withColumn("score", F.lit("x")), model).collect()}
     held = [(r["quality"], got[r["doc_id"]]) for r in labels.collect() if zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0]
     good, bad = [s for q, s in held if q], [s for q, s in held if not q]
@@ -178,6 +178,50 @@ def test_quality_held_out(spark):
     assert quality.probabilities(empty, [b"x"]) == [0.5]
 
 
+def test_quality_sample_is_bounded_and_ordered(spark):
+    texts = [(i, f"{'good words here' if i % 2 else '### $$$ !!!'} {i}") for i in range(60)] + [(3, "another text of three"), (3, None), (None, "no id"), (70, "x" * 5000)]
+    docs = spark.createDataFrame(texts, "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(60)] * 2 + [(3, 0), (None, 1), (5, None), (70, 1)], "doc_id long, quality int")
+    first = quality.fit(docs, labels, epochs=1)
+    again = quality.fit(docs.repartition(7), labels.repartition(5), epochs=1)
+    assert all((first[k] == again[k]).all() for k in first)
+    small, same = quality.fit(docs, labels, sample_bytes=200, epochs=1), quality.fit(docs.where("doc_id < 70"), labels, sample_bytes=200, epochs=1)
+    assert any((first[k] != small[k]).any() for k in first) and all((small[k] == same[k]).all() for k in small)
+
+
+def test_quality_query_on_documents(spark):
+    rows = quality.quality_of_documents(spark, "/root/testdata/sf0.001").collect()
+    ids = [r["doc_id"] for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id").collect()]
+    assert sorted(r["doc_id"] for r in rows) == sorted(ids)
+    for r in rows:
+        assert r["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0)
+        assert 0 <= r["score"] <= 1 and r["predicted"] == int(r["score"] >= 0.3)
+
+
+# archives through their query
+
+
+def test_archive_query_on_pages(spark, tmp_path):
+    rows = [(r["page_id"], r["url"], r["html"]) for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect()]
+    rows += [(10_000 + i, rows[i % 3][1], rows[i % 5][2]) for i in range(40)] + [(20_000, "http://a/", None), (20_001, None, "é" * 50), (20_002, "x", "é" * 50), (20_003, "y", "é" * 49), (20_004, "z", "é" * 49)]
+    spark.createDataFrame(rows, "page_id long, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    keeper = {}
+    for page, _, html in sorted(rows, key=lambda r: r[0]):
+        keeper.setdefault((html or "").encode(), page)
+    got = {r["page_id"]: r for r in warc.archived_pages(spark, str(tmp_path)).collect()}
+    assert sorted(got) == sorted(r[0] for r in rows)
+    revisits = 0
+    for page, _, html in rows:
+        body = (html or "").encode()
+        first = keeper[body]
+        again = len(body) >= 100 and first != page
+        revisits += again
+        r = got[page]
+        assert (r["payload_bytes"], r["payload_digest"]) == (len(body), hashlib.sha256(body).hexdigest())
+        assert (r["record_type"], r["refers_to"]) == (("revisit", first) if again else ("response", None))
+    assert revisits >= 40
+
+
 # language-model scores
 
 

@@ -307,6 +307,27 @@ def test_decontamination_judges_each_occurrence(spark):
     assert all(r["coverage"] == 1 and r["conflicts"] == 0 for r in rows.values())
 
 
+# sharding through its query
+
+
+def test_sharding_query_on_documents(spark, tmp_path):
+    rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text").collect()]
+    rows += [(None, None), (None, None), (7, "é"), (7, "é"), (900_001, ""), (900_002, "😀" * 4)]
+    spark.createDataFrame(rows, SCHEMA).withColumn("slot", F.lit(1)).withColumn("size", F.lit("x")).write.parquet(str(tmp_path / "documents.parquet"))
+    found = sharding.shard_documents(spark, str(tmp_path)).collect()
+    facts = lambda text: (len((text or "").encode()) + 1, zlib.crc32((text or "").encode()))
+    assert sorted(((r["doc_id"], r["size"], r["text_crc32"]) for r in found), key=repr) == sorted(((k, *facts(t)) for k, t in rows), key=repr)
+    homes, slots = defaultdict(set), defaultdict(list)
+    for r in found:
+        assert r["law"] == "key" and 0 <= r["shard"] < 8 and r["grown_shard"] in (r["shard"], 8)
+        homes[r["doc_id"]].add((r["shard"], r["grown_shard"]))
+        slots[r["shard"]].append(r["slot"])
+    assert all(len(h) == 1 for h in homes.values())
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    moved = sum(r["grown_shard"] == 8 for r in found) / len(found)
+    assert 0.02 < moved < 0.25
+
+
 # licenses
 
 
@@ -333,11 +354,47 @@ def test_licenses(spark):
 
 
 def test_gram_hashes():
-    raw, starts, ends, rolled = licenses.grams("Ab é9 ab É9 ab")
+    raw, starts, ends, rolled, triples = licenses.grams("Ab é9 ab É9 ab", 2, 3)
     words = [raw[s:e].decode() for s, e in zip(starts, ends)]
     assert words == ["ab", "é9", "ab", "É9", "ab"]
-    assert rolled[0] != rolled[2] and licenses.grams("x ab é9")[3][1] == rolled[0]
-    assert len(licenses.grams("one")[3]) == 0
+    assert rolled[0] != rolled[2] and licenses.grams("x ab é9", 2)[3][1] == rolled[0]
+    assert len(triples) == 3 and licenses.grams("y ab é9 ab", 3)[3][1] == triples[0]
+    assert len(licenses.grams("one", 2)[3]) == len(licenses.grams("", 2)[3]) == 0
+
+
+def test_whole_license_texts(spark):
+    texts = list(licenses.TEXTS)
+    cut = texts[0].split()
+    docs = [(i, "Copyright (c) 2020\n" + t.title() + "\n" + t) for i, t in enumerate(texts)]
+    docs += [(10, " ".join(cut[:60] + ["the", "new"] + cut[60:])), (11, " ".join(cut[: len(cut) // 3])), (12, " ".join(reversed(cut))), (13, "word " * 200_000 + texts[1])]
+    _, spans = licenses.scan(spark.createDataFrame(docs, SCHEMA))
+    known = licenses.templates()
+    found = defaultdict(list)
+    for r in _.join(spans, "row").collect():
+        if len(known[r["template"]].words) > 50:
+            found[r["doc_id"]].append((r["label"], r["first"], r["last"], r["score"]))
+    for i, t in enumerate(texts):
+        n = len(t.split())
+        assert sorted(x for x in found[i] if x[0] == licenses.TEXTS[t]) == [(licenses.TEXTS[t], 3, 3 + n, 1.0), (licenses.TEXTS[t], 3 + n, 3 + 2 * n, 1.0)]
+    assert [x[:3] for x in found[10]] == [("mit", 0, len(cut) + 2)] and 0.9 < found[10][0][3] < 1
+    assert not found[11] and not found[12] and found[13][0][1] == 200_000
+
+
+def test_license_query_on_documents(spark):
+    from incidence_engine.llm.common import table
+
+    folder = "/root/testdata/sf0.01"
+    texts = {r["doc_id"]: r["text"] or "" for r in table(spark, folder, "documents").select("doc_id", "text").collect()}
+    lower = str.maketrans({c: c.lower() for c in "ABCDEFGHIJKLMNOPQRSTUVWXYZ"})
+    rows = licenses.licenses_of_documents(spark, folder).collect()
+    assert sorted(r["doc_id"] for r in rows) == sorted(texts)
+    for r in rows:
+        words = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", texts[r["doc_id"]].translate(lower))
+        places = [(i, label) for phrase, label in licenses.BASE.items() for i in range(len(words)) if words[i : i + len(phrase.split())] == phrase.split()]
+        at = [i for i, _ in places]
+        want = (len(words), len(at), min(at, default=None), max(at, default=None), ",".join(sorted({label for _, label in places})))
+        assert (r["n_words"], r["n_base"], r["first_word"], r["last_word"], r["base_labels"]) == want
+        assert set(filter(None, r["base_labels"].split(","))) <= set(r["labels"].split(",")) and 0 <= r["score"] <= 1
 
 
 # simhash
