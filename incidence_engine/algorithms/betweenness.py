@@ -12,19 +12,20 @@ from pyspark.sql import functions as F
 
 from incidence_engine.algorithms.search import count_paths
 from incidence_engine.model import Hypergraph
+from incidence_engine.operators.traversal import DEFAULT, Traversal
 from incidence_engine.scratch import materialise
 from incidence_engine.sources.build import hash_number
 
 SOURCE_V, SOURCE_E = ["source", "vertex_id"], ["source", "hyperedge_id"]
 
 
-def dependencies(graph: Hypergraph, sources: DataFrame, multiplicity: DataFrame | None = None) -> DataFrame:
+def dependencies(graph: Hypergraph, sources: DataFrame, multiplicity: DataFrame | None = None, traversal: Traversal = DEFAULT) -> DataFrame:
     """(source, vertex_id, level, num_paths, dependency, contribution) for every source in ``sources``.
 
     dependency counts the vertex itself as a target; contribution does not, and is 0 for the source. ``multiplicity``
     (vertex_id, m): how many vertices of the original hypergraph each vertex stands for (default 1).
     """
-    vertices, hyperedges = count_paths(graph, sources)
+    vertices, hyperedges = count_paths(graph, sources, traversal)
     own = F.lit(1.0)
     if multiplicity is not None:
         vertices = vertices.join(multiplicity.select("vertex_id", F.col("m").cast("double").alias("own")), "vertex_id", "left")
@@ -57,10 +58,10 @@ def dependencies(graph: Hypergraph, sources: DataFrame, multiplicity: DataFrame
     return out.select(*SOURCE_V, "level", F.col("paths").alias("num_paths"), "dependency", contribution.alias("contribution"))
 
 
-def betweenness_from(graph: Hypergraph, source: int) -> DataFrame:
+def betweenness_from(graph: Hypergraph, source: int, traversal: Traversal = DEFAULT) -> DataFrame:
     """(vertex_id, level, num_paths, dependency, contribution) for the vertices that ``source`` reaches."""
     one = graph.vertices.sparkSession.createDataFrame([(source,)], "source long")
-    return dependencies(graph, one).drop("source")
+    return dependencies(graph, one, None, traversal).drop("source")
 
 
 def _scores(graph: Hypergraph, found: DataFrame, factor) -> DataFrame:

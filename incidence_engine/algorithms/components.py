@@ -32,6 +32,8 @@ def components(graph: Hypergraph, method: str = "labels", traversal: Traversal =
         v, front = _lowered(v, got, "vertex_id")
         if front is None:
             break
+    else:
+        raise RuntimeError(f"labels still change after {max_rounds} rounds")
     return v, e
 
 
@@ -69,6 +71,8 @@ def contract_stars(edges: DataFrame, max_rounds: int = 100) -> DataFrame:
         if seen == mark:
             break
         mark = seen
+    else:
+        raise RuntimeError(f"stars have not settled after {max_rounds} rounds")
     roots = current.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct()
     return current.select(F.col("a").alias("node"), F.col("b").alias("component")).union(roots)
 

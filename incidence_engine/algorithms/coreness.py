@@ -2,7 +2,8 @@
 
 Three ways with one result:
 
-* bucketed: vertices wait in buckets by induced degree; each round pops the smallest and touches only what its hyperedges touch.
+* bucketed: vertices wait in buckets by induced degree; each round pops the smallest and touches only what its hyperedges touch. As hyperedges go
+  whole, the members of one that is left are all left too, so the stored memberships are never rewritten: dead hyperedges accept no message.
 * rescan: each round filters all remaining vertices; the baseline.
 * fixpoint: every vertex starts at its degree and falls to the h-index of the smallest value among the other members of each of its
   hyperedges. Its rounds are far fewer than peeling rounds, which matters where a round is a cluster job.
@@ -15,8 +16,11 @@ from pyspark.sql import functions as F
 
 from incidence_engine.algorithms.components import components
 from incidence_engine.model import Hypergraph
+from incidence_engine.algorithms.search import Levels
 from incidence_engine.operators.buckets import BucketQueue
-from incidence_engine.scratch import discard, materialise
+from incidence_engine.operators.frontier import hyperedge_subset, push_to_hyperedges, push_to_vertices, vertex_subset
+from incidence_engine.operators.traversal import DEFAULT, Traversal
+from incidence_engine.scratch import Collected, discard, materialise
 from incidence_engine.shipping import ship_package
 
 
@@ -52,55 +56,66 @@ def peel_rest(frame):
     return pd.DataFrame(out, columns=["vertex_id", "coreness", "peel_round"])
 
 
-def coreness_bucketed(graph: Hypergraph, residual_rows: int = 200_000, stats: dict | None = None) -> DataFrame:
+def coreness_bucketed(graph: Hypergraph, residual_rows: int = 0, stats: dict | None = None, traversal: Traversal = DEFAULT) -> DataFrame:
     """(vertex_id, coreness, peel_round).
 
-    When at most ``residual_rows`` memberships and vertices are left, one task finishes them: the long tail of small rounds would cost a
-    job each. A pop takes everything at or below the current k at once. ``stats`` gets rounds and touched memberships.
+    ``residual_rows`` above 0: when at most so many memberships and vertices are left, one task finishes them, because the long tail
+    of small rounds costs a job each. ``stats`` gets rounds and touched memberships.
     """
     spark = graph.vertices.sparkSession
-    ship_package(spark)
+    graph = graph.undirected()
     queue = BucketQueue.build(_degrees(graph).select("vertex_id", F.col("degree").alias("bucket")))
-    live = materialise(graph.members, "live")
-    done: list[DataFrame] = []
+    done = Collected(spark, "vertex_id long, coreness long, peel_round long")
+    dead: Levels | None = None
     k, round_, touched = 0, 0, 0
-    left, memberships = queue.rows.count(), live.count()
+    left, memberships = queue.rows.count(), graph.members.count()
+    sizes = graph.members.groupBy("hyperedge_id").agg(F.count(F.lit(1)).alias("degree")) if residual_rows or stats is not None else None
     while left:
-        if left + memberships <= residual_rows:
-            rest = queue.rows.select("vertex_id").join(live, "vertex_id", "left")
-            rest = rest.select("hyperedge_id", "vertex_id", F.lit(k).alias("k"), F.lit(round_).alias("round"))
-            one = rest.withColumn("__one", F.lit(0)).groupBy("__one").applyInPandas(peel_rest, "vertex_id long, coreness long, peel_round long")
-            done.append(materialise(one, "peeled"))
-            round_ = done[-1].agg(F.max("peel_round")).first()[0]
+        if residual_rows and left + memberships - touched <= residual_rows:
+            round_ = _finished_in_one_task(graph, queue.rows, dead, k, round_, done)
             break
         k, front = queue.pop()
-        left -= front.count()
+        left -= queue.popped
         round_ += 1
-        done.append(front.select("vertex_id", F.lit(k).cast("long").alias("coreness"), F.lit(round_).cast("long").alias("peel_round")))
-        dead = live.join(front, "vertex_id", "left_semi").select("hyperedge_id").distinct()
-        lost = materialise(live.join(dead, "hyperedge_id", "left_semi"), "lost")
-        n = lost.count()
-        touched += n
-        memberships -= n
-        if not n:
+        done.add(front.select("vertex_id", F.lit(k).cast("long").alias("coreness"), F.lit(round_).cast("long").alias("peel_round")), queue.popped)
+        one = {"n": F.count(F.lit(1))}
+        found = push_to_hyperedges(graph, vertex_subset(front), one, dead.all() if dead else None, traversal=traversal).rows.select("hyperedge_id")
+        if dead is None:
+            dead = Levels(found)
+            if not dead.rows:
+                dead = None
+                continue
+        elif not dead.add(found):
             continue
-        counts = lost.groupBy("vertex_id").agg(F.count(F.lit(1)).alias("n")).join(queue.rows.select("vertex_id", "bucket"), "vertex_id")
+        if sizes is not None:
+            touched += dead.last.join(sizes, "hyperedge_id").agg(F.sum("degree")).first()[0]
+        if not left:
+            break
+        counts = push_to_vertices(graph, hyperedge_subset(dead.last), one, traversal=traversal).rows
+        counts = counts.join(queue.rows.select("vertex_id", "bucket"), "vertex_id")
         queue.move(counts.select("vertex_id", F.greatest(F.col("bucket") - F.col("n"), F.lit(k)).alias("bucket")))
-        rest = materialise(live.join(lost.select("hyperedge_id").distinct(), "hyperedge_id", "left_anti"), "live")
-        discard(live), discard(lost)
-        live = rest
+        discard(front)
     if stats is not None:
         stats |= {"rounds": round_, "touched": touched}
-    out = graph.vertices.select("vertex_id", F.lit(0).cast("long").alias("coreness"), F.lit(0).cast("long").alias("peel_round")).limit(0)
-    for part in done:
-        out = out.union(part)
-    return out
+    return done.all()
+
+
+def _finished_in_one_task(graph: Hypergraph, waiting: DataFrame, dead: Levels | None, k: int, round_: int, done: Collected) -> int:
+    """Peel what is left in one task; the number of the last round."""
+    ship_package(waiting.sparkSession)
+    live = graph.members if dead is None else graph.members.join(dead.all().select("hyperedge_id"), "hyperedge_id", "left_anti")
+    rest = waiting.select("vertex_id").join(live, "vertex_id", "left")
+    rest = rest.select("hyperedge_id", "vertex_id", F.lit(k).alias("k"), F.lit(round_).alias("round"))
+    one = rest.withColumn("__one", F.lit(0)).groupBy("__one").applyInPandas(peel_rest, "vertex_id long, coreness long, peel_round long")
+    peeled = materialise(one, "peeled")
+    done.add(peeled)
+    return peeled.agg(F.max("peel_round")).first()[0]
 
 
 def coreness_rescan(graph: Hypergraph, stats: dict | None = None) -> DataFrame:
     """(vertex_id, coreness): for k = 0, 1, ... drop all vertices of induced degree at most k until none is left."""
     live, left = materialise(graph.members, "live"), materialise(graph.vertices.select("vertex_id"), "left")
-    done: list[DataFrame] = []
+    done = Collected(graph.vertices.sparkSession, "vertex_id long, coreness long")
     k = round_ = touched = 0
     while True:
         n = left.count()
@@ -114,7 +129,7 @@ def coreness_rescan(graph: Hypergraph, stats: dict | None = None) -> DataFrame:
             k = max(k + 1, state.agg(F.min("degree")).first()[0])
             continue
         round_ += 1
-        done.append(front.select("vertex_id", F.lit(k).cast("long").alias("coreness")))
+        done.add(front.select("vertex_id", F.lit(k).cast("long").alias("coreness")))
         dead = live.join(front, "vertex_id", "left_semi").select("hyperedge_id").distinct()
         rest = materialise(live.join(dead, "hyperedge_id", "left_anti"), "live")
         new = materialise(left.join(front, "vertex_id", "left_anti"), "left")
@@ -123,10 +138,7 @@ def coreness_rescan(graph: Hypergraph, stats: dict | None = None) -> DataFrame:
         live, left = rest, new
     if stats is not None:
         stats |= {"rounds": round_, "touched": touched}
-    out = graph.vertices.select("vertex_id", F.lit(0).cast("long").alias("coreness")).limit(0)
-    for part in done:
-        out = out.union(part)
-    return out
+    return done.all()
 
 
 def coreness_fixpoint(graph: Hypergraph, max_rounds: int = 1000, stats: dict | None = None) -> DataFrame:

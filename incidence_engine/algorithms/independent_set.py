@@ -40,9 +40,12 @@ def normalised_degree(graph: Hypergraph, largest: int = 12) -> float:
     return out
 
 
-def absorbed(members: DataFrame) -> DataFrame:
+def absorbed(members: DataFrame, budget: int = 500_000_000) -> DataFrame:
     """Memberships without hyperedges that contain another one (if the smaller is never full, neither is the larger); of equal
-    hyperedges the one with the smallest id stays."""
+    hyperedges the one with the smallest id stays. Pairs of hyperedges meet at common members: more than ``budget`` such meetings are refused."""
+    met = members.groupBy("vertex_id").agg(F.count(F.lit(1)).alias("d")).agg(F.sum(F.col("d") * F.col("d")).alias("n")).first()["n"] or 0
+    if met > budget:
+        raise ValueError(f"{met} pairs of hyperedges meet at a member; the budget is {budget}")
     size = members.groupBy("hyperedge_id").agg(F.count(F.lit(1)).alias("d"))
     sized = members.join(size, "hyperedge_id")
     a = sized.select("vertex_id", F.col("hyperedge_id").alias("small"), F.col("d").alias("d_small"))
@@ -73,13 +76,14 @@ def independent_set(
     live = materialise(absorbed(members) if absorb else members, "live")
     undecided = materialise(graph.vertices.select("vertex_id"), "undecided")
     decided: list[DataFrame] = []
-    p, left, round_ = float(probability), undecided.count(), 0
+    p, left, round_, touched = float(probability), undecided.count(), 0, 0
     # hyperedges of one member reject it before the first round
     live, undecided, left = _reject(live, undecided, left, 0, decided, prune)
     while left:
         round_ += 1
         if round_ > max_rounds:
             raise RuntimeError(f"{left} vertices are undecided after {max_rounds} rounds")
+        touched += live.count() if stats is not None else 0
         pick = materialise(undecided.where(sampled(round_, p, seed)), "sample")
         n_pick = pick.count()
         size = live.join(pick.withColumn("s", F.lit(1)), "vertex_id", "left").groupBy("hyperedge_id")
@@ -103,7 +107,7 @@ def independent_set(
         elif adaptive:
             p = min(float(probability), 2 * p) if not n_pick else p / 2
     if stats is not None:
-        stats["rounds"] = round_
+        stats |= {"rounds": round_, "touched": touched}
     out = graph.vertices.select("vertex_id", F.lit(None).cast("boolean").alias("in_set"), F.lit(0).alias("round")).limit(0)
     for part in decided:
         out = out.union(part)

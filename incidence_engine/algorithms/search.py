@@ -17,6 +17,7 @@ class Levels:
 
     def __init__(self, first: DataFrame):
         self.parts = [materialise(first, "level")]
+        self.rows = self.parts[0].count()
 
     @property
     def last(self) -> DataFrame:
@@ -31,9 +32,11 @@ class Levels:
     def add(self, rows: DataFrame) -> bool:
         """Write the rows of a round; False if there are none."""
         part = materialise(rows, "level")
-        if part.isEmpty():
+        n = part.count()
+        if not n:
             discard(part)
             return False
+        self.rows = n
         if len(self.parts) > COMPACT_EVERY:
             folded = materialise(self.all(), "levels")
             for old in self.parts:
@@ -43,6 +46,11 @@ class Levels:
         return True
 
 
+def out_of_rounds(what: str, rounds: int) -> RuntimeError:
+    """What a search raises that is not finished after its last round."""
+    return RuntimeError(f"{what} is not finished after {rounds} rounds")
+
+
 def _source(graph: Hypergraph, source: int) -> DataFrame:
     return graph.vertices.where(F.col("vertex_id") == source).select("vertex_id").distinct()
 
@@ -56,21 +64,25 @@ def hypertree(graph: Hypergraph, source: int, traversal: Traversal = DEFAULT, ma
     null = F.lit(None).cast("long")
     v = Levels(_source(graph, source).select("vertex_id", F.lit(0).cast("long").alias("level"), null.alias("predecessor")))
     e: Levels | None = None
-    for level in range(1, max_rounds):
+    for level in range(1, max_rounds + 1):
         front = v.last.select("vertex_id")
         seen = e.all() if e else None
-        found = expand(graph.feeds, "vertex_id", "hyperedge_id", front, {"predecessor": F.min("vertex_id")}, seen, traversal)
+        found = expand(graph.feeds, "vertex_id", "hyperedge_id", front, {"predecessor": F.min("vertex_id")}, seen, traversal, rows=v.rows)
         found = found.select("hyperedge_id", F.lit(level).cast("long").alias("level"), "predecessor")
         if e is None:
             e = Levels(found)
-            if e.last.isEmpty():
+            if not e.rows:
                 break
         elif not e.add(found):
             break
         front = e.last.select("hyperedge_id")
-        found = expand(graph.reaches, "hyperedge_id", "vertex_id", front, {"predecessor": F.min("hyperedge_id")}, v.all(), traversal)
+        found = expand(
+            graph.reaches, "hyperedge_id", "vertex_id", front, {"predecessor": F.min("hyperedge_id")}, v.all(), traversal, rows=e.rows
+        )
         if not v.add(found.select("vertex_id", F.lit(level).cast("long").alias("level"), "predecessor")):
             break
+    else:
+        raise out_of_rounds("the hypertree", max_rounds)
     out = v.all().select(F.lit("v").alias("kind"), F.col("vertex_id").alias("id"), "level", "predecessor")
     if e is None:
         return out
@@ -94,10 +106,10 @@ def hyperpath_tree(graph: Hypergraph, source: int, traversal: Traversal = DEFAUL
     waiting = materialise(
         graph.feeds.groupBy("hyperedge_id").agg(F.count(F.lit(1)).alias("missing")), "waiting"
     )
-    for level in range(1, max_rounds):
+    for level in range(1, max_rounds + 1):
         met = expand(
             graph.feeds, "vertex_id", "hyperedge_id", v.last.select("vertex_id"),
-            {"n": F.count(F.lit(1)), "predecessor": F.min("vertex_id")}, None, traversal,
+            {"n": F.count(F.lit(1)), "predecessor": F.min("vertex_id")}, None, traversal, rows=v.rows,
         )
         counted = materialise(
             waiting.join(met, "hyperedge_id", "left").select(
@@ -110,14 +122,18 @@ def hyperpath_tree(graph: Hypergraph, source: int, traversal: Traversal = DEFAUL
         waiting = counted.where("missing > 0").select("hyperedge_id", "missing")
         if e is None:
             e = Levels(found)
-            if e.last.isEmpty():
+            if not e.rows:
                 break
         elif not e.add(found):
             break
         front = e.last.select("hyperedge_id")
-        found = expand(graph.reaches, "hyperedge_id", "vertex_id", front, {"predecessor": F.min("hyperedge_id")}, v.all(), traversal)
+        found = expand(
+            graph.reaches, "hyperedge_id", "vertex_id", front, {"predecessor": F.min("hyperedge_id")}, v.all(), traversal, rows=e.rows
+        )
         if not v.add(found.select("vertex_id", F.lit(level).cast("long").alias("level"), "predecessor")):
             break
+    else:
+        raise out_of_rounds("the hyperpath tree", max_rounds)
     out = v.all().select(F.lit("v").alias("kind"), F.col("vertex_id").alias("id"), "level", "predecessor")
     if e is None:
         return out
@@ -134,27 +150,29 @@ def count_paths(graph: Hypergraph, sources: DataFrame, traversal: Traversal = DE
     first = sources.select("source", F.col("source").alias("vertex_id")).join(graph.vertices.select("vertex_id"), "vertex_id", "left_semi")
     v = Levels(first.select(*key_v, F.lit(0).cast("long").alias("level"), F.lit(1.0).alias("paths")))
     e: Levels | None = None
-    for level in range(1, max_rounds):
+    for level in range(1, max_rounds + 1):
         stamp = F.lit(level).cast("long").alias("level")
         front = v.last.select("source", "vertex_id", "paths")
-        met = graph.feeds.join(front, "vertex_id")
-        met = met.join(e.all(), key_e, "left_anti") if e else met
-        found = met.groupBy(*key_e).agg(F.sum("paths").alias("paths")).select(*key_e, stamp, "paths")
+        sums, seen = {"paths": F.sum("paths")}, e.all() if e else None
+        found = expand(graph.feeds, "vertex_id", "hyperedge_id", front, sums, seen, traversal, rows=v.rows, also=("source",))
+        found = found.select(*key_e, stamp, "paths")
         if e is None:
             e = Levels(found)
-            if e.last.isEmpty():
+            if not e.rows:
                 break
         elif not e.add(found):
             break
         front = e.last.select("source", "hyperedge_id", "paths")
-        met = graph.reaches.join(front, "hyperedge_id").join(v.all(), key_v, "left_anti")
-        if not v.add(met.groupBy(*key_v).agg(F.sum("paths").alias("paths")).select(*key_v, stamp, "paths")):
+        found = expand(graph.reaches, "hyperedge_id", "vertex_id", front, sums, v.all(), traversal, rows=e.rows, also=("source",))
+        if not v.add(found.select(*key_v, stamp, "paths")):
             break
+    else:
+        raise out_of_rounds("counting paths", max_rounds)
     return v.all(), e.all()
 
 
-def shortest_path_counts(graph: Hypergraph, source: int) -> DataFrame:
+def shortest_path_counts(graph: Hypergraph, source: int, traversal: Traversal = DEFAULT) -> DataFrame:
     """(vertex_id, level, num_paths) of the vertices that ``source`` reaches."""
     one = graph.vertices.sparkSession.createDataFrame([(source,)], "source long")
-    vertices, _ = count_paths(graph, one)
+    vertices, _ = count_paths(graph, one, traversal)
     return vertices.select("vertex_id", "level", F.col("paths").alias("num_paths"))

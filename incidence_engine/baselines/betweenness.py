@@ -27,6 +27,8 @@ def betweenness_pairwise_expand(graph: Hypergraph, source: int, stats: dict | No
         found = pairs.groupBy("vertex_id").agg(F.sum("paths").alias("paths"))
         if not v.add(found.select("vertex_id", F.lit(level).cast("long").alias("level"), "paths")):
             break
+    else:
+        raise RuntimeError("levels are not finished after 9999 rounds")
     vertices = materialise(v.all(), "paths")
     deepest = vertices.agg(F.max("level")).first()[0] or 0
     current = materialise(vertices.where(F.col("level") == deepest).withColumn("dependency", F.lit(1.0)), "dep")

@@ -39,13 +39,15 @@ def graph_bfs(edges: DataFrame, source: int, max_rounds: int = 10_000) -> DataFr
     spark = edges.sparkSession
     front = materialise(spark.createDataFrame([(source, 0)], "vertex_id long, level long"), "level")
     seen = front
-    for level in range(1, max_rounds):
+    for level in range(1, max_rounds + 1):
         near = edges.join(front.select(F.col("vertex_id").alias("src")), "src").select(F.col("dst").alias("vertex_id")).distinct()
         new = near.join(seen.select("vertex_id"), "vertex_id", "left_anti").withColumn("level", F.lit(level).cast("long"))
         front = materialise(new, "level")
         if front.isEmpty():
             break
         seen = materialise(seen.union(front), "levels")
+    else:
+        raise RuntimeError(f"levels are not finished after {max_rounds} rounds")
     return seen
 
 
@@ -73,6 +75,8 @@ def graph_sssp(edges: DataFrame, source: int, max_rounds: int = 10_000) -> DataF
         if state is not front:
             discard(state)
         state, front = new, better
+    else:
+        raise RuntimeError(f"distances still fall after {max_rounds} rounds")
     return state
 
 

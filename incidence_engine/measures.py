@@ -5,9 +5,10 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from incidence_engine.ids import prefix_sum
 from incidence_engine.model import Hypergraph
 
 
@@ -38,11 +39,9 @@ def rank_accuracy(exact: DataFrame, estimate: DataFrame, k: int = 10) -> dict[st
     both = exact.withColumnRenamed("score", "a").join(estimate.withColumnRenamed("score", "b"), "vertex_id")
 
     def ranked(rows: DataFrame, column: str) -> DataFrame:
-        # ranks of distinct scores from their counts; the window holds one row per distinct score
-        counts = rows.groupBy(column).agg(F.count(F.lit(1)).alias("n"))
-        before = F.sum("n").over(Window.orderBy(column).rowsBetween(Window.unboundedPreceding, -1))
-        ranks = counts.select(column, (F.coalesce(before, F.lit(0)) + (F.col("n") + 1) / 2).alias(f"rank_{column}"))
-        return rows.join(ranks, column)
+        # ranks of distinct scores from a prefix sum of their counts
+        counts = prefix_sum(rows.groupBy(column).agg(F.count(F.lit(1)).alias("n")), [column], "n", "before")
+        return rows.join(counts.select(column, (F.col("before") + (F.col("n") + 1) / 2).alias(f"rank_{column}")), column)
 
     both = ranked(ranked(both, "a"), "b")
     row = both.agg(F.avg(F.abs(F.col("a") - F.col("b"))).alias("mae"), F.corr("rank_a", "rank_b").alias("rho")).first()

@@ -8,7 +8,7 @@ from functools import cached_property
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from incidence_engine.scratch import materialise
+from incidence_engine.scratch import bucketed, materialise
 
 
 @dataclass(frozen=True)
@@ -17,13 +17,18 @@ class Hypergraph:
 
     incidence: (hyperedge_id long, vertex_id long, role string). Role ``in``: the vertex feeds the hyperedge; ``out``: the hyperedge
     reaches the vertex; ``both``: an undirected membership, which is both. ``vertices`` holds all vertex ids, isolated ones too;
-    ``hyperedges`` all hyperedge ids with a weight. ``flipped`` swaps the meaning of the roles without touching data.
+    ``hyperedges`` all hyperedge ids with a weight. ``flipped`` swaps the meaning of the roles without touching data. ``unit``: all weights
+    are 1, so memberships get theirs without a join.
     """
 
     incidence: DataFrame
     vertices: DataFrame
     hyperedges: DataFrame
     flipped: bool = False
+    unit: bool = False
+
+    def _weighted(self, rows: DataFrame) -> DataFrame:
+        return rows.withColumn("weight", F.lit(1.0)) if self.unit else rows.join(self.hyperedges, "hyperedge_id")
 
     def _side(self, role: str) -> DataFrame:
         rows = self.incidence.where(F.col("role").isin("both", role)).select("hyperedge_id", "vertex_id")
@@ -36,27 +41,29 @@ class Hypergraph:
     @cached_property
     def feeds(self) -> DataFrame:
         """(vertex_id, hyperedge_id, weight) of memberships that go from vertex to hyperedge."""
-        rows = self._side("out" if self.flipped else "in").join(self.hyperedges, "hyperedge_id")
+        rows = self._weighted(self._side("out" if self.flipped else "in"))
         return rows.select("vertex_id", "hyperedge_id", "weight")
 
     @cached_property
     def reaches(self) -> DataFrame:
         """(hyperedge_id, vertex_id, weight) of memberships that go from hyperedge to vertex."""
-        rows = self._side("in" if self.flipped else "out").join(self.hyperedges, "hyperedge_id")
+        rows = self._weighted(self._side("in" if self.flipped else "out"))
         return rows.select("hyperedge_id", "vertex_id", "weight")
 
     def stored(self) -> "Hypergraph":
-        """The same hypergraph with both directions written out, each dealt and sorted by its source side.
+        """The same hypergraph with both directions written out as tables bucketed and sorted by their source side, and the degrees beside them.
 
-        A sparse step then prunes row groups by key, and a dense step scans one copy.
+        A join on the source side then needs no exchange of memberships, a step from few sources reads their buckets and row groups only, and no
+        method counts degrees again.
         """
-        sides = materialise(self.vertices, "vertices"), materialise(self.hyperedges, "hyperedges")
         rows = materialise(self.incidence, "incidence")
-        out = replace(self, incidence=rows, vertices=sides[0], hyperedges=sides[1])
-        feeds = out.feeds.repartition("vertex_id").sortWithinPartitions("vertex_id")
-        reaches = out.reaches.repartition("hyperedge_id").sortWithinPartitions("hyperedge_id")
-        out.__dict__["feeds"] = materialise(feeds, "feeds")
-        out.__dict__["reaches"] = materialise(reaches, "reaches")
+        out = replace(self, incidence=rows, vertices=materialise(self.vertices, "vertices"), hyperedges=materialise(self.hyperedges, "hyperedges"))
+        for name, source in (("feeds", "vertex_id"), ("reaches", "hyperedge_id")):
+            edges = bucketed(getattr(out, name), source, name)
+            edges.degrees = materialise(edges.groupBy(source).agg(F.count(F.lit(1)).alias("degree")), "degrees")
+            row = edges.degrees.agg(F.sum("degree").alias("n"), F.max("degree").alias("m")).first()
+            edges.facts = (row["n"] or 0, row["m"] or 0)
+            out.__dict__[name] = edges
         return out
 
     def transposed(self) -> "Hypergraph":
@@ -68,6 +75,12 @@ class Hypergraph:
                 out.__dict__[b] = self.__dict__[a].select(*names, "weight")
         return out
 
+    def undirected(self) -> "Hypergraph":
+        """The same memberships without roles; the hypergraph itself if it has none."""
+        if not self.directed:
+            return self
+        return replace(self, incidence=self.members.withColumn("role", F.lit("both")), flipped=False)
+
     @property
     def members(self) -> DataFrame:
         """(hyperedge_id, vertex_id), each membership once whatever its role."""

@@ -67,10 +67,11 @@ each_vertex = each
 each_hyperedge = each
 
 
-def _finish(rows: DataFrame, key: str, keep: Column | None, emit: str) -> Subset | None:
-    """``emit``: unique (group-by output needs no further pass), dedup (drop repeats all the same), none."""
+def _finish(rows: DataFrame, key: str, keep: Column | None, emit: str) -> Subset | DataFrame:
+    """``emit``: unique (group-by output needs no further pass), dedup (drop repeats all the same), none (no subset is built: the
+    combined values of all targets are handed back as they are, to become their state)."""
     if emit == "none":
-        return None
+        return rows
     rows = rows.where(keep) if keep is not None else rows
     return Subset(rows.dropDuplicates([key]) if emit == "dedup" else rows, key)
 
@@ -78,7 +79,7 @@ def _finish(rows: DataFrame, key: str, keep: Column | None, emit: str) -> Subset
 def push_to_hyperedges(
     graph: Hypergraph, subset: Subset, combine: dict[str, Column], visited: DataFrame | None = None,
     keep: Column | None = None, emit: str = "unique", traversal: Traversal = DEFAULT,
-) -> Subset | None:
+) -> Subset | DataFrame:
     """From vertices to the hyperedges they feed. Messages may use the subset's columns and ``weight``."""
     rows = expand(graph.feeds, "vertex_id", "hyperedge_id", subset.ids(), combine, visited, traversal)
     return _finish(rows, "hyperedge_id", keep, emit)
@@ -87,7 +88,7 @@ def push_to_hyperedges(
 def push_to_vertices(
     graph: Hypergraph, subset: Subset, combine: dict[str, Column], visited: DataFrame | None = None,
     keep: Column | None = None, emit: str = "unique", traversal: Traversal = DEFAULT,
-) -> Subset | None:
+) -> Subset | DataFrame:
     """From hyperedges to the vertices they reach."""
     rows = expand(graph.reaches, "hyperedge_id", "vertex_id", subset.ids(), combine, visited, traversal)
     return _finish(rows, "vertex_id", keep, emit)

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -59,12 +61,13 @@ def balance(rows: DataFrame, keys: list[str]) -> DataFrame:
     return sizes.agg(F.count(F.lit(1)).alias("groups"), F.max("n").alias("largest"), F.percentile_approx("n", 0.5).alias("median"))
 
 
-def packed(graph: Hypergraph, cap: int = 100_000, delta: bool = False) -> DataFrame:
-    """(hyperedge_id, shard, members, cardinality): sorted members as arrays of at most about ``cap``; larger hyperedges are sharded.
+def packed(graph: Hypergraph, cap: int = 100_000, delta: bool = False, key: str = "hyperedge_id") -> DataFrame:
+    """(key, shard, members, cardinality): sorted ids of the other side as arrays of at most about ``cap``; larger lists are sharded.
 
     ``delta``: first differences in place of members, which are small numbers in dense hyperedges.
     """
-    rows = split_hubs(graph.members, "hyperedge_id", cap).groupBy("hyperedge_id", "shard").agg(F.array_sort(F.collect_list("vertex_id")).alias("members"))
+    other = "vertex_id" if key == "hyperedge_id" else "hyperedge_id"
+    rows = split_hubs(graph.members, key, cap).groupBy(key, "shard").agg(F.array_sort(F.collect_list(other)).alias("members"))
     rows = rows.withColumn("cardinality", F.size("members").cast("long"))
     if not delta:
         return rows
@@ -72,16 +75,45 @@ def packed(graph: Hypergraph, cap: int = 100_000, delta: bool = False) -> DataFr
     return rows.withColumn("members", F.zip_with("members", F.slice(before, 1, F.size("members")), lambda a, b: a - b))
 
 
-def unpacked(rows: DataFrame, delta: bool = False) -> DataFrame:
-    """(hyperedge_id, vertex_id) from :func:`packed`."""
+def unpacked(rows: DataFrame, delta: bool = False, key: str = "hyperedge_id", block: int = 256) -> DataFrame:
+    """(hyperedge_id, vertex_id) from :func:`packed`. Differences are summed block by block: by the sum of the blocks before, and inside."""
+    other = "vertex_id" if key == "hyperedge_id" else "hyperedge_id"
     if delta:
-        add = F.aggregate(
-            "members", F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<bigint>").alias("out")),
-            lambda s, d: F.struct((s["at"] + d).alias("at"), F.concat(s["out"], F.array(s["at"] + d)).alias("out")),
-            lambda s: s["out"],
-        )
-        rows = rows.withColumn("members", add)
-    return rows.select("hyperedge_id", F.explode_outer("members").alias("vertex_id")).where("vertex_id is not null")
+        zero, add = F.lit(0).cast("long"), lambda s, d: s + d
+        numbers = F.sequence(F.lit(0), F.greatest(F.floor((F.size("members") - 1) / block).cast("int"), F.lit(0)))
+        rows = rows.select(key, "members", F.posexplode(F.transform(numbers, lambda b: F.slice("members", b * block + 1, block))).alias("block", "own"))
+        blocks = F.transform(numbers, lambda b: F.aggregate(F.slice("members", b * block + 1, block), zero, add))
+        base = F.aggregate(F.slice(blocks, F.lit(1), F.col("block")), zero, add)
+        inside = F.transform("own", lambda d, i: F.aggregate(F.slice("own", F.lit(1), i + 1), F.col("base"), add))
+        rows = rows.select(key, "own", base.alias("base")).select(key, inside.alias("members"))
+    return rows.select(key, F.explode_outer("members").alias(other)).where(f"{other} is not null").select("hyperedge_id", "vertex_id")
+
+
+def compressed(graph: Hypergraph, cap: int = 4096) -> Hypergraph:
+    """An undirected hypergraph whose memberships lie delta-coded in arrays, once by either side, and are decoded as a step reads them.
+
+    A step from few sources filters the packed rows by key before it decodes them. Weights are 1.
+    """
+    if graph.directed:
+        raise ValueError("compressed adjacency is for undirected hypergraphs")
+    out = replace(graph, vertices=materialise(graph.vertices, "vertices"), hyperedges=materialise(graph.hyperedges, "hyperedges"))
+    for name, key in (("feeds", "vertex_id"), ("reaches", "hyperedge_id")):
+        rows = materialise(packed(graph, cap, True, key).repartition(key).sortWithinPartitions(key), "packed")
+        edges = unpacked(rows, True, key).withColumn("weight", F.lit(1.0))
+        edges.degrees = materialise(rows.groupBy(key).agg(F.sum("cardinality").alias("degree")), "degrees")
+        row = edges.degrees.agg(F.sum("degree").alias("n"), F.max("degree").alias("m")).first()
+        edges.facts = (row["n"] or 0, row["m"] or 0)
+        out.__dict__[name] = edges
+    return out
+
+
+def arranged(graph: Hypergraph, strategy: str, parts: int) -> Hypergraph:
+    """The hypergraph with its memberships dealt by a partitioning strategy, both directions from one copy, as systems without a sorted copy hold it."""
+    rows = materialise(graph.members.withColumn("part", partition_key(strategy, parts)).repartition(parts, "part"), "arranged")
+    out = replace(graph, vertices=materialise(graph.vertices, "vertices"), hyperedges=materialise(graph.hyperedges, "hyperedges"))
+    out.__dict__["feeds"] = rows.select("vertex_id", "hyperedge_id", F.lit(1.0).alias("weight"))
+    out.__dict__["reaches"] = rows.select("hyperedge_id", "vertex_id", F.lit(1.0).alias("weight"))
+    return out
 
 
 def compression_report(graph: Hypergraph) -> dict[str, int]:

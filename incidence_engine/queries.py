@@ -16,7 +16,8 @@ from incidence_engine.ids import dense_ids, prefix_sum
 from incidence_engine.operators import frontier as ops
 from incidence_engine.operators.buckets import BucketQueue
 from incidence_engine.operators.traversal import Traversal
-from incidence_engine.scratch import materialise
+from incidence_engine.plans import layout
+from incidence_engine.scratch import Collected, materialise
 from incidence_engine.sources import build
 from incidence_engine.streaming import events as stream
 
@@ -90,15 +91,12 @@ def _op_transpose(spark, sf_dir):
 
 def _op_bucket_order(spark, sf_dir):
     degree = build.basket(spark, sf_dir).vertex_degrees().select("vertex_id", F.col("deg_fed").alias("bucket"))
-    queue = BucketQueue.build(degree, "dec")
-    out = None
-    for place in range(3):
-        popped = queue.pop()
-        if popped is None:
-            break
-        rows = popped[1].select(F.lit(place).cast("long").alias("place"), F.lit(popped[0]).cast("long").alias("bucket"), "vertex_id")
-        out = rows if out is None else out.union(rows)
-    return out
+    queue, out = BucketQueue.build(degree, "dec"), Collected(spark, "place long, bucket long, vertex_id long")
+    place = 0
+    while (popped := queue.pop()) is not None:
+        out.add(popped[1].select(F.lit(place).cast("long").alias("place"), F.lit(popped[0]).cast("long").alias("bucket"), "vertex_id"), queue.popped)
+        place += 1
+    return out.all()
 
 
 def _prefix_sum(spark, sf_dir):
@@ -237,7 +235,9 @@ def _weights(spark, sf_dir):
 def _set(op: str) -> Query:
     def run(spark, sf_dir):
         a, b = relational.large_and_small(spark, sf_dir)
-        return {"union": a.union(b).distinct(), "intersect": a.intersect(b), "except": a.exceptAll(b)}[op]
+        every = {"union": lambda: a.union(b).distinct(), "union_all": lambda: a.union(b), "intersect": lambda: a.intersect(b)}
+        every |= {"intersect_all": lambda: a.intersectAll(b), "except": lambda: a.exceptAll(b)}
+        return every[op]()
 
     return run
 
@@ -248,9 +248,73 @@ def _top_rank(spark, sf_dir):
 
 
 def _private(spark, sf_dir):
-    return betweenness.private_vertices(build.links(spark, sf_dir).stored()).select("vertex_id", "representative", F.col("m").cast("long").alias("m"))
+    return betweenness.private_vertices(build.shared_lines(spark, sf_dir).stored()).select("vertex_id", "representative", F.col("m").cast("long").alias("m"))
 
 
+WORKLOADS = {"basket": (build.basket, BASKET), "supplied": (build.supplied, SUPP), "event_days": (build.event_days, EVENT), "links": (build.links, LINK)}
+
+
+def _over_inputs(facts) -> Query:
+    """One row of ``facts`` (hypergraph -> DataFrame) for each input of the workloads, its name before it."""
+
+    def run(spark, sf_dir):
+        out = None
+        for name, (make, _) in WORKLOADS.items():
+            rows = facts(make(spark, sf_dir).stored()).select(F.lit(name).alias("input"), "*")
+            out = rows if out is None else out.unionByName(rows)
+        return out
+
+    return run
+
+
+def _least(graph) -> int:
+    return graph.vertices.agg(F.min("vertex_id")).first()[0]
+
+
+def _level_facts(graph) -> DataFrame:
+    rows = search.hyper_levels(graph, _least(graph))
+    return rows.groupBy("kind").agg(F.max("level").alias("depth"), F.count(F.lit(1)).alias("reached"))
+
+
+def _component_facts(graph) -> DataFrame:
+    sizes = components.component_sizes(components.components(graph, "star")[0])
+    return sizes.agg(F.count(F.lit(1)).alias("n"), F.max("n_vertices").alias("largest"))
+
+
+def _rank_facts(graph) -> DataFrame:
+    ranks = pagerank.pagerank(graph, max_iter=1)
+    return ranks.agg(F.round(F.sum("rank"), 6).alias("mass"), F.round(F.max("rank"), 9).alias("top"))
+
+
+def _core_facts(graph) -> DataFrame:
+    return coreness.coreness_fixpoint(graph).agg(F.max("coreness").alias("deepest"), F.sum("coreness").alias("total"))
+
+
+def _touched(spark, sf_dir):
+    """Memberships that each traversal mode touches on customers and the parts they bought."""
+    graph = build.bought(spark, sf_dir).stored()
+    rows = []
+    for mode in ("sparse", "dense", "dense_push", "hybrid"):
+        trace: list = []
+        search.hypertree(graph, _least(graph), Traversal(mode, trace=trace))
+        rows.append((mode, len(trace), measures.work(trace)))
+    return spark.createDataFrame(rows, "mode string, half_steps long, touched long")
+
+
+def _peeling(spark, sf_dir):
+    """Rounds and deletions of the bucketed and the rescanning form: what is deleted is every membership once."""
+    graph, rows = build.basket(spark, sf_dir).stored(), []
+    stats: dict = {}
+    coreness.coreness_bucketed(graph, stats=stats).count()
+    rows.append(("bucketed", stats["rounds"], stats["touched"]))
+    stats = {}
+    coreness.coreness_rescan(graph, stats=stats).count()
+    rows.append(("rescan", stats["rounds"], None))
+    return spark.createDataFrame(rows, "method string, rounds long, deleted long")
+
+
+BOUGHT = "SELECT DISTINCT o_custkey AS e, l_partkey AS v FROM lineitem JOIN orders ON l_orderkey = o_orderkey"
+
 _ON_BASKET = lambda f: lambda spark, sf_dir: f(build.basket(spark, sf_dir).stored())
 _ON_SUPP = lambda f: lambda spark, sf_dir: f(build.supplied(spark, sf_dir).stored())
 _ON_LINK = lambda f: lambda spark, sf_dir: f(build.links(spark, sf_dir).stored())
@@ -327,7 +391,7 @@ def _table() -> dict[str, tuple[Query, str | None]]:
     q["op_transpose"] = (_op_transpose, f"SELECT v AS vertex_id, count(*) FILTER (role = 'out') AS deg_feeds, count(*) FILTER (role = 'in') AS deg_fed FROM ({oracles.PARITY}) GROUP BY v")
     q["op_bucket_order"] = (
         _op_bucket_order,
-        f"SELECT rk - 1 AS place, d AS bucket, v AS vertex_id FROM (SELECT v, d, dense_rank() OVER (ORDER BY d DESC) AS rk FROM (SELECT v, count(*) AS d FROM ({BASKET}) GROUP BY v)) WHERE rk <= 3",
+        f"SELECT rk - 1 AS place, d AS bucket, v AS vertex_id FROM (SELECT v, d, dense_rank() OVER (ORDER BY d DESC) AS rk FROM (SELECT v, count(*) AS d FROM ({BASKET}) GROUP BY v))",
     )
     q["prefix_sum"] = (_prefix_sum, f"SELECT v AS vertex_id, d AS degree, (sum(d) OVER (ORDER BY v) - d)::BIGINT AS before FROM (SELECT v, count(*) AS d FROM ({BASKET}) GROUP BY v)")
     # searches
@@ -349,6 +413,10 @@ def _table() -> dict[str, tuple[Query, str | None]]:
     q["sssp_v"] = (_distances("v"), oracles.distances(BASKET, "SELECT v AS id, d AS distance FROM {v}"))
     q["sssp_e"] = (_distances("e"), oracles.distances(BASKET, "SELECT e AS id, d AS distance FROM {e}"))
     q["sssp_unit"] = (_distances("v", True), oracles.distances(BASKET, "SELECT v AS id, d AS distance FROM {v}", True, 6))
+    for strategy in layout.STRATEGIES:
+        arranged = lambda s, d, how=strategy: search.hyper_levels(layout.arranged(build.basket(s, d), how, 16), 0)
+        q["bfs_levels__" + strategy] = (arranged, oracles.levels(BASKET, _LV, 5))
+    q["bfs_levels__compressed"] = (lambda s, d: search.hyper_levels(layout.compressed(build.basket(s, d)), 0), oracles.levels(BASKET, _LV, 5))
     # ranks
     q["pagerank_1"] = (_ranks(1), oracles.ranks(BASKET, "SELECT v AS vertex_id, round(r, 10) AS rank FROM {v}", 1))
     q["pagerank_10"] = (_ranks(10), oracles.ranks(BASKET, "SELECT v AS vertex_id, round(r, 10) AS rank FROM {v}", 10))
@@ -362,30 +430,37 @@ def _table() -> dict[str, tuple[Query, str | None]]:
         ),
     )
     q["random_walk"] = (_walk, oracles.ranks(BASKET, "SELECT v AS vertex_id, round(r, 10) AS rank FROM {v}", 4, 1.0))
+    q["sampled_walkers"] = (lambda s, d: pagerank.sampled_walkers(build.basket(s, d).stored(), 1000, 3), oracles.walkers(BASKET, 1000, 3))
     q["top_rank"] = (_top_rank, oracles.ranks(BASKET, "SELECT v AS vertex_id, round(r, 10) AS rank FROM {v} ORDER BY 2 DESC, 1 LIMIT 10", 5))
     # betweenness
     q["bc_source"] = (lambda s, d: _rounded(betweenness.betweenness_from(build.basket(s, d).stored(), 0)), oracles.paths(BASKET, _BC))
+    for suffix, how in {"__sparse": Traversal("sparse"), "__dense": Traversal("dense"), "__full_sweep": Traversal(full_sweep=True)}.items():
+        q["bc_source" + suffix] = (lambda s, d, how=how: _rounded(betweenness.betweenness_from(build.basket(s, d).stored(), 0, how)), oracles.paths(BASKET, _BC))
     q["bc_pairwise"] = (lambda s, d: _rounded(baseline_betweenness.betweenness_pairwise_expand(build.basket(s, d).stored(), 0)), oracles.paths(BASKET, _BC))
     q["bc_sampled"] = (_bc_sampled, oracles.paths(LINK, _SCORE.format(f="(SELECT count(DISTINCT v) FROM inc) / 8.0"), 8, _SAMPLE))
     exact = oracles.paths(LINK, _SCORE.format(f="1"), 8, "SELECT DISTINCT v AS s FROM inc")
     q["bc_exact"] = (_ON_LINK(lambda g: _rounded(betweenness.betweenness_exact(g))), exact)
-    q["bc_merged"] = (_ON_LINK(lambda g: _rounded(betweenness.betweenness_merged(g))), exact)
+    # shared lines have documents of one line only, which are merged there
+    q["bc_merged"] = (
+        lambda s, d: _rounded(betweenness.betweenness_merged(build.shared_lines(s, d).stored())),
+        oracles.paths(SHARED, _SCORE.format(f="1"), 8, "SELECT DISTINCT v AS s FROM inc"),
+    )
     q["private_vertices"] = (
         _private,
-        f"WITH inc AS ({LINK}), one AS (SELECT v, min(e) AS e FROM inc GROUP BY v HAVING count(*) = 1) "
+        f"WITH inc AS ({SHARED}), one AS (SELECT v, min(e) AS e FROM inc GROUP BY v HAVING count(*) = 1) "
         "SELECT v AS vertex_id, min(v) OVER (PARTITION BY e) AS representative, count(*) OVER (PARTITION BY e) AS m FROM one",
     )
     # coreness
     q["coreness"] = (_ON_BASKET(lambda g: coreness.coreness_bucketed(g).select("vertex_id", "coreness")), _D)
-    q["coreness_batch"] = (_ON_BASKET(lambda g: coreness.coreness_bucketed(g, residual_rows=0).select("vertex_id", "coreness")), _D)
+    q["coreness_local_finish"] = (_ON_BASKET(lambda g: coreness.coreness_bucketed(g, residual_rows=200_000).select("vertex_id", "coreness")), _D)
     q["coreness_rescan"] = (_ON_BASKET(coreness.coreness_rescan), _D)
     q["coreness_fixpoint"] = (_ON_BASKET(coreness.coreness_fixpoint), _D)
     q["coreness_histogram"] = (
         _ON_BASKET(lambda g: coreness.coreness_histogram(coreness.coreness_fixpoint(g))),
         oracles.core_values(BASKET, "SELECT c AS coreness, count(*) AS n_vertices FROM {c} GROUP BY c"),
     )
-    q["kcore_extract"] = (_kcore, None)
-    q["peel_rounds"] = (_rounds, None)
+    q["kcore_extract"] = (_kcore, oracles.core_components(SHARED, 5))
+    q["peel_rounds"] = (_rounds, oracles.peel_rounds(BASKET))
     # independent sets
     q["mis"] = (_mis, oracles.independent(BASKET))
     q["mis_check"] = (_mis_check, "SELECT 0::BIGINT AS full_hyperedges, 0::BIGINT AS free_vertices")
@@ -399,6 +474,29 @@ def _table() -> dict[str, tuple[Query, str | None]]:
     q["graph_bfs"] = (_graph_bfs, oracles.levels(BASKET, "SELECT v AS vertex_id, level FROM {v}", 5))
     q["graph_components"] = (_graph_components, oracles.component_labels(SHARED, "SELECT v AS vertex_id, c AS component FROM {v}"))
     q["graph_sssp"] = (_graph_sssp, oracles.distances(BASKET, "SELECT v AS id, d AS distance FROM {v}"))
+    # workloads as counters
+    union = lambda sql: " UNION ALL ".join(oracles.facts_of(name, sql(inc)) for name, (_, inc) in WORKLOADS.items())
+    least = lambda inc: f"SELECT min(v) FROM ({inc})"
+    q["workload_levels"] = (
+        _over_inputs(_level_facts),
+        union(
+            lambda inc: oracles.levels(inc, "SELECT 'v' AS kind, max(level) AS depth, count(*) AS reached FROM {v} UNION ALL SELECT 'e', max(level), count(*) FROM {e}", 8).replace(
+                "v0 AS MATERIALIZED (SELECT 0::BIGINT AS v", f"v0 AS MATERIALIZED (SELECT ({least(inc)})::BIGINT AS v"
+            )
+        ),
+    )
+    q["workload_components"] = (
+        _over_inputs(_component_facts),
+        union(lambda inc: oracles.component_labels(inc, "SELECT count(*) AS n, max(m) AS largest FROM (SELECT c, count(*) AS m FROM {v} GROUP BY c)", 12)),
+    )
+    q["workload_ranks"] = (_over_inputs(_rank_facts), union(lambda inc: oracles.ranks(inc, "SELECT round(sum(r), 6) AS mass, round(max(r), 9) AS top FROM {v}", 1)))
+    q["workload_coreness"] = (_over_inputs(_core_facts), union(lambda inc: oracles.core_values(inc, "SELECT max(c) AS deepest, sum(c)::BIGINT AS total FROM {c}")))
+    q["workload_traversals"] = (_touched, oracles.touched(BOUGHT, least(BOUGHT), 5))
+    rounds = oracles.peel_rounds(BASKET)
+    q["workload_peeling"] = (
+        _peeling,
+        f"SELECT 'bucketed' AS method, rounds, (SELECT count(*) FROM ({BASKET})) AS deleted FROM ({rounds}) UNION ALL SELECT 'rescan', rounds, NULL FROM ({rounds})",
+    )
     # relational surface
     q["hyperedge_overlap"] = (
         _ON_BASKET(relational.hyperedge_overlap),
@@ -437,6 +535,27 @@ def _table() -> dict[str, tuple[Query, str | None]]:
     q["parts_union"] = (_set("union"), f"SELECT v AS vertex_id FROM ({_BIG}) UNION SELECT v FROM ({_LONE})")
     q["parts_intersect"] = (_set("intersect"), f"SELECT v AS vertex_id FROM ({_BIG}) INTERSECT SELECT v FROM ({_LONE})")
     q["parts_except"] = (_set("except"), f"SELECT v AS vertex_id FROM ({_BIG}) EXCEPT ALL SELECT v FROM ({_LONE})")
+    q["parts_union_all"] = (_set("union_all"), f"SELECT v AS vertex_id FROM ({_BIG}) UNION ALL SELECT v FROM ({_LONE})")
+    q["parts_intersect_all"] = (_set("intersect_all"), f"SELECT v AS vertex_id FROM ({_BIG}) INTERSECT ALL SELECT v FROM ({_LONE})")
+    q["event_frames"] = (
+        lambda s, d: _rounded(relational.event_frames(s, d)),
+        "SELECT event_id, lag(event_id) OVER w AS previous, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 6) AS mean FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)",
+    )
+    q["degree_prefix"] = (_ON_BASKET(relational.degree_prefix), f"SELECT v AS vertex_id, (sum(d) OVER (ORDER BY v))::BIGINT AS running FROM (SELECT v, count(*) AS d FROM ({BASKET}) GROUP BY v)")
+    q["neighbour_sketch"] = (_ON_BASKET(relational.sketch_within), f"SELECT DISTINCT v AS vertex_id, true AS close FROM ({BASKET})")
+    sampled = oracles.number("concat_ws(':', '42', p_partkey::VARCHAR)") + " / 4294967296.0"
+    q["hash_sample"] = (
+        lambda s, d: relational.hash_sample(build.table(s, d, "part"), "p_partkey", 0.1).select("p_partkey"),
+        f"SELECT p_partkey FROM part WHERE {sampled} < 0.1",
+    )
+    q["stratified_sample"] = (
+        lambda s, d: relational.stratified_sample(build.table(s, d, "part"), "p_partkey", "p_size", {1: 0.5, 2: 0.25}).select("p_partkey", "p_size"),
+        f"SELECT p_partkey, p_size FROM part WHERE {sampled} < CASE p_size WHEN 1 THEN 0.5 WHEN 2 THEN 0.25 ELSE 0 END",
+    )
+    q["clicks_before_purchases"] = (
+        lambda s, d: stream.clicks_before_purchases(_events(s, d), _events(s, d)),
+        "SELECT a.event_id AS click_id, b.event_id AS purchase_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.ts <= b.ts AND a.ts >= b.ts - INTERVAL 1 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'",
+    )
     q["tumbling_groups"] = (
         lambda s, d: _rounded(_text(stream.tumbling_groups(_events(s, d)), "start"), 4),
         f"SELECT {_STAMP.format(c=chr(34) + 'start' + chr(34))} AS start, event_type, n_events, round(total, 4) AS total FROM (SELECT date_trunc('day', ts)::TIMESTAMP AS start, event_type, count(*) AS n_events, sum(value) AS total FROM events GROUP BY 1, 2)",

@@ -6,7 +6,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from incidence_engine.model import Hypergraph
-from incidence_engine.sources.build import basket, supplied, table
+from incidence_engine.ids import prefix_sum
+from incidence_engine.sources.build import basket, hash_number, supplied, table
 
 
 def hyperedge_overlap(graph: Hypergraph, least: int = 2) -> DataFrame:
@@ -137,3 +138,43 @@ def degree_quantiles(graph: Hypergraph) -> DataFrame:
     d = graph.members.groupBy("vertex_id").agg(F.count(F.lit(1)).alias("degree"))
     q = F.percentile("degree", F.array(F.lit(0.5), F.lit(0.9), F.lit(0.99)))
     return d.agg(q.alias("p")).select(F.posexplode("p").alias("q", "degree")).select(F.col("q").cast("long").alias("q"), "degree")
+
+
+def event_frames(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(event_id, previous, mean): per user the event before, and the mean value of the last three events, in order of time."""
+    order = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    events = table(spark, sf_dir, "events")
+    return events.select("event_id", F.lag("event_id").over(order).alias("previous"), F.avg("value").over(order.rowsBetween(-2, 0)).alias("mean"))
+
+
+def degree_prefix(graph: Hypergraph) -> DataFrame:
+    """(vertex_id, running): memberships of all vertices up to and with each one, in order of id, without a window over all rows."""
+    d = graph.members.groupBy("vertex_id").agg(F.count(F.lit(1)).alias("degree"))
+    return prefix_sum(d, ["vertex_id"], "degree", "before").select("vertex_id", (F.col("before") + F.col("degree")).alias("running"))
+
+
+def neighbour_count_approx(graph: Hypergraph, rsd: float = 0.02) -> DataFrame:
+    """(vertex_id, n): distinct other members of a vertex's hyperedges by a sketch: what is shuffled per vertex has a fixed size."""
+    b = graph.members.withColumnRenamed("vertex_id", "other")
+    near = graph.members.join(b, "hyperedge_id").where("vertex_id <> other")
+    counts = near.groupBy("vertex_id").agg(F.approx_count_distinct("other", rsd).alias("n"))
+    return graph.vertices.select("vertex_id").join(counts, "vertex_id", "left").na.fill(0, ["n"])
+
+
+def sketch_within(graph: Hypergraph, share: float = 0.15) -> DataFrame:
+    """(vertex_id, close): whether the sketched number of neighbours is within ``share`` of the counted one."""
+    both = neighbour_count(graph).withColumnRenamed("n", "exact").join(neighbour_count_approx(graph), "vertex_id")
+    return both.select("vertex_id", (F.abs(F.col("n") - F.col("exact")) <= share * F.col("exact")).alias("close"))
+
+
+def hash_sample(rows: DataFrame, key: str, share: float, seed: int = 42) -> DataFrame:
+    """The rows whose key's hash falls below ``share``: the same rows on every retry, and all rows of a key or none."""
+    return rows.where(hash_number(F.lit(seed), F.col(key)) / F.lit(2.0**32) < share)
+
+
+def stratified_sample(rows: DataFrame, key: str, stratum: str, shares: dict, seed: int = 42) -> DataFrame:
+    """:func:`hash_sample` with a share of its own for each value of ``stratum``; values that are not named have none."""
+    share = F.lit(0.0)
+    for value, part in shares.items():
+        share = F.when(F.col(stratum) == value, F.lit(part)).otherwise(share)
+    return rows.where(hash_number(F.lit(seed), F.col(key)) / F.lit(2.0**32) < share)

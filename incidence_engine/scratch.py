@@ -9,12 +9,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; where the session names none (tests), a temporary folder, set once."""
+    """``spark.checkpoint.dir``; where a session on one machine names none (tests), a temporary folder, set once."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
     context = spark.sparkContext
     if not context.getCheckpointDir():
+        if not context.master.startswith("local["):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         context.setCheckpointDir(tempfile.mkdtemp(prefix="shared_"))
     return context.getCheckpointDir().rstrip("/")
 
@@ -32,23 +34,64 @@ def new_folder(spark: SparkSession, tag: str) -> str:
     return path
 
 
-def materialise(df: DataFrame, tag: str = "state") -> DataFrame:
+def materialise(df: DataFrame, tag: str = "state", folders_by: str | None = None) -> DataFrame:
     """``df`` written to the shared folder and read back.
 
-    This cuts the lineage of iterative jobs with files that survive lost executors, keeps state columnar and lets
-    later reads prune columns and row groups.
+    This cuts the lineage of iterative jobs with files that survive lost executors and keeps state columnar; later reads prune
+    columns, and with ``folders_by`` the folders of other values of that column.
     """
     spark = df.sparkSession
     path = new_folder(spark, tag)
-    df.write.parquet(path)
+    writer = df.write.partitionBy(folders_by) if folders_by else df.write
+    writer.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out.scratch_path = path
     return out
 
 
+def bucketed(df: DataFrame, key: str, tag: str) -> DataFrame:
+    """``df`` written to the shared folder in buckets by ``key``, one sorted file each, and read back.
+
+    A join or aggregation by the key needs no exchange of these rows, and a list of keys prunes buckets and row groups.
+    """
+    spark = df.sparkSession
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    name = f"{tag}_{uuid.uuid4().hex}"
+    path = new_folder(spark, tag)
+    df.repartition(n, key).write.bucketBy(n, key).sortBy(key).option("path", path).saveAsTable(name)
+    out = spark.table(name)
+    out.scratch_path, out.scratch_table = path, name
+    return out
+
+
 def discard(df: DataFrame | None) -> None:
     """Delete the files of a table from :func:`materialise` that no plan needs any more."""
     path = getattr(df, "scratch_path", None)
     if path:
         fs, where = _hadoop(df.sparkSession, path)
         fs.delete(where, True)
+    if getattr(df, "scratch_table", None):
+        df.sparkSession.sql(f"DROP TABLE IF EXISTS {df.scratch_table}")
+
+
+class Collected:
+    """Rows of many rounds in one folder: each round appends, and all are read at the end, so no plan grows with the rounds."""
+
+    def __init__(self, spark: SparkSession, schema: str, tag: str = "rounds"):
+        self.spark, self.schema, self.path = spark, schema, new_folder(spark, tag)
+        spark.createDataFrame([], schema).write.parquet(self.path)
+
+    def add(self, rows: DataFrame, n: int | None = None, per_file: int = 1_000_000) -> None:
+        """``n``: how many rows there are at most, if known; few rows make few files."""
+        rows = rows if n is None else rows.coalesce(max(1, -(-n // per_file)))
+        rows.write.mode("append").parquet(self.path)
+
+    def all(self) -> DataFrame:
+        return self.spark.read.schema(self.schema).parquet(self.path)
+
+
+def folders(df: DataFrame, column: str) -> list[str]:
+    """Values of ``column`` for which a table from :func:`materialise`, written in folders by it, has any."""
+    fs, where = _hadoop(df.sparkSession, df.scratch_path)
+    names = [status.getPath().getName() for status in fs.listStatus(where) if status.isDirectory()]
+    return [n.removeprefix(f"{column}=") for n in names if n.startswith(f"{column}=")]

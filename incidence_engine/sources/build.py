@@ -30,7 +30,7 @@ def from_incidence(rows: DataFrame, vertices: DataFrame | None = None, weights:
     else:
         hyperedges = hyperedges.join(weights.select("hyperedge_id", F.col("weight").cast("double")), "hyperedge_id", "left")
         hyperedges = hyperedges.withColumn("weight", F.coalesce("weight", F.lit(1.0)))
-    return Hypergraph(rows, vertices, hyperedges)
+    return Hypergraph(rows, vertices, hyperedges, unit=weights is None)
 
 
 def from_pairs(rows: DataFrame, group: str, member: str, vertices: DataFrame | None = None) -> Hypergraph:

@@ -49,11 +49,42 @@ def running_degrees(events: DataFrame) -> DataFrame:
     return events.groupBy("user_id").agg(F.count(F.lit(1)).alias("degree"))
 
 
+def clicks_before_purchases(clicks: DataFrame, purchases: DataFrame, within: str = "1 hour", late: str | None = None) -> DataFrame:
+    """(click_id, purchase_id): a user's clicks at most ``within`` before a purchase: an interval join of two streams or tables.
+
+    ``late``: watermark of both streams, which bounds the state that the join keeps.
+    """
+    a = clicks.where("event_type = 'click'").select(F.col("event_id").alias("click_id"), F.col("user_id").alias("u"), F.col("ts").alias("clicked"))
+    b = purchases.where("event_type = 'purchase'").select(F.col("event_id").alias("purchase_id"), F.col("user_id").alias("w"), F.col("ts").alias("bought"))
+    if late:
+        a, b = a.withWatermark("clicked", late), b.withWatermark("bought", late)
+    near = (F.col("u") == F.col("w")) & (F.col("clicked") <= F.col("bought")) & (F.col("clicked") >= F.col("bought") - F.expr(f"INTERVAL {within}"))
+    return a.join(b, near).select("click_id", "purchase_id")
+
+
+def user_counters(events: DataFrame) -> DataFrame:
+    """(user_id, n_events, last_event): state of each user's key, kept by a function across micro-batches and told whenever it changes."""
+    from collections.abc import Iterator
+
+    def step(key, frames: Iterator, state) -> Iterator:
+        import pandas as pd
+
+        n, last = state.get if state.exists else (0, -1)
+        for frame in frames:
+            n, last = n + len(frame), max(last, int(frame["event_id"].max()))
+        state.update((n, last))
+        yield pd.DataFrame({"user_id": [key[0]], "n_events": [n], "last_event": [last]})
+
+    schema = "user_id long, n_events long, last_event long"
+    rows = events.select("user_id", "event_id").groupBy("user_id")
+    return rows.applyInPandasWithState(step, schema, "n_events long, last_event long", "update", "NoTimeout")
+
+
 class GrowingComponents:
     """Components of an insert-only stream of memberships.
 
-    A micro-batch is contracted together with the labels of the elements it touches, and the merged labels replace theirs: the
-    work follows the batch, not the graph.
+    A micro-batch is contracted together with the labels of the elements it touches, so that the rounds follow the batch; then one join
+    rewrites the table of all labels.
     """
 
     def __init__(self, spark: SparkSession):

@@ -88,7 +88,7 @@ def peeling(spark: SparkSession, folder: str) -> Iterator[dict]:
     """Coreness three ways: rounds, touched elements, seconds."""
     graph = build.basket(spark, folder).stored()
     runs = {
-        "bucketed": lambda s: coreness.coreness_bucketed(graph, residual_rows=0, stats=s), "bucketed with finisher": lambda s: coreness.coreness_bucketed(graph, stats=s),
+        "bucketed": lambda s: coreness.coreness_bucketed(graph, stats=s), "bucketed with finisher": lambda s: coreness.coreness_bucketed(graph, 200_000, s),
         "rescan": lambda s: coreness.coreness_rescan(graph, stats=s), "fixpoint": lambda s: coreness.coreness_fixpoint(graph, stats=s),
     }
     for method, run in runs.items():

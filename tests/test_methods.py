@@ -68,7 +68,7 @@ def test_against_brute_force(spark, seed):
     assert as_dict(betweenness.betweenness_merged(graph), "vertex_id", "score") == pytest.approx(g.betweenness(sides, vertices))
     core = g.coreness(edges, vertices)
     for result in (
-        coreness.coreness_bucketed(graph), coreness.coreness_bucketed(graph, residual_rows=0), coreness.coreness_rescan(graph), coreness.coreness_fixpoint(graph)
+        coreness.coreness_bucketed(graph), coreness.coreness_bucketed(graph, 1_000), coreness.coreness_rescan(graph), coreness.coreness_fixpoint(graph)
     ):
         assert as_dict(result, "vertex_id", "coreness") == core
     label = g.components(edges, vertices)
@@ -144,11 +144,36 @@ def test_pagerank_options(spark):
     assert 0 < sum(as_dict(walk, "vertex_id", "rank").values()) <= 1.0 + 1e-9
 
 
+def test_counters(spark):
+    edges = g.random_edges(5, 8, 14)
+    graph = g.undirected(spark, edges, range(8)).stored()
+    size = sum(map(len, edges.values()))
+    stats = {}
+    pagerank.pagerank(graph, max_iter=3, stats=stats)
+    assert (stats["rounds"], stats["touched"]) == (3, 6 * size)
+    stats = {}
+    coreness.coreness_bucketed(graph, stats=stats)
+    assert stats["touched"] == size and stats["rounds"] > 0
+    independent_set.independent_set(graph, stats=stats)
+    assert stats["touched"] >= size
+    for mode in ("sparse", "dense"):
+        trace = []
+        betweenness.betweenness_from(graph, 0, Traversal(mode, trace=trace))
+        assert {t["mode"] for t in trace} == {mode}
+    with pytest.raises(ValueError):
+        independent_set.absorbed(graph.members, budget=1)
+
+
 def test_k_core(spark):
     graph = g.undirected(spark, g.random_edges(5, 8, 14), range(8)).stored()
-    core = g.coreness({r["hyperedge_id"]: set() for r in []} or g.random_edges(5, 8, 14), range(8))
+    edges = g.random_edges(5, 8, 14)
+    core = g.coreness(edges, range(8))
     k = max(core.values())
     sub, label = coreness.k_core(graph, k)
+    inside = {v for v, c in core.items() if c >= k}
+    whole = {e: m for e, m in edges.items() if m <= inside}
+    assert {tuple(r) for r in sub.members.collect()} == {(e, v) for e, m in whole.items() for v in m}
+    assert as_dict(label, "vertex_id", "component") == g.components(whole, inside)
     degree = sub.members.groupBy("vertex_id").agg(F.count(F.lit(1)).alias("d"))
     assert degree.where(F.col("d") < k).count() == 0
     assert {r["vertex_id"] for r in label.collect()} == {v for v, c in core.items() if c >= k}

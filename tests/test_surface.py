@@ -3,7 +3,8 @@ from pyspark.sql import functions as F
 
 import graphs as g
 from incidence_engine import measures
-from incidence_engine.algorithms import betweenness, components
+from incidence_engine.algorithms import betweenness, components, search
+from incidence_engine.baselines import clique
 from incidence_engine.functions.custom import ExpandMembers, h_index_udf
 from incidence_engine.ids import dense_ids, prefix_sum
 from incidence_engine.model import Hypergraph
@@ -41,7 +42,10 @@ def test_buckets(spark):
     assert bucket == 2 and {r[0] for r in rows.collect()} == {1, 2}
     queue.move(spark.createDataFrame([(0, 1), (4, None)], "vertex_id long, bucket long"))
     assert queue.pop()[0] == 1 and queue.pop() is None
-    assert BucketQueue.build(scores, "dec").next_bucket() == 9
+    assert BucketQueue.build(scores, "dec").next_bucket() == (9, 1)
+    first = queue.build(scores)
+    plan = first.peek(2)._jdf.queryExecution().toString()
+    assert first.ranges == [1, 2, 3] and "PartitionFilters: [isnotnull(range" in plan
 
 
 def test_subsets(spark):
@@ -63,7 +67,10 @@ def test_emit_modes_and_plans(spark):
     assert {r["hyperedge_id"] for r in out.ids().collect()} == {0, 2}
     assert "BroadcastHashJoin" in out.ids()._jdf.queryExecution().toString()
     assert "CartesianProduct" not in out.ids()._jdf.queryExecution().toString()
-    assert ops.push_to_hyperedges(graph, start, combine, emit="none") is None
+    state = ops.push_to_hyperedges(graph, start, combine, emit="none")
+    assert {tuple(r) for r in state.collect()} == {(0, 1), (2, 1)}
+    plan = out.ids()._jdf.queryExecution().toString()
+    assert "SelectedBucketsCount: 1 out of" in plan and "PushedFilters: [" in plan and "In(vertex_id, [0])" in plan.replace("EqualTo(vertex_id,0)", "In(vertex_id, [0])")
     assert trace_frame(spark, Traversal(trace=trace)).first()["touched"] == 2
     hybrid = []
     ops.push_to_hyperedges(graph, start, combine, traversal=Traversal(trace=hybrid, threshold=10.0))
@@ -118,6 +125,58 @@ def test_layout(spark, sf):
     assert got.exceptAll(rows).count() == 0 and got.count() == rows.count()
 
 
+def test_compressed_and_arranged(spark):
+    edges = g.random_edges(6, 30, 25)
+    graph = g.undirected(spark, edges, range(30))
+    want = {tuple(r) for r in search.hyper_levels(graph.stored(), 0).collect()}
+    small = layout.compressed(graph, cap=4)
+    assert {tuple(r) for r in search.hyper_levels(small, 0).collect()} == want
+    assert {tuple(r) for r in search.hyper_levels(layout.arranged(graph, "grid2d", 4), 0).collect()} == want
+    long = g.undirected(spark, {0: set(range(0, 3000, 3))}, range(3000))
+    assert layout.unpacked(layout.packed(long, delta=True), True).exceptAll(long.members).count() == 0
+    holding = layout.has_any(layout.packed(graph), spark.createDataFrame([(5,)], "vertex_id long"))
+    assert {r["hyperedge_id"] for r in holding.collect()} == {e for e, m in edges.items() if 5 in m}
+    merged = clique.as_bipartite_graph(graph.stored())
+    offset = max(r["vertex_id"] for r in graph.vertices.collect()) + 1
+    hops = {r["vertex_id"]: r["level"] for r in clique.graph_bfs(merged, 0).collect()}
+    assert {("v", i, n // 2) for i, n in hops.items() if i < offset} | {("e", i - offset, (n + 1) // 2) for i, n in hops.items() if i >= offset} == want
+
+
+def test_rounds_that_run_out_raise(spark):
+    path = {i: {i, i + 1} for i in range(6)}
+    graph = g.undirected(spark, path).stored()
+    one = spark.createDataFrame([(0,)], "source long")
+    for run in (
+        lambda: search.hypertree(graph, 0, max_rounds=2), lambda: search.count_paths(graph, one, max_rounds=2), lambda: components.components(graph, max_rounds=2),
+        lambda: components.components(graph, "star", max_rounds=1), lambda: search.hyperpath_tree(g.directed(spark, {i: ({i}, {i + 1}) for i in range(6)}).stored(), 0, max_rounds=2),
+        lambda: clique.graph_bfs(clique.clique_expand(graph), 0, max_rounds=2),
+    ):
+        with pytest.raises(RuntimeError):
+            run()
+
+
+def test_stream_state_and_joins(spark, sf, tmp_path):
+    events = build.table(spark, sf, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props")
+    events.repartition(3, "event_id").write.parquet(f"{tmp_path}/in")
+
+    def live():
+        return stream.event_stream(spark, f"{tmp_path}/in")
+
+    def replayed(rows, name, mode):
+        rows.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start().awaitTermination()
+        return spark.table(name)
+
+    want = {r["user_id"]: r["degree"] for r in stream.running_degrees(events).collect()}
+    assert {r["user_id"]: r["degree"] for r in replayed(stream.running_degrees(live()), "degrees", "complete").collect()} == want
+    told = replayed(stream.user_counters(live()), "counters", "update").groupBy("user_id").agg(F.max("n_events").alias("n"))
+    assert {r["user_id"]: r["n"] for r in told.collect()} == want
+    near = replayed(stream.clicks_before_purchases(live(), live(), "6 hours", "400 days"), "near", "append")
+    batch = stream.clicks_before_purchases(events, events, "6 hours")
+    assert batch.count() > 0 and near.exceptAll(batch).count() == 0 and near.count() == batch.count()
+    late = replayed(stream.tumbling_groups(live(), late="400 days"), "late", "update").groupBy("start", "event_type").agg(F.max("n_events").alias("n"))
+    assert late.agg(F.sum("n")).first()[0] == events.count()
+
+
 def test_h_index(spark):
     rows = spark.createDataFrame([(1, x) for x in (5, 4, 3, 1)], "k long, x long")
     assert rows.groupBy("k").agg(h_index_udf()("x").alias("h")).first()["h"] == 3
