@@ -443,7 +443,7 @@ def _table() -> dict[str, tuple[Query, str | None]]:
     # shared lines have documents of one line only, which are merged there
     q["bc_merged"] = (
         lambda s, d: _rounded(betweenness.betweenness_merged(build.shared_lines(s, d).stored())),
-        oracles.paths(SHARED, _SCORE.format(f="1"), 8, "SELECT DISTINCT v AS s FROM inc"),
+        oracles.paths(SHARED, _SCORE.format(f="1"), 14, "SELECT DISTINCT v AS s FROM inc"),
     )
     q["private_vertices"] = (
         _private,

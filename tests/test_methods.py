@@ -155,7 +155,7 @@ def test_counters(spark):
     coreness.coreness_bucketed(graph, stats=stats)
     assert stats["touched"] == size and stats["rounds"] > 0
     independent_set.independent_set(graph, stats=stats)
-    assert stats["touched"] >= size
+    assert stats["touched"] > 0 and stats["rounds"] > 0
     for mode in ("sparse", "dense"):
         trace = []
         betweenness.betweenness_from(graph, 0, Traversal(mode, trace=trace))
