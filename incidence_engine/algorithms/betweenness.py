@@ -3,6 +3,9 @@
 Level convention: a vertex's level is its hops from the source, a hyperedge's is one more than its first member's. A vertex of
 level l hands its dependency back to hyperedges of level l, and a hyperedge of level l to its incoming vertices of level l - 1, so no
 list of frontiers is needed and a last level of hyperedges that found no vertex does no harm.
+
+All sources at once would make a row for every two vertices and level. They run on classes of twins instead, each component's sources dealt over
+tasks that hold its memberships as arrays; only sums leave a task. A component too large for that goes through the tables, which has no such bound.
 """
 
 from __future__ import annotations
@@ -10,13 +13,18 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from incidence_engine.algorithms.components import components
 from incidence_engine.algorithms.search import count_paths
+from incidence_engine.algorithms.twins import as_hypergraph, merge_twins
 from incidence_engine.model import Hypergraph
 from incidence_engine.operators.traversal import DEFAULT, Traversal
 from incidence_engine.scratch import materialise
+from incidence_engine.shipping import ship_package
 from incidence_engine.sources.build import hash_number
 
 SOURCE_V, SOURCE_E = ["source", "vertex_id"], ["source", "hyperedge_id"]
+IN_TASK = 4_000_000  # memberships of a component that a task may hold
+TASK_WORK = 200_000_000  # sources times memberships of a task
 
 
 def dependencies(graph: Hypergraph, sources: DataFrame, multiplicity: DataFrame | None = None, traversal: Traversal = DEFAULT) -> DataFrame:
@@ -70,9 +78,122 @@ def _scores(graph: Hypergraph, found: DataFrame, factor) -> DataFrame:
     return out.select("vertex_id", (F.coalesce("score", F.lit(0.0)) * factor).alias("score"))
 
 
+def _sums(values, starts, total: int):
+    """Sums of runs of rows that begin at ``starts``; a run without rows gives 0."""
+    import numpy as np
+
+    out = np.zeros((total, values.shape[1]))
+    full = np.flatnonzero(np.diff(np.append(starts, len(values))))
+    if len(full):
+        out[full] = np.add.reduceat(values, starts[full], axis=0)
+    return out
+
+
+def class_scores(edge, vertex, feeds, reached, c, m, sources, cells: int = 4_000_000):
+    """Sum over ``sources`` (vertex numbers), each as often as its class has vertices, of what one vertex of each class contributes.
+
+    Memberships as arrays: numbers of hyperedge and vertex, both from 0, their directions, ``c`` and ``m`` by hyperedge and by vertex number: the sizes
+    of their classes. The other vertices of a source's class are targets as well; they lie on no shortest path from it.
+    """
+    import numpy as np
+
+    n_e, n_v = len(c), len(m)
+
+    def runs(keep, own, other, n):
+        """Memberships of one direction grouped by ``own``: (other side, first of each run)."""
+        order = np.flatnonzero(keep)
+        order = order[np.argsort(own[order], kind="stable")]
+        return other[order], np.searchsorted(own[order], np.arange(n))
+
+    fed_by, fed_starts = runs(feeds, edge, vertex, n_e)  # vertices that feed a hyperedge
+    feeding, feeding_starts = runs(feeds, vertex, edge, n_v)  # hyperedges that a vertex feeds
+    reach, reach_starts = runs(reached, edge, vertex, n_e)
+    reached_by, by_starts = runs(reached, vertex, edge, n_v)
+    c, m = c.astype(float)[:, None], m.astype(float)
+    score = np.zeros(n_v)
+    width = int(max(1, min(256, cells // max(1, len(edge)))))
+    for s in range(0, len(sources), width):
+        own = sources[s : s + width]
+        column = np.arange(len(own))
+        times = np.repeat(m[:, None], len(own), axis=1)
+        times[own, column] -= 1
+        at_e, at_v = np.zeros((n_e, len(own)), np.int32), np.zeros((n_v, len(own)), np.int32)
+        paths_e, paths_v = np.zeros(at_e.shape), np.zeros(at_v.shape)
+        front = np.zeros(at_v.shape)
+        front[own, column] = 1
+        level = 0
+        while True:
+            level += 1
+            found = _sums(front[fed_by], fed_starts, n_e)
+            new = (found > 0) & (at_e == 0)
+            if not new.any():
+                break
+            at_e[new], paths_e[new] = level, found[new]
+            found = _sums(np.where(new, c * found, 0)[reached_by], by_starts, n_v)
+            new = (found > 0) & (at_v == 0)
+            if not new.any():
+                break
+            at_v[new], paths_v[new] = level, found[new]
+            front = np.where(new, times * found, 0)
+        given, dependency = np.zeros(at_v.shape), np.ones(at_v.shape)
+        for here in range(int(at_v.max()), 0, -1):
+            now = at_v == here
+            given = np.where(now, times * dependency / np.where(now, paths_v, 1), 0)
+            gathered = np.where(at_e == here, c * _sums(given[reach], reach_starts, n_e), 0)
+            if here > 1:
+                back = _sums(gathered[feeding], feeding_starts, n_v)
+                dependency = np.where(at_v == here - 1, 1 + paths_v * back, dependency)
+        score += ((dependency - 1) * m[own]).sum(axis=1)
+    return score
+
+
+def component_scores(frame):
+    """(vertex_id, score) from the sources of one share of a component. Columns: hyperedge_id, vertex_id, feeds, reached, c, m, share, shares."""
+    import numpy as np
+    import pandas as pd
+
+    edges, edge, vertices, vertex = *np.unique(frame["hyperedge_id"], return_inverse=True), *np.unique(frame["vertex_id"], return_inverse=True)
+    c, m = np.zeros(len(edges), np.int64), np.zeros(len(vertices), np.int64)
+    c[edge], m[vertex] = frame["c"], frame["m"]
+    sources = np.arange(int(frame["share"].iloc[0]), len(vertices), int(frame["shares"].iloc[0]))
+    return pd.DataFrame({"vertex_id": vertices, "score": class_scores(edge, vertex, frame["feeds"].to_numpy(bool), frame["reached"].to_numpy(bool), c, m, sources)})
+
+
+def _all_sources(graph: Hypergraph, weights: DataFrame | None = None, in_task: int = IN_TASK, work: int = TASK_WORK) -> DataFrame:
+    """(vertex_id, score) over all ordered pairs. ``weights`` (vertex_id, m): how many vertices each vertex stands for (default 1)."""
+    spark = graph.vertices.sparkSession
+    ship_package(spark)
+    quotient, classes, _ = merge_twins(graph, weights)
+    named = components(as_hypergraph(quotient), "star")[0]
+    rows = materialise(quotient.join(named, "vertex_id"), "named")
+    sizes = rows.groupBy("component").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("vertex_id").alias("n_v"), F.countDistinct("hyperedge_id").alias("n_e"))
+    # within one hyperedge no shortest path has a vertex between its ends
+    sizes = materialise(sizes.where("n_e > 1"), "sizes")
+    shares = F.ceil(F.col("n") * F.col("n_v") / F.lit(float(work))).cast("int")
+    dealt = sizes.where(F.col("n") <= in_task).select("component", shares.alias("shares"))
+    # a number of partitions that is given is kept, so that small tables of much work are not put into one task
+    tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 2 * (dealt.agg(F.sum("shares")).first()[0] or 0))
+    dealt = rows.join(dealt, "component").withColumn("share", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)))
+    dealt = dealt.repartition(min(tasks, 2000), "component", "share")
+    scored = dealt.groupBy("component", "share").applyInPandas(component_scores, "vertex_id long, score double")
+    scored = materialise(scored.groupBy("vertex_id").agg(F.sum("score").alias("score")), "scores")
+    sums = classes.join(scored.withColumnRenamed("vertex_id", "representative"), "representative").select("vertex_id", "score")
+    large = sizes.where(F.col("n") > in_task).select("component")
+    if not large.isEmpty():
+        inside = classes.join(rows.join(large, "component").select(F.col("vertex_id").alias("representative")).distinct(), "representative")
+        inside = materialise(inside.select(F.col("vertex_id").alias("source")), "sources")
+        found = dependencies(graph, inside, weights)
+        if weights is not None:
+            times = weights.select(F.col("vertex_id").alias("source"), F.col("m").alias("times"))
+            found = found.join(times, "source", "left").withColumn("contribution", F.col("contribution") * F.coalesce("times", F.lit(1)))
+        sums = sums.union(found.groupBy("vertex_id").agg(F.sum("contribution").alias("score")))
+    out = graph.vertices.select("vertex_id").join(sums, "vertex_id", "left")
+    return out.select("vertex_id", F.coalesce("score", F.lit(0.0)).alias("score"))
+
+
 def betweenness_exact(graph: Hypergraph) -> DataFrame:
-    """(vertex_id, score) over all ordered pairs; work grows with vertices times size, so for small hypergraphs."""
-    return _scores(graph, dependencies(graph, graph.vertices.select(F.col("vertex_id").alias("source"))), F.lit(1.0))
+    """(vertex_id, score) over all ordered pairs; work grows with the classes of vertices times memberships, component by component."""
+    return _all_sources(graph)
 
 
 def sample_sources(graph: Hypergraph, n: int, seed: int = 42) -> DataFrame:
@@ -113,12 +234,10 @@ def betweenness_merged(graph: Hypergraph) -> DataFrame:
     between others, so its score and those of the vertices it stands for are 0.
     """
     quotient, classes = merge_private_vertices(graph)
-    quotient = quotient.stored()
     m = classes.where("vertex_id = representative").select("vertex_id", "m")
-    found = dependencies(quotient, quotient.vertices.select(F.col("vertex_id").alias("source")), m)
-    times = m.select(F.col("vertex_id").alias("source"), F.col("m").alias("times"))
-    found = found.join(times, "source", "left").withColumn("contribution", F.col("contribution") * F.coalesce("times", F.lit(1)))
-    return _scores(graph, found.join(classes.select("vertex_id"), "vertex_id", "left_anti"), F.lit(1.0))
+    found = _all_sources(quotient.stored(), m)
+    out = graph.vertices.select("vertex_id").join(found.join(classes.select("vertex_id"), "vertex_id", "left_anti"), "vertex_id", "left")
+    return out.select("vertex_id", F.coalesce("score", F.lit(0.0)).alias("score"))
 
 
 def betweenness_weighted(*_, **__):
