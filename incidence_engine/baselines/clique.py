@@ -1,7 +1,8 @@
 """Clique expansion, and graph methods on the expansion.
 
 The expansion has a pair for every two members of a hyperedge; it is guarded by a predicted pair count. It keeps reachability, components and
-distances, and loses what depends on hyperedges as such (betweenness, independent sets, coreness, hyperpaths, entropy).
+distances, and loses what depends on hyperedges as such (betweenness, independent sets, coreness, hyperpaths, entropy). Components need no more
+than one slice of it at a time, between the smallest ids of twins, so they have no budget.
 """
 
 from __future__ import annotations
@@ -10,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from incidence_engine.algorithms.components import contract_stars
+from incidence_engine.algorithms.twins import as_hypergraph, merge_twins
 from incidence_engine.model import Hypergraph
 from incidence_engine.scratch import discard, materialise
 
@@ -59,6 +61,30 @@ def graph_components(edges: DataFrame, vertices: DataFrame) -> DataFrame:
     return out.select("vertex_id", F.coalesce("component", "vertex_id").alias("component"))
 
 
+def expansion_components(graph: Hypergraph, slice_pairs: int = PAIR_BUDGET // 5) -> DataFrame:
+    """(vertex_id, component) like :func:`graph_components` on the whole expansion, of any size.
+
+    Twins are one vertex and equal hyperedges one: their pairs would link the same classes. Pairs are dealt over slices of about ``slice_pairs`` by hyperedge
+    and first member; each slice shrinks to its stars, at most a row per vertex, before the next is expanded.
+    """
+    quotient, classes, _ = merge_twins(graph.undirected())
+    core = as_hypergraph(quotient)
+    slices = max(1, -(-predicted_pairs(core) // slice_pairs))
+    stars = None
+    for i in range(slices):
+        here = F.pmod(F.xxhash64("hyperedge_id", "vertex_id"), F.lit(slices)) == i
+        a = core.members.where(here).select("hyperedge_id", F.col("vertex_id").alias("a"))
+        b = core.members.select("hyperedge_id", F.col("vertex_id").alias("b"))
+        pairs = a.join(b, "hyperedge_id").where("a > b").select("a", "b").distinct()
+        found = materialise(contract_stars(pairs).select(F.col("node").alias("a"), F.col("component").alias("b")), "stars")
+        stars = found if stars is None else stars.union(found)
+    found = stars if slices == 1 else contract_stars(stars).select(F.col("node").alias("a"), F.col("component").alias("b"))
+    named = classes.join(found.select(F.col("a").alias("representative"), F.col("b").alias("component")), "representative", "left")
+    named = named.select("vertex_id", F.coalesce("component", "representative").alias("component"))
+    out = graph.vertices.select("vertex_id").join(named, "vertex_id", "left")
+    return out.select("vertex_id", F.coalesce("component", "vertex_id").alias("component"))
+
+
 def graph_sssp(edges: DataFrame, source: int, max_rounds: int = 10_000) -> DataFrame:
     """(vertex_id, distance) on an edge list with non-negative weights."""
     spark = edges.sparkSession

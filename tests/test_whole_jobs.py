@@ -4,6 +4,7 @@ import pytest
 
 import graphs as g
 from incidence_engine.algorithms import betweenness
+from incidence_engine.baselines import clique
 
 
 def as_dict(rows, key, value):
@@ -41,3 +42,13 @@ def test_betweenness_of_directed_copies(spark):
     assert as_dict(betweenness.betweenness_exact(graph), "vertex_id", "score") == pytest.approx(g.betweenness(edges, vertices))
     back = {e: sides[::-1] for e, sides in edges.items()}
     assert as_dict(betweenness.betweenness_exact(graph.transposed()), "vertex_id", "score") == pytest.approx(g.betweenness(back, vertices))
+
+
+def test_components_of_an_expansion_beyond_the_budget(spark, monkeypatch):
+    edges, vertices = with_copies(g.both(g.random_edges(1, 9, 5, 3)), range(10), 1)
+    edges = {e: sides[0] for e, sides in edges.items()}
+    graph = g.undirected(spark, edges, vertices)
+    monkeypatch.setattr(clique, "PAIR_BUDGET", 3)
+    want = g.components(edges, vertices)
+    assert as_dict(clique.expansion_components(graph), "vertex_id", "component") == want
+    assert as_dict(clique.expansion_components(graph, 2), "vertex_id", "component") == want
