@@ -2,6 +2,7 @@
 
 import pytest
 
+import __spark_entry__
 import graphs as g
 from incidence_engine.algorithms import betweenness
 from incidence_engine.baselines import clique
@@ -52,3 +53,16 @@ def test_components_of_an_expansion_beyond_the_budget(spark, monkeypatch):
     want = g.components(edges, vertices)
     assert as_dict(clique.expansion_components(graph), "vertex_id", "component") == want
     assert as_dict(clique.expansion_components(graph, 2), "vertex_id", "component") == want
+
+
+def test_random_hyperedges_are_drawn_among_the_parts(spark, tmp_path):
+    import duckdb
+    import pyarrow as pa
+
+    keys = [7, 11, 40, 1000, 1003, 5_000_000_000]
+    spark.createDataFrame([(k,) for k in keys], "p_partkey long").write.parquet(f"{tmp_path}/part.parquet")
+    rows = {tuple(r) for r in __spark_entry__.queries()["build_random"](spark, str(tmp_path)).select("hyperedge_id", "vertex_id").collect()}
+    assert {e for e, _ in rows} == set(keys) and {v for _, v in rows} <= set(keys)
+    view = duckdb.connect()
+    view.register("part", pa.table({"p_partkey": keys}))
+    assert rows == set(view.execute(__spark_entry__.oracle_sql()["build_random"]).fetchall())
