@@ -298,20 +298,33 @@ class Network:
         self.position, self.bucket = position, (leaf - DIRECT).astype(np.int64) << depth
 
     def run(self, target, context, learn: bool = False):
-        """Log-probability of each target; with ``learn`` gradients of the sum of their negatives too.
+        """:meth:`over` for words on their own: a row of neighbours' numbers per place in ``context``, and each word laid out between its own."""
+        import numpy as np
+
+        width = 2 * SIDE + 1
+        flat = np.concatenate([context[:SIDE], target[None], context[SIDE:]]).T.ravel()
+        return self.over(flat, np.arange(len(target)) * width + SIDE, learn)
+
+    def over(self, flat, where, learn: bool = False):
+        """Log-probability of the words at ``where`` in ``flat``; with ``learn`` gradients of the sum of their negatives too.
 
-        ``context``: a row of numbers per place. Gradients of ``embed`` and ``nodes`` are (rows, gradients by row, times met).
+        Words share their neighbours, so each position of ``flat`` is looked up once, and its gradient is summed over the places it is met from before it is
+        added to its row. Gradients of ``embed`` and ``nodes`` are (rows, gradients by row, times met); a row that is next to none of the words has 0 times.
         """
         import numpy as np
 
         m = self.model
-        order = np.argsort(self.group[target], kind="stable")
-        target, context = target[order], context[:, order]
+        target = flat[where]
+        order = np.argsort(target.astype(np.uint16), kind="stable")  # by leaf, and by node at each level of the trees
+        target, at = target[order], where[order]
         group, member = self.group[target], self.member[target]
-        vectors = [m["embed"].take(c, axis=0) for c in context]
-        h, one = vectors[0] * m["place"][0], np.empty_like(vectors[0])
-        for v, s in zip(vectors[1:], m["place"][1:]):
-            h += np.multiply(v, s, out=one)
+        vectors = m["embed"].take(flat, axis=0)
+        size = len(flat) - 2 * SIDE
+        beside = [slice(SIDE + p, SIDE + p + size) for p in PLACES]
+        h, one = vectors[beside[0]] * m["place"][0], np.empty_like(vectors[SIDE:-SIDE])
+        for s, own in zip(beside[1:], m["place"][1:]):
+            h += np.multiply(vectors[s], own, out=one)
+        h = h.take(at - SIDE, axis=0)
         h += m["hidden"]
         np.tanh(h, out=h)
         log_p, error = _soft(m["classes"].T @ h.T + m["class_bias"][:, None], group, learn)
@@ -332,49 +345,54 @@ class Network:
                 grads["members"][c] = (error @ h[a:b]).T
                 grads["member_bias"][c] = error.sum(axis=1)
                 back[a:b] += error.T @ m["members"][c].T
-        inside = np.flatnonzero(self.position[target] >= 0) if self.depth else target[:0]
-        if len(inside):
+        inside = slice(*np.searchsorted(target, [min(DIRECT, self.words), self.words]).tolist())
+        if self.depth and inside.start < inside.stop:
             place = self.position[target[inside]] + (1 << self.depth)
-            down = np.arange(self.depth, 0, -1)
-            node = self.bucket[target[inside]][:, None] + (place[:, None] >> down)
-            right = (place[:, None] >> (down - 1) & 1).astype(np.float32)
+            down = np.arange(self.depth, 0, -1)[:, None]
+            node = self.bucket[target[inside]] + (place >> down)
+            right = (place >> (down - 1) & 1).astype(np.float32)
             own = m["nodes"].take(node.ravel(), axis=0).reshape(*node.shape, HIDDEN + 1)
             hidden = h[inside]
-            logit = np.einsum("nlh,nh->nl", own[:, :, :HIDDEN], hidden) + own[:, :, HIDDEN]
+            logit = np.einsum("lnh,nh->ln", own[:, :, :HIDDEN], hidden) + own[:, :, HIDDEN]
             away = np.exp(np.clip((1 - 2 * right) * logit, -60, 60))
-            log_p[inside] -= np.log1p(away).sum(axis=1)
+            log_p[inside] -= np.log1p(away).sum(axis=0)
             if learn:
                 slope = (1 - 2 * right) * (away / (1 + away))
-                back[inside] += np.einsum("nl,nlh->nh", slope, own[:, :, :HIDDEN])
-                change = np.empty((HIDDEN + 1, *slope.shape), np.float32)
-                np.multiply(hidden.T[:, :, None], slope[None], out=change[:HIDDEN])
-                change[HIDDEN] = slope
-                grads["nodes"] = _by_row(node.ravel(), change.reshape(HIDDEN + 1, -1), len(m["nodes"]))
+                back[inside] += np.einsum("ln,lnh->nh", slope, own[:, :, :HIDDEN])
+                rows, met, times = _by_row(node, (s[:, None] * hidden for s in slope), len(m["nodes"]))
+                bias = np.bincount(node.ravel(), slope.ravel(), len(m["nodes"]))[rows]
+                grads["nodes"] = rows, np.concatenate([met, bias[:, None].astype(np.float32)], axis=1), times
         out = np.empty(len(target))
         out[order] = log_p
         if not learn:
             return out, None
         back *= 1 - h * h
-        grads["hidden"] = back.sum(axis=0)
-        grads["place"] = np.stack([np.einsum("nh,nh->h", back, v) for v in vectors])
-        change = back.T[:, None, :] * m["place"].T[:, :, None]
-        grads["embed"] = _by_row(context.ravel(), change.reshape(HIDDEN, -1), len(m["embed"]))
+        grads["hidden"] = np.ones(len(back), h.dtype) @ back
+        wide, seen = np.zeros((size, HIDDEN), h.dtype), np.zeros(size)
+        wide[at - SIDE], seen[at - SIDE] = back, 1
+        change, met = np.zeros_like(vectors), np.zeros(len(flat))
+        for s, own in zip(beside, m["place"]):
+            change[s] += np.multiply(wide, own, out=one)
+            met[s] += seen
+        grads["place"] = np.stack([np.ones(size, h.dtype) @ np.multiply(wide, vectors[s], out=one) for s in beside])
+        rows, total, _ = _by_row(flat[None], [change], len(m["embed"]))
+        grads["embed"] = rows, total, np.bincount(flat, met, len(m["embed"]))[rows]
         return out, grads
 
 
-def _by_row(number, change, rows: int):
-    """(rows met, sum of the columns of ``change`` for each, times met)."""
+def _by_row(numbers, changes, rows: int):
+    """(rows met, sum of ``changes`` for each, times met): for each line of ``numbers``, ``changes`` has an array with a row per number."""
     import numpy as np
 
-    times = np.bincount(number, minlength=rows)
+    times = np.bincount(numbers.ravel(), minlength=rows)
     met = np.flatnonzero(times)
-    compact = np.empty(rows, dtype=np.int64)
-    compact[met] = np.arange(len(met))
-    compact = compact.take(number)
-    total = np.empty((len(change), len(met)), np.float32)
-    for column, own in zip(change, total):
-        own[:] = np.bincount(compact, column, len(met))
-    return met, np.ascontiguousarray(total.T), times[met]
+    half = HIDDEN // 2  # two columns are added as one complex number
+    start, columns = np.empty(rows, dtype=np.int64), np.arange(half)
+    start[met] = np.arange(len(met)) * half
+    total = np.zeros(len(met) * half, np.complex64)
+    for own, change in zip(numbers, changes):
+        np.add.at(total, (start.take(own)[:, None] + columns).ravel(), change.astype(np.float32, copy=False).view(np.complex64).ravel())
+    return met, total.view(np.float32).reshape(len(met), HIDDEN), times[met]
 
 
 class Trainer:
@@ -390,29 +408,27 @@ class Trainer:
         self.times = {k: np.zeros(len(model[k])) for k in SPARSE}
         self.waiting: list = []
 
-    def learn(self, target, context) -> None:
-        """Take in tokens; every ``step`` of them make an update."""
-        import numpy as np
-
-        self.waiting.append((target, context))
-        if sum(len(t) for t, _ in self.waiting) >= self.step:
-            target, context = np.concatenate([t for t, _ in self.waiting]), np.concatenate([c for _, c in self.waiting], axis=1)
-            end = len(target) // self.step * self.step
+    def learn(self, flat, where) -> None:
+        """Take in the words at ``where`` in ``flat``; every ``step`` of them make an update."""
+        self.waiting.append((flat, where))
+        if sum(len(w) for _, w in self.waiting) >= self.step:
+            flat, where = joined(self.waiting)
+            end = len(where) // self.step * self.step
             for s in range(0, end, self.step):
-                self._update(target[s : s + self.step], context[:, s : s + self.step])
-            self.waiting = [(target[end:], context[:, end:])]
+                self._update(*part_of(flat, where, s, s + self.step))
+            self.waiting = [part_of(flat, where, end, len(where))]
 
     def finish(self) -> None:
-        for target, context in self.waiting:
-            if len(target):
-                self._update(target, context)
+        flat, where = joined(self.waiting)
+        if len(where):
+            self._update(flat, where)
         self.waiting = []
 
-    def _update(self, target, context) -> None:
+    def _update(self, flat, where) -> None:
         import numpy as np
 
-        _, grads = self.network.run(target, context, learn=True)
-        self.tokens += len(target)
+        _, grads = self.network.over(flat, where, learn=True)
+        self.tokens += len(where)
         for k, g in grads.items():
             if k in SPARSE:
                 rows, g, times = g
@@ -473,16 +489,41 @@ def numbered(docs: DataFrame, words: Words, key: str = "doc_id", text: str = "te
     return rows.mapInArrow(run, f"`{key}` {kind}, place long, n_tokens long, spelled double, numbers binary")
 
 
-def windows(numbers: list, outside: int):
-    """(targets, context numbers by place) of texts given as arrays of numbers."""
+def laid_out(numbers: list, outside: int):
+    """(numbers of texts in a row, ``SIDE`` times ``outside`` before, between and after them; positions of the words)."""
     import numpy as np
 
     sizes = np.array([len(x) for x in numbers], dtype=np.int64)
-    ids = np.concatenate([np.zeros(0, np.int64), *numbers]).astype(np.int64)
+    ids = np.concatenate([np.zeros(0, np.uint16), *numbers])
     where = np.arange(len(ids)) + SIDE * (1 + np.repeat(np.arange(len(sizes)), sizes))
     flat = np.full(len(ids) + SIDE * (len(sizes) + 1), outside, dtype=np.int64)
     flat[where] = ids
-    return ids, np.stack([flat[where + place] for place in PLACES])
+    return flat, where
+
+
+def joined(parts: list):
+    """Several of :func:`laid_out` as one."""
+    import numpy as np
+
+    ahead = np.cumsum([0] + [len(f) for f, _ in parts]).tolist()
+    flat = np.concatenate([np.zeros(0, np.int64), *(f for f, _ in parts)])
+    return flat, np.concatenate([np.zeros(0, np.int64), *(w + a for (_, w), a in zip(parts, ahead))])
+
+
+def part_of(flat, where, start: int, end: int):
+    """The words ``start`` to ``end`` of :func:`laid_out` with the positions next to them."""
+    if start >= end:
+        return flat[:0], where[:0]
+    first = where[start] - SIDE
+    return flat[first : where[end - 1] + SIDE + 1], where[start:end] - first
+
+
+def windows(numbers: list, outside: int):
+    """(targets, context numbers by place) of texts given as arrays of numbers."""
+    import numpy as np
+
+    flat, where = laid_out(numbers, outside)
+    return flat[where], np.stack([flat[where + place] for place in PLACES])
 
 
 def _gathered(batches: Iterator, column: int, most: int = 200_000) -> Iterator:
@@ -535,7 +576,7 @@ def fit(docs: DataFrame, words: Words, rounds: int = ROUNDS, share: int = SHARE,
                         if trainer is not None:
                             yield from out()
                         current, trainer = owner, Trainer(shared.value, depth, step)
-                    trainer.learn(*windows([x for x, o in zip(numbers, owners) if o == owner], outside))
+                    trainer.learn(*laid_out([x for x, o in zip(numbers, owners) if o == owner], outside))
             if trainer is not None:
                 yield from out()
 
@@ -596,6 +637,14 @@ def log_probabilities(network: Network, target, context, step: int = 16384):
     return np.concatenate([np.zeros(0), *parts])
 
 
+def text_log_probabilities(network: Network, flat, where, step: int = 16384):
+    """Log-probability of each word of :func:`laid_out`."""
+    import numpy as np
+
+    parts = [network.over(*part_of(flat, where, s, min(s + step, len(where))))[0] for s in range(0, len(where), step)]
+    return np.concatenate([np.zeros(0), *parts])
+
+
 def scored(docs: DataFrame, model: dict, words: Words, key: str = "doc_id") -> DataFrame:
     """(key, n_tokens long, log_prob double, score double) of the documents of :func:`numbered`: sum and mean of the words' log-probabilities.
 
@@ -613,7 +662,7 @@ def scored(docs: DataFrame, model: dict, words: Words, key: str = "doc_id") -> D
         network = Network(model, depth)
         for batch, first, last, numbers in _gathered(batches, 3):
             sizes = np.array([len(x) for x in numbers], dtype=np.int64)
-            sums = np.concatenate([[0.0], np.cumsum(log_probabilities(network, *windows(numbers, outside)))])
+            sums = np.concatenate([[0.0], np.cumsum(text_log_probabilities(network, *laid_out(numbers, outside)))])
             ends = np.cumsum(sizes)
             sums = sums[ends] - sums[ends - sizes] + batch.column(2).to_numpy()[first:last]
             yield pa.RecordBatch.from_arrays(

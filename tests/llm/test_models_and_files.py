@@ -314,6 +314,35 @@ def test_gradients_match_differences():
             assert full[at] == pytest.approx((up - down) / 2e-5, rel=2e-3, abs=2e-3)
 
 
+def test_a_step_looks_up_and_adds_each_position_once(monkeypatch):
+    words = small_words()
+    model, draw = shaken(words), np.random.default_rng(4)
+    texts = [draw.integers(0, words.rare + 1, n).astype(np.uint16) for n in (1, 0, 90, 2, 400)]
+    target, context = scoring.windows(texts, words.outside)
+    flat, where = scoring.laid_out(texts, words.outside)
+    network, added, inner = scoring.Network(model, words.depth), [], scoring._by_row
+    want, by_word = network.run(target, context, learn=True)
+    monkeypatch.setattr(scoring, "_by_row", lambda numbers, *rest: added.append(numbers.size) or inner(numbers, *rest))
+    got, grads = network.over(flat, where, learn=True)
+    below = (target >= scoring.DIRECT) & (target < words.rare)
+    assert sorted(added) == sorted([len(target) + 2 * (len(texts) + 1), words.depth * below.sum()])  # not four times the words
+    assert np.allclose(got, want, atol=1e-5)
+    for k in scoring.DENSE:
+        assert np.allclose(grads[k], by_word[k], rtol=1e-3, atol=1e-3)
+    for k in scoring.SPARSE:
+        both = []
+        for rows, g, times in (grads[k], by_word[k]):
+            full = np.zeros((len(model[k]), g.shape[1] + 1))
+            full[rows, :-1], full[rows, -1] = g, times
+            both.append(full)
+        assert np.allclose(*both, rtol=1e-3, atol=1e-3)
+    # words taken in pieces of any size see the same neighbours
+    pieces = [scoring.part_of(flat, where, s, min(s + 64, len(where))) for s in range(0, len(where), 64)]
+    assert np.allclose(np.concatenate([network.over(*p)[0] for p in pieces]), want, atol=1e-5)
+    again, at = scoring.joined(pieces)
+    assert np.allclose(network.over(again, at)[0], want, atol=1e-5)
+
+
 def test_spelling_is_a_distribution(spark):
     words = ["abc", "abd", "", "é", "x" * 5000, "abc"]
     rare = spark.createDataFrame([(w, i + 1) for i, w in enumerate(words)], "word string, n long")
